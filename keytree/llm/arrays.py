@@ -19,6 +19,8 @@ _BASE = 0x9E3779B97F4A7C15
 _INV = pow(_BASE, -1, 1 << 64)
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, 9, 10, 11, 12, 13]] = True
+_LETTER = np.array([chr(i).isalpha() and i < 128 for i in range(256)])
+_MARK = np.array([0x20 < i < 0x7F and not chr(i).isalnum() for i in range(256)])
 _powers: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
@@ -85,7 +87,8 @@ class Words:
 
     __slots__ = ("raw", "offsets", "start", "end", "hash", "first")
 
-    def __init__(self, raw: np.ndarray, offsets: np.ndarray, lower: bool = False):
+    def __init__(self, raw: np.ndarray, offsets: np.ndarray, lower: bool = False, punctuation: bool = False):
+        """lower: hash A-Z as a-z.  punctuation: also part words where ASCII punctuation follows an ASCII letter."""
         self.raw, self.offsets = raw, offsets
         starts, ends, hashes = [], [], []
         for a, b in windows(raw, offsets):
@@ -98,6 +101,8 @@ class Words:
             brk = np.zeros(len(part), bool)
             brk[0] = True
             brk[row] = True
+            if punctuation:
+                brk[1:] |= _LETTER[part[:-1]] & _MARK[part[1:]]
             opens[1:] &= blank[:-1] | brk[1:]
             closes[:-1] &= blank[1:] | brk[1:]
             s, e = np.flatnonzero(opens), np.flatnonzero(closes) + 1

@@ -18,6 +18,31 @@ def op3_jaccard_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similar_components(_table(spark, sf_dir, "documents", "doc_id", "text")).select("doc_id", "n_shingles", "component_id")
 
 
+def op4_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree import _tokenizer_assets
+
+    from keytree.llm.sstable import new_folder, read_shards, write_shards
+
+    manifest = write_shards(_table(spark, sf_dir, "documents", "doc_id", "text"), new_folder(spark), _tokenizer_assets.path("byte_bpe_50k.json"))
+    return read_shards(manifest).select("doc_id", "start", "n_tokens", "ids_crc32")
+
+
+def op6_unigram_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree import _tokenizer_assets
+
+    from keytree.llm.unigram import encode
+
+    return encode(_table(spark, sf_dir, "documents", "doc_id", "text"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree.llm.langid import Model, held_out
+
+    docs = _table(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    model = Model.train(docs.where(~held_out(F.col("doc_id"))))
+    return model.predict(docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")), "text", ["doc_id", "held_out"])
+
+
 def op9_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keytree.llm.fair_mix import mix
 
@@ -26,6 +51,9 @@ def op9_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_jaccard_components": op3_jaccard_components,
+    "op4_token_shards": op4_token_shards,
+    "op6_unigram_pieces": op6_unigram_pieces,
+    "op7_language": op7_language,
     "op9_fair_mix": op9_fair_mix,
 }
 
