@@ -27,6 +27,12 @@ def op4_token_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_shards(manifest).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op5_audio_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree.llm.audio import digests, store
+
+    return digests(store(_table(spark, sf_dir, "documents", "doc_id", "text")))
+
+
 def op6_unigram_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keytree import _tokenizer_assets
 
@@ -43,6 +49,12 @@ def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return model.predict(docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")), "text", ["doc_id", "held_out"])
 
 
+def op8_merkle_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree.llm.merkle import edited_fingerprints
+
+    return edited_fingerprints(_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op9_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keytree.llm.fair_mix import mix
 
@@ -52,8 +64,10 @@ def op9_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_jaccard_components": op3_jaccard_components,
     "op4_token_shards": op4_token_shards,
+    "op5_audio_features": op5_audio_features,
     "op6_unigram_pieces": op6_unigram_pieces,
     "op7_language": op7_language,
+    "op8_merkle_fingerprints": op8_merkle_fingerprints,
     "op9_fair_mix": op9_fair_mix,
 }
 
