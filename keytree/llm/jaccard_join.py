@@ -40,6 +40,8 @@ _COLLISION_COST = 16.0
 _SLACK = 1.25
 #: Cells of the histogram that bounds an intersection from above.
 _CELLS = 64
+#: 64-bit words of cell parities, which bound a difference from below.
+_PARITY_WORDS = 8
 #: Most bits of the filter that keeps the text of uninvolved documents out of the second shuffle.
 FILTER_BITS = 1 << 26
 
@@ -134,6 +136,14 @@ def _cells(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return np.minimum(got, 65535).astype("<u2").reshape(n, _CELLS)
 
 
+def _parities(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Sets x 8 words of bits: whether a cell holds an odd number of tokens.  Cells that differ need a token that differs."""
+    n, width = len(bounds) - 1, 64 * _PARITY_WORDS
+    row = np.repeat(np.arange(n), np.diff(bounds))
+    odd = np.bincount(row * width + ((tokens >> np.uint64(8)) & np.uint64(width - 1)).astype(np.int64), minlength=n * width) & 1
+    return np.packbits(odd.astype(np.uint8).reshape(n, width), axis=1).view(np.int64)
+
+
 def _lists(row: np.ndarray, value: np.ndarray, n: int) -> pa.Array:
     order = np.argsort(row, kind="stable")
     at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))]).astype(np.int32)
@@ -172,14 +182,16 @@ def _sets(width: int, bits: np.ndarray | None):
                 whole = whole.filter(pa.array(_held(ids, bits)))
             for batch in arrays.slices(whole, "text"):
                 tokens, bounds = shingle_sets(batch.column(1), width)
-                cells = _cells(tokens, bounds)
+                cells, parities = _cells(tokens, bounds), _parities(tokens, bounds)
                 yield pa.RecordBatch.from_arrays(
                     [
                         batch.column(0),
                         pa.array([tokens[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])], pa.binary()),
                         pa.array([c.tobytes() for c in cells], pa.binary()),
+                        pa.array(np.diff(bounds)),
+                        *(pa.array(np.ascontiguousarray(parities[:, k])) for k in range(_PARITY_WORDS)),
                     ],
-                    ["id", "set", "cells"],
+                    ["id", "set", "cells", "n", *(f"p{k}" for k in range(_PARITY_WORDS))],
                 )
 
     return run
@@ -283,7 +295,7 @@ def _links(shared: DataFrame, source: DataFrame, width: int, num: int, den: int)
     weight = cut(shared.groupBy("id").agg(F.sum("c").alias("deg")))
     bits = _id_filter(weight.select("id"))
     # candidate sets once, hashed by id
-    sets = cut(source.where("doc_id is not null").mapInArrow(_sets(width, bits), "id long, set binary, cells binary").join(weight.select("id"), "id", "left_semi").dropDuplicates(["id", "set"]))
+    sets = cut(source.where("doc_id is not null").mapInArrow(_sets(width, bits), "id long, set binary, cells binary, n long, " + ", ".join(f"p{k} long" for k in range(_PARITY_WORDS))).join(weight.select("id"), "id", "left_semi").dropDuplicates(["id", "set"]))
 
     whole = shared.where(~F.col("gone"))
     hubs = whole.join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub")).select("sig", "hub")
@@ -302,8 +314,13 @@ def _links(shared: DataFrame, source: DataFrame, width: int, num: int, den: int)
     placed = cut(placed.join(mixed, "sig").select("sig", "id", "gone", "component"))
     if placed.isEmpty():
         return links
-    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component"))) for s in "ab")
-    across = a.join(b, "sig").where("component_a < component_b and not (gone_a and gone_b)").select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
+    traits = ["n", *(f"p{k}" for k in range(_PARITY_WORDS))]
+    placed = placed.join(sets.select("id", *traits), "id")
+    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", *traits))) for s in "ab")
+    # tested inside the join, so that pairs that cannot reach the threshold are never rows
+    apart = "+".join(f"bit_count(p{k}_a ^ p{k}_b)" for k in range(_PARITY_WORDS))
+    near = f"{den} * least(n_a, n_b) >= {num} * greatest(n_a, n_b) and {den + num} * ({apart}) <= {den - num} * (n_a + n_b)"
+    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {near}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
     across = across.join(spokes.select("u", "v").distinct(), ["u", "v"], "left_anti")
     cell = sets.select("id", "cells")
     across = across.join(cell.select(F.col("id").alias("u"), F.col("cells").alias("a")), "u").join(cell.select(F.col("id").alias("v"), F.col("cells").alias("b")), "v")
