@@ -62,7 +62,7 @@ class Pieces:
 class Memo:
     """Ids of pieces seen before in this process, by 64-bit key; starts afresh beyond ``limit`` pieces."""
 
-    def __init__(self, limit: int = 1 << 21):
+    def __init__(self, limit: int = 1 << 19):
         self.limit = limit
         self._clear()
 

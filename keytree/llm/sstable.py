@@ -250,7 +250,7 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, width: int = 2, end
             done.append((part, len(done), posixpath.join(path, name), shard.n, shard.ids))
 
         for whole in batches:
-            for batch in arrays.slices(whole, "text", 12 << 20):
+            for batch in arrays.slices(whole, "text", 3 << 20):
                 ids, rows = encode_column(batch.column(1), tokenizer)
                 for i, doc in enumerate(batch.column(0).to_pylist()):
                     if shard is None:

@@ -295,7 +295,7 @@ def encode(docs: DataFrame, path: str, zipf: bool = True, key: str = "doc_id", t
         spelled = np.zeros(len(vocabulary.pieces), np.int64)
         spelled[vocabulary.byte_id[vocabulary.byte_id >= 0]] = 1
         for whole in batches:
-            for batch in arrays.slices(whole, "text", 4 << 20):
+            for batch in arrays.slices(whole, "text", 3 << 20):
                 ids, bounds = vocabulary.encode(batch.column(1), memo)
                 raw, offsets = arrays.text_bytes(batch.column(1))
                 back, at = vocabulary.decode(ids, bounds)
