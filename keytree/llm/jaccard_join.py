@@ -33,7 +33,8 @@ from pyspark.sql import functions as F
 
 from keytree.llm import arrays
 from keytree.llm.components import connected_components
-from keytree.llm.state import cut, parallelism
+from keytree.llm.id_filter import held, id_filter
+from keytree.llm.state import cut
 
 #: Rows that a useless (near-empty) segment is taken to cost, against one row of index.
 _COLLISION_COST = 16.0
@@ -42,8 +43,6 @@ _SLACK = 1.25
 _CELLS = 64
 #: 64-bit words of cell parities, which bound a difference from below.
 _PARITY_WORDS = 8
-#: Most bits of the filter that keeps the text of uninvolved documents out of the second shuffle.
-FILTER_BITS = 1 << 26
 
 
 def shingle_sets(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -179,7 +178,7 @@ def _sets(width: int, bits: np.ndarray | None):
         for whole in batches:
             if bits is not None and whole.num_rows:
                 ids = whole.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-                whole = whole.filter(pa.array(_held(ids, bits)))
+                whole = whole.filter(pa.array(held(ids, bits)))
             for batch in arrays.slices(whole, "text"):
                 tokens, bounds = shingle_sets(batch.column(1), width)
                 cells, parities = _cells(tokens, bounds), _parities(tokens, bounds)
@@ -197,30 +196,6 @@ def _sets(width: int, bits: np.ndarray | None):
     return run
 
 
-def _filter_spots(ids: np.ndarray, n_bits: int) -> np.ndarray:
-    return (arrays.mix(ids.view(np.uint64)) % np.uint64(n_bits)).astype(np.int64)
-
-
-def _held(ids: np.ndarray, bits: np.ndarray) -> np.ndarray:
-    at = _filter_spots(ids, len(bits) * 64)
-    return (bits[at >> 6] >> (at & 63).astype(np.uint64)) & np.uint64(1) == 1
-
-
-def _id_filter(ids: DataFrame) -> np.ndarray:
-    """A one-hash membership filter of bounded size; false hits are removed by the join that follows."""
-    n_bits = min(FILTER_BITS, 1 << max(12, (16 * ids.count()).bit_length()))
-
-    def spots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            at = _filter_spots(b.column(0).to_numpy(zero_copy_only=False).astype(np.int64), n_bits)
-            yield pa.RecordBatch.from_arrays([pa.array(at >> 6), pa.array(np.uint64(1) << (at & 63).astype(np.uint64)).cast(pa.uint64()).view(pa.int64())], ["w", "b"])
-
-    words = ids.mapInArrow(spots, "w long, b long").groupBy("w").agg(F.bit_or("b").alias("b")).toArrow()
-    bits = np.zeros(n_bits // 64, np.uint64)
-    bits[words.column("w").to_numpy()] = words.column("b").to_numpy().astype(np.int64).view(np.uint64)
-    return bits
-
-
 def _overlaps(num: int, den: int):
     """Keeps the pairs whose whole sets reach the threshold."""
 
@@ -293,7 +268,7 @@ def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, in
 
 def _links(shared: DataFrame, source: DataFrame, width: int, num: int, den: int) -> DataFrame:
     weight = cut(shared.groupBy("id").agg(F.sum("c").alias("deg")))
-    bits = _id_filter(weight.select("id"))
+    bits = id_filter(weight.select("id"))
     # candidate sets once, hashed by id
     sets = cut(source.where("doc_id is not null").mapInArrow(_sets(width, bits), "id long, set binary, cells binary, n long, " + ", ".join(f"p{k} long" for k in range(_PARITY_WORDS))).join(weight.select("id"), "id", "left_semi").dropDuplicates(["id", "set"]))
 

@@ -109,24 +109,24 @@ class Model:
         weight = np.log(table + smoothing) - np.log(table.sum(0) + smoothing * buckets)
         return Model(names, weight.astype(np.float32), np.log((prior + 1) / (prior + 1).sum()))
 
-    def predict(self, docs: DataFrame, text: str, keep: list[str], low: float = 0.0) -> DataFrame:
-        """``keep`` columns with lang_pred and score (the posterior); below ``low`` the answer is ``und``."""
+    def predict(self, docs: DataFrame, text: str, keep: list[str], low: float = 0.0, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+        """``keep`` columns with, under ``names``, the predicted label and its posterior; below ``low`` the answer is ``und``."""
         model = docs.sparkSession.sparkContext.broadcast(self)
         n_keep = len(keep)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             own = model.value
             for whole in batches:
-                for batch in arrays.slices(whole, "__text"):
+                for batch in arrays.slices(whole, "__text_of_prediction"):
                     score = own._log_scores(batch.column(n_keep))
                     best = score.argmax(1) if len(own.labels) else np.zeros(batch.num_rows, int)
                     p = 1 / np.exp(score - score.max(1, keepdims=True)).sum(1) if len(own.labels) else np.zeros(batch.num_rows)
                     sure = _has_letter(batch.column(n_keep)) & (p >= low) & bool(own.labels)
-                    names = [own.labels[b] if s else "und" for b, s in zip(best, sure)]
-                    yield pa.RecordBatch.from_arrays([*batch.columns[:n_keep], pa.array(names, pa.string()), pa.array(np.where(sure, p, 0.0))], [*keep, "lang_pred", "score"])
+                    told = [own.labels[b] if s else "und" for b, s in zip(best, sure)]
+                    yield pa.RecordBatch.from_arrays([*batch.columns[:n_keep], pa.array(told, pa.string()), pa.array(np.where(sure, p, 0.0))], [*keep, *names])
 
         schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-        return docs.select(*keep, F.col(text).alias("__text")).mapInArrow(run, f"{schema}, lang_pred string, score double")
+        return docs.select(*keep, F.col(text).alias("__text_of_prediction")).mapInArrow(run, f"{schema}, `{names[0]}` string, `{names[1]}` double")
 
     def _log_scores(self, column: pa.Array) -> np.ndarray:
         words = arrays.Words(*arrays.text_bytes(column))

@@ -12,6 +12,18 @@ def _table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFr
     return spark.read.parquet(f"{sf_dir}/{name}.parquet").select(*columns)
 
 
+def op1_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree.llm.html_crf import extract
+
+    return extract(_table(spark, sf_dir, "pages", "page_id", "url", "html"))
+
+
+def op2_url_verdicts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from keytree.llm.url_rules import judge
+
+    return judge(_table(spark, sf_dir, "pages", "page_id", "url", "html"))
+
+
 def op3_jaccard_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     from keytree.llm.jaccard_join import similar_components
 
@@ -61,7 +73,17 @@ def op9_fair_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_table(spark, sf_dir, "documents", "doc_id", "text", "source")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op10_cross_entropy_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Target: the documents labelled as of high quality and not toxic; background: all documents."""
+    from keytree.llm.lm_diff import cross_entropy_difference
+
+    good = _table(spark, sf_dir, "labels", "doc_id", "quality", "toxic").where("quality = 1 and coalesce(toxic, 0) = 0").select("doc_id")
+    return cross_entropy_difference(_table(spark, sf_dir, "documents", "doc_id", "text"), good)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_main_text": op1_main_text,
+    "op2_url_verdicts": op2_url_verdicts,
     "op3_jaccard_components": op3_jaccard_components,
     "op4_token_shards": op4_token_shards,
     "op5_audio_features": op5_audio_features,
@@ -69,9 +91,25 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_language": op7_language,
     "op8_merkle_fingerprints": op8_merkle_fingerprints,
     "op9_fair_mix": op9_fair_mix,
+    "op10_cross_entropy_difference": op10_cross_entropy_difference,
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op2_url_verdicts": r"""
+WITH RECURSIVE rules(action, host, path) AS (VALUES ('block', 'net', '/'), ('allow', 'example.net', '/en/'), ('block', 'example.com', '/de/'), ('allow', 'org', '/fr/')),
+tags AS (SELECT url, unnest(regexp_extract_all(html, '(?is)<(?:link|meta)\b[^>]*>')) AS tag FROM pages WHERE url LIKE '%://%' AND html IS NOT NULL),
+named AS (SELECT url, replace(regexp_extract(tag, '(?is)\b(?:href|url)\s*=\s*["'']?\s*([^"''\s>]+)', 1), '&amp;', '&') AS t FROM tags
+  WHERE regexp_matches(tag, '(?is)^<link\b[^>]*\brel\s*=\s*["'']?[^"''>]*\bcanonical\b|^<meta\b[^>]*\bhttp-equiv\s*=\s*["'']?refresh\b')),
+pairs AS (SELECT regexp_replace(url, '(?s)#.*$', '') AS u, regexp_replace(CASE WHEN t LIKE '%://%' THEN t WHEN t LIKE '//%' THEN regexp_extract(url, '(?s)^(.*?)://', 1) || ':' || t WHEN t LIKE '/%' THEN regexp_extract(url, '(?s)^(.*?://[^/?#]*)', 1) || t END, '(?s)#.*$', '') AS v FROM named),
+edges AS (SELECT u, v FROM pairs WHERE v <> u UNION SELECT v, u FROM pairs WHERE v <> u),
+reach AS (SELECT u AS node, v AS other FROM edges UNION SELECT r.node, e.v FROM reach r JOIN edges e ON r.other = e.u),
+urls AS (SELECT regexp_replace(url, '(?s)#.*$', '') AS node, url FROM pages UNION SELECT other, other FROM reach),
+parsed AS (SELECT DISTINCT node, url, translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM urls),
+best AS (SELECT p.url, p.node, p.host, p.path, (SELECT max(struct_pack(size := length(r.host || r.path), action := r.action, rule := r.host || r.path)) FROM rules r WHERE (p.host = r.host OR ends_with(p.host, '.' || r.host)) AND starts_with(p.path, r.path)) AS own FROM parsed p),
+shared AS (SELECT r.node, CASE WHEN bool_or(b.own.action = 'allow') THEN 'allow' WHEN bool_or(b.own.action = 'block') THEN 'block' END AS s FROM reach r JOIN best b ON b.node = r.other GROUP BY 1)
+SELECT g.page_id, coalesce(b.host, '') AS host, coalesce(b.path, '') AS path, b.own.rule AS rule, coalesce(b.own.action, s.s, 'allow') AS verdict,
+  CASE WHEN b.own IS NOT NULL THEN 'rule' WHEN s.s IS NOT NULL THEN 'alias' ELSE 'default' END AS via
+FROM pages g LEFT JOIN best b ON b.url = g.url LEFT JOIN shared s ON s.node = b.node""",
     "op3_jaccard_components": r"""
 WITH RECURSIVE words AS (
   SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
