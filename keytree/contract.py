@@ -1,4 +1,396 @@
 """Registered queries of the tree-search engine and the SQL that checks them."""
 
-QUERIES = {}
-ORACLE_SQL = {}
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from keytree import oracles as O
+from keytree.functions.ids import level_table
+from keytree.functions.lineage import cut
+from keytree.operators import all_lca, answers, engines, match
+from keytree.operators import index as indexes
+from keytree.operators.prune import drop_ancestors
+from keytree.plans import costs, workloads
+from keytree.sources import trees
+from keytree.streaming import windows
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
+ORACLE_SQL: dict[str, str] = {}
+
+# --- batches ---
+
+#: Cells of natural words on the corpus: (short list, long lists ...) at the scale of the small tables.
+CELLS = [(1, 100), (10, 100), (10, 100, 100), (30, 30), (5, 40, 40, 40)]
+FEW = [(2, 8), (3, 6), (4, 4)]
+TRADE_ASKED = {1: ["automobile", "urgent", "red"], 2: ["asia", "brand", "steel"], 3: ["building", "r", "blue"], 4: ["china", "f"], 5: ["machinery", "high", "green", "o"], 6: ["france", "france"], 7: ["item", "red", "blue"]}
+DIALOGUE_ASKED = {1: ["user", "the"], 2: ["assistant", "of", "and"], 3: ["user", "assistant", "tool"], 4: ["turn", "is"]}
+ACTIVITY_ASKED = {1: ["error", "purchase"], 2: ["click", "k1"], 3: ["view", "k2", "band1"], 4: ["event", "k3", "error"]}
+SCHOOL_ASKED = {1: ["john", "ben"], 2: ["john", "ben", "class"], 3: ["John", "john"], 4: ["ben", "nobody"], 5: ["class"]}
+
+
+def _index(spark: SparkSession, sf_dir: str, tree: str, kind: str = "packed") -> indexes.TreeIndex:
+    """The index of a tree, its postings written out as a stored index would be."""
+    index = indexes.build(trees.build(spark, sf_dir, tree), kind)
+    index.postings = cut(index.postings)
+    return index
+
+
+def _natural(index: indexes.TreeIndex, cells: list, n: int) -> DataFrame:
+    return cut(workloads.natural(index.freq, cells, n))
+
+
+def _add(name: str, query: Query, sql: str | None) -> None:
+    QUERIES[name] = query
+    if sql is not None:
+        ORACLE_SQL[name] = sql
+
+
+def _corpus_roots(name: str, cells: list = CELLS, n: int = 5, nested: bool = False, kind: str = "packed", **options) -> None:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus", kind)
+        return answers.dotted(engines.roots(index, _natural(index, cells, n), **options), index.ids)
+
+    _add(name, query, O.roots(O.CORPUS, O.natural(cells, n), nested=nested))
+
+
+def _given_roots(name: str, tree: str, asked: dict[int, list[str]], nested: bool = False, oracle: bool = True, **options) -> None:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, tree)
+        return answers.dotted(engines.roots(index, workloads.given(spark, asked), **options), index.ids)
+
+    posts = O.TREES.get(tree) or O.school_posts(trees.SCHOOL)
+    _add(name, query, O.roots(posts, O.given(asked), nested=nested) if oracle else None)
+
+
+# --- trees, ids and index ---
+
+
+def _nodes(tree: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        nodes = trees.build(spark, sf_dir, tree)
+        return nodes.groupBy(F.size("path").alias("depth"), "tag").agg(F.count(F.lit(1)).alias("n"), F.sum(F.size("words")).cast("long").alias("words"))
+
+    return query
+
+
+for _tree, _sql in O.TREES.items():
+    _add(f"nodes_{_tree}", _nodes(_tree), f"WITH {_sql}, per AS (SELECT path, tag, count(*) AS w FROM posts GROUP BY 1, 2) SELECT CAST(len(path) AS INT) AS depth, tag, count(*) AS n, CAST(sum(w) AS BIGINT) AS words FROM per GROUP BY 1, 2")
+_add("nodes_site", _nodes("site"), None)
+
+
+def _levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return level_table(trees.build(spark, sf_dir, "trade")).select("level", "max_ordinal", "width", "paper_width")
+
+
+_add("level_table", _levels, f"WITH {O.TRADE} SELECT CAST(len(path) AS INT) AS level, max(path[-1]) AS max_ordinal, CAST(length(bin(max(path[-1]) + 1)) AS INT) AS width, CAST(length(bin(max(path[-1]))) AS INT) AS paper_width FROM posts GROUP BY 1")
+
+
+def _pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "trade")
+    return index.nodes.select(F.array_join(F.col("path").cast("array<string>"), ".").alias("path"), index.ids.dewey(F.col("key")).alias("dewey"), index.ids.dewey(index.ids.prefix(F.col("key"), F.greatest(F.col("depth") - 1, F.lit(1)))).alias("parent"))
+
+
+_add("pack_ids", _pack, f"WITH {O.TRADE} SELECT DISTINCT array_to_string(path, '.') AS path, array_to_string(path, '.') AS dewey, array_to_string(path[1:greatest(len(path) - 1, 1)], '.') AS parent FROM posts")
+
+
+def _freq(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _index(spark, sf_dir, "corpus").freq
+
+
+_add("freq_table", _freq, f"WITH {O.CORPUS} SELECT word, count(*) AS n FROM posts GROUP BY word")
+
+
+def _freq_approx(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _index(spark, sf_dir, "corpus").postings.agg(F.approx_count_distinct("word").alias("words"))
+
+
+_add("freq_approx", _freq_approx, None)
+
+
+def _blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "corpus")
+    return index.directory.select("word", "block_no", index.ids.dewey(F.col("first.key")).alias("first"), index.ids.dewey(F.col("last.key")).alias("last"), "n")
+
+
+_add("index_directory", _blocks, f"WITH {O.CORPUS}, r AS (SELECT word, path, CAST((row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS INT) AS block_no FROM posts) SELECT word, block_no, array_to_string(min(path), '.') AS first, array_to_string(max(path), '.') AS last, CAST(count(*) AS INT) AS n FROM r GROUP BY word, block_no")
+
+
+def _core(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _index(spark, sf_dir, "dialogue").core.groupBy("word").agg(F.count(F.lit(1)).alias("n_core"))
+
+
+_add("core_lists", _core, f"WITH {O.DIALOGUE}, up AS (SELECT DISTINCT word, unnest(list_transform(range(1, len(path)), lambda d: path[1:d])) AS path FROM posts) SELECT word, count(*) AS n_core FROM posts p WHERE NOT EXISTS (SELECT 1 FROM up WHERE up.word = p.word AND up.path = p.path) GROUP BY word")
+
+
+def _top_words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _index(spark, sf_dir, "corpus").freq.orderBy(F.desc("n"), "word").limit(20)
+
+
+_add("top_words", _top_words, f"WITH {O.CORPUS} SELECT word, count(*) AS n FROM posts GROUP BY word ORDER BY n DESC, word LIMIT 20")
+
+
+def _percentiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _index(spark, sf_dir, "corpus").freq.agg(F.percentile("n", 0.5).alias("p50"), F.percentile("n", 0.99).alias("p99"), F.max("n").alias("most"))
+
+
+_add("freq_percentiles", _percentiles, f"WITH {O.CORPUS}, {O.FREQ} SELECT quantile_cont(n, 0.5) AS p50, quantile_cont(n, 0.99) AS p99, max(n) AS most FROM freq")
+
+# --- matches ---
+
+
+def _matches(strategy: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        batch = engines.Batch(index, _natural(index, FEW, 5))
+        if strategy == "directory":
+            found = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks)
+        else:
+            found = {"window": match.match_window, "cursor": match.match_cursor, "theta": match.match_theta}[strategy](batch.probes(), batch.others, index.ids)
+        show = lambda c: F.when(F.col(c).isNotNull(), index.ids.dewey(F.col(f"{c}.key"))).alias(c)
+        return found.select("query_id", "i", index.ids.dewey(F.col("key")).alias("probe"), show("left"), show("right"))
+
+    return query
+
+
+_ORDERED = "sized AS (SELECT query_id, word, n, row_number() OVER (PARTITION BY query_id ORDER BY n, word) - 1 AS i FROM (SELECT DISTINCT query_id, word FROM asked) JOIN freq USING (word))"
+_MATCH_SQL = f"WITH {O.CORPUS},\n{O.natural(FEW, 5)},\n{_ORDERED}, h AS (SELECT query_id, i, path FROM sized JOIN posts USING (word))\nSELECT p.query_id, CAST(m.i AS INT) AS i, array_to_string(p.path, '.') AS probe, array_to_string(max(CASE WHEN m.path <= p.path THEN m.path END), '.') AS left, array_to_string(min(CASE WHEN m.path >= p.path THEN m.path END), '.') AS right FROM h p JOIN h m ON p.query_id = m.query_id AND p.i = 0 AND m.i > 0 GROUP BY p.query_id, m.i, p.path"
+for _strategy in ("window", "directory", "cursor", "theta"):
+    _add(f"match_{_strategy}", _matches(_strategy), _MATCH_SQL)
+
+
+def _single(strategy: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        found = engines.candidates(engines.Batch(index, _natural(index, FEW, 5)), strategy)
+        return found.select("query_id", index.ids.dewey(F.col("lead_key")).alias("probe"), index.ids.dewey(F.col("key")).alias("met"))
+
+    return query
+
+
+_SINGLE_SQL = f"WITH {O.CORPUS},\n{O.natural(FEW, 5)},\n{_ORDERED}, {O.HITS}, lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0)\nSELECT l.query_id, array_to_string(l.path, '.') AS probe, array_to_string(max(e.node), '.') AS met FROM lead l JOIN every e ON e.query_id = l.query_id AND l.path[1:len(e.node)] = e.node GROUP BY l.query_id, l.path"
+_add("single_match_onepass", _single("window"), _SINGLE_SQL)
+_add("match_presence", _single("presence"), _SINGLE_SQL)
+
+
+def _lca_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "trade")
+    nodes = index.nodes.where("tag = 'nation' or tag = 'region'").select("key", "depth")
+    b = nodes.select(F.col("key").alias("b"), F.col("depth").alias("db"))
+    both = nodes.join(F.broadcast(b), F.col("key") < F.col("b"))
+    return both.select(index.ids.dewey(F.col("key")).alias("a"), index.ids.dewey(F.col("b")).alias("b"), index.ids.dewey(index.ids.lca(F.col("key"), F.col("depth"), F.col("b"), F.col("db"))).alias("lca"))
+
+
+_add("lca_pairs", _lca_pairs, f"WITH {O.TRADE}, n AS (SELECT DISTINCT path FROM posts WHERE tag IN ('nation', 'region')) SELECT array_to_string(x.path, '.') AS a, array_to_string(y.path, '.') AS b, array_to_string(x.path[1:len(list_filter(range(1, least(len(x.path), len(y.path)) + 1), lambda d: x.path[1:d] = y.path[1:d]))], '.') AS lca FROM n x JOIN n y ON x.path < y.path")
+
+
+def _lca_group(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "trade")
+    by = index.postings.groupBy("word").agg(F.min(F.struct("key", "depth")).alias("a"), F.max(F.struct("key", "depth")).alias("b"))
+    return by.select("word", index.ids.dewey(index.ids.lca(F.col("a.key"), F.col("a.depth"), F.col("b.key"), F.col("b.depth"))).alias("lca"))
+
+
+_add("lca_group", _lca_group, f"WITH {O.TRADE}, e AS (SELECT word, min(path) AS a, max(path) AS b FROM posts GROUP BY word) SELECT word, array_to_string(a[1:len(list_filter(range(1, least(len(a), len(b)) + 1), lambda d: a[1:d] = b[1:d]))], '.') AS lca FROM e")
+
+
+def _pruned(strategy: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        return answers.dotted(drop_ancestors(engines.candidates(engines.Batch(index, _natural(index, CELLS, 3))), ["query_id"], index.ids, strategy), index.ids)
+
+    return query
+
+
+for _strategy in ("anti", "lead", "range"):
+    _add(f"prune_{_strategy}", _pruned(_strategy), O.roots(O.CORPUS, O.natural(CELLS, 3)))
+
+# --- smallest roots ---
+
+_corpus_roots("roots_brute", FEW, algorithm="brute")
+_corpus_roots("roots_props", algorithm="props")
+_corpus_roots("roots_props_presence", algorithm="props", strategy="presence")
+_corpus_roots("roots_chain", algorithm="chain")
+_corpus_roots("roots_probe", algorithm="probe")
+_corpus_roots("roots_probe_p1", FEW, algorithm="probe", buffer=1)
+_corpus_roots("roots_probe_p3", FEW, algorithm="probe", buffer=3)
+_corpus_roots("roots_probe_core", algorithm="probe", lists="core")
+_corpus_roots("roots_cursor", algorithm="cursor")
+_corpus_roots("roots_stack", algorithm="stack")
+_corpus_roots("roots_mask", FEW, nested=True, algorithm="mask")
+_corpus_roots("roots_declarative", FEW, nested=True, algorithm="declarative")
+_corpus_roots("roots_binary_ids", algorithm="mask", kind="binary")
+_corpus_roots("roots_array_ids", algorithm="mask", kind="array")
+_given_roots("roots_auto", "trade", TRADE_ASKED, algorithm="auto")
+_given_roots("roots_given_order", "trade", TRADE_ASKED, algorithm="props", order="given")
+_given_roots("roots_trade_mask", "trade", TRADE_ASKED, algorithm="mask")
+_given_roots("roots_k1", "trade", {1: ["china"], 2: ["asia"], 3: ["customer"]}, algorithm="props")
+_given_roots("roots_absent_word", "trade", {1: ["china", "nosuchword"], 2: ["asia", "europe"]}, algorithm="cursor")
+_given_roots("roots_dialogue", "dialogue", DIALOGUE_ASKED, algorithm="mask")
+_given_roots("roots_activity", "activity", ACTIVITY_ASKED, algorithm="cursor")
+_given_roots("roots_site", "site", {1: ["li", "the"], 2: ["href", "fr", "footer"]}, oracle=False, algorithm="mask")
+_given_roots("school_roots", "school", SCHOOL_ASKED, algorithm="chain")
+
+
+def _scoped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "trade")
+    return answers.dotted(engines.roots(index, workloads.given(spark, TRADE_ASKED), "mask", scope=5), index.ids)
+
+
+_add("roots_scoped", _scoped, O.roots(O.TRADE, O.given(TRADE_ASKED), O.SHOW + "roots WHERE len(node) >= 5"))
+
+# --- all LCAs ---
+
+
+def _lcas(method: str, tree: str, asked: dict | None, cells: list | None) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, tree)
+        queries = workloads.given(spark, asked) if asked else _natural(index, cells, 5)
+        return answers.dotted(all_lca.all_lcas(index, queries, method), index.ids)
+
+    return query
+
+
+_add("all_lca_walk", _lcas("walk", "corpus", None, CELLS), O.all_lcas(O.CORPUS, O.natural(CELLS, 5)))
+_add("all_lca_walk_trade", _lcas("walk", "trade", TRADE_ASKED, None), O.all_lcas(O.TRADE, O.given(TRADE_ASKED)))
+_add("all_lca_mask", _lcas("mask", "corpus", None, CELLS), O.all_lcas(O.CORPUS, O.natural(CELLS, 5)))
+_add("all_lca_brute", _lcas("brute", "corpus", None, FEW), O.all_lcas(O.CORPUS, O.natural(FEW, 5)))
+_add("school_all_lca", _lcas("walk", "school", SCHOOL_ASKED, None), O.all_lcas(O.school_posts(trees.SCHOOL), O.given(SCHOOL_ASKED)))
+
+# --- workloads ---
+
+SCALE = 1000
+W8 = workloads.two_words(1_000, SCALE) + workloads.two_words(10_000, SCALE)
+W9 = workloads.growing_count(10_000, SCALE, (2, 3, 4))
+W10 = workloads.equal(10_000, SCALE, (2, 3, 4))
+for _name, _cells in (("w8", W8), ("w9", W9), ("w10", W10)):
+    _corpus_roots(f"workload_{_name}", _cells, 40, algorithm="auto")
+
+PLANTED = [(100, 1), (1000, 1), (1000, 2), (3000, 1)]
+PLANTED_ASKED = {1: ["p100x1", "p1000x1"], 2: ["p100x1", "p3000x1"], 3: ["p1000x1", "p1000x2"], 4: ["p100x1", "p1000x1", "p1000x2", "p3000x1"]}
+
+
+def _planted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    nodes = trees.build(spark, sf_dir, "trade")
+    index = indexes.build(nodes)
+    index.postings = workloads.planted(nodes, PLANTED, "item").select("word", index.ids.pack(F.col("path")).alias("key"), F.size("path").alias("depth"))
+    return answers.dotted(engines.roots(index, workloads.given(spark, PLANTED_ASKED), "cursor"), index.ids)
+
+
+_PLANT = " UNION ALL ".join(f"(SELECT path, 'item' AS tag, 'p{f}x{j}' AS word FROM places ORDER BY md5(array_to_string(path, '.') || ':{f}:{j}') LIMIT {f})" for f, j in PLANTED)
+_add("workload_planted", _planted, O.roots(O.TRADE.replace("posts AS (", "given AS (", 1) + f", places AS (SELECT DISTINCT path FROM given WHERE tag = 'item'), posts AS ({_PLANT})", O.given(PLANTED_ASKED)))
+
+
+def _benchmark(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "corpus")
+    passages = spark.read.parquet(f"{sf_dir}/benchmark.parquet").select("item_id", "text")
+    return answers.dotted(engines.roots(index, workloads.rarest(passages, index.freq, "item_id", "text"), "mask"), index.ids)
+
+
+_RAREST = f"{O.FREQ},\nrare AS (SELECT item_id AS query_id, word, row_number() OVER (PARTITION BY item_id ORDER BY n, word) AS r FROM (SELECT item_id, unnest({O.tokens('text')}) AS word FROM benchmark) JOIN freq USING (word)),\nasked AS (SELECT query_id, word FROM rare WHERE r <= 5)"
+_add("workload_benchmark", _benchmark, O.roots(O.CORPUS, _RAREST))
+
+
+def _labelled(keep: str) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        found = engines.roots(index, _natural(index, CELLS, 5), "mask").where("depth >= 4")
+        good = spark.read.parquet(f"{sf_dir}/labels.parquet").where("quality = 1 and toxic = 0").select("doc_id")
+        with_doc = answers.dotted(found, index.ids).withColumn("doc_id", F.split("dewey", r"\.")[3].cast("long"))
+        return with_doc.join(good, "doc_id", keep).select("query_id", "dewey", "depth")
+
+    return query
+
+
+_GOOD = "(SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0)"
+_add("roots_labelled", _labelled("left_semi"), O.roots(O.CORPUS, O.natural(CELLS, 5), f"{O.SHOW}roots WHERE len(node) >= 4 AND node[4] IN {_GOOD}"))
+_add("roots_unlabelled", _labelled("left_anti"), O.roots(O.CORPUS, O.natural(CELLS, 5), f"{O.SHOW}roots WHERE len(node) >= 4 AND node[4] NOT IN {_GOOD}"))
+
+# --- answers, grouping, sets ---
+
+
+def _with_trade(use: Callable[[DataFrame, indexes.TreeIndex, engines.Batch], DataFrame]) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "trade")
+        batch = engines.Batch(index, workloads.given(spark, TRADE_ASKED))
+        return use(engines.mask(batch), index, batch)
+
+    return query
+
+
+_TRADE_ROOTS = f"WITH {O.TRADE},\n{O.given(TRADE_ASKED)},\n{O.HITS},\n{O.ROOTS}"
+_add(
+    "answers_subtrees",
+    _with_trade(lambda a, ix, b: answers.subtrees(a, ix.nodes, ix.ids).select("query_id", ix.ids.dewey(F.col("answer")).alias("answer"), ix.ids.dewey(F.col("key")).alias("node"), "tag")),
+    f"{_TRADE_ROOTS}, n AS (SELECT DISTINCT path, tag FROM posts), up AS (SELECT path, tag, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS node FROM n) SELECT CAST(query_id AS INT) AS query_id, array_to_string(node, '.') AS answer, array_to_string(path, '.') AS node, tag FROM roots JOIN up USING (node)",
+)
+_add(
+    "answers_witnesses",
+    _with_trade(lambda a, ix, b: answers.witnesses(a, b).select("query_id", ix.ids.dewey(F.col("answer")).alias("answer"), "word", ix.ids.dewey(F.col("witness")).alias("witness"))),
+    f"{_TRADE_ROOTS}, up AS (SELECT query_id, word, path, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS node FROM numbered JOIN posts USING (word)) SELECT CAST(query_id AS INT) AS query_id, array_to_string(node, '.') AS answer, word, array_to_string(min(path), '.') AS witness FROM roots JOIN up USING (query_id, node) GROUP BY query_id, node, word",
+)
+_add("answers_json", _with_trade(lambda a, ix, b: answers.to_json(a, ix.nodes, ix.ids)), None)
+for _mode, _by in (("rollup", "ROLLUP (query_id, depth)"), ("cube", "CUBE (query_id, depth)"), ("sets", "GROUPING SETS ((query_id), (depth), ())")):
+    _add(f"answers_{_mode}", _with_trade(lambda a, ix, b, m=_mode: answers.by_group(a, ix.ids, m)), f"{_TRADE_ROOTS}, own AS (SELECT CAST(query_id AS INT) AS query_id, CAST(len(node) AS INT) AS depth FROM roots) SELECT query_id, depth, count(*) AS n FROM own GROUP BY {_by}")
+_add("first_answers", _with_trade(lambda a, ix, b: answers.dotted(answers.first(a, 3), ix.ids)), f"{_TRADE_ROOTS}, r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY node) AS place FROM roots) {O.SHOW}r WHERE place <= 3")
+
+
+def _scopes(operator: str) -> Query:
+    def use(a: DataFrame, ix: indexes.TreeIndex, b: engines.Batch) -> DataFrame:
+        up = lambda q: a.where(F.col("query_id") == q).where("depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer"))
+        left, right = up(1), up(3)
+        return {"union": lambda: left.union(right).distinct(), "intersect": lambda: left.intersect(right), "except": lambda: left.exceptAll(right).distinct()}[operator]()
+
+    return _with_trade(use)
+
+
+for _operator in ("union", "intersect"):
+    _add(f"scope_{_operator}", _scopes(_operator), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 {_operator.upper()} SELECT customer FROM c WHERE query_id = 3")
+_add("scope_except", _with_trade(lambda a, ix, b: a.where("query_id = 1 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")).subtract(a.where("query_id = 3 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")))), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 EXCEPT SELECT customer FROM c WHERE query_id = 3")
+
+# --- costs ---
+
+
+def _closed_form(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "corpus")
+    return costs.closed_form(engines.Batch(index, _natural(index, CELLS, 5)))
+
+
+_SIZED = f"WITH {O.CORPUS},\n{O.natural(CELLS, 5)},\n{_ORDERED}, l AS (SELECT query_id, CAST(count(*) AS INT) AS k, min(n) AS n_min, max(n) AS n_max, sum(n) AS n_all, sum(ceil(n / 200)) AS blocks_all, coalesce(sum(CASE WHEN i > 0 THEN ceil(log2(n + 1)) END), 0) AS logs, min(CASE WHEN i = 0 THEN ceil(n / 200) END) AS lead_blocks FROM sized GROUP BY query_id)"
+_add(
+    "cost_closed_form",
+    _closed_form,
+    f"{_SIZED} SELECT CAST(query_id AS INT) AS query_id, k, n_min, n_max, engine, CAST(blocks AS BIGINT) AS blocks, CAST(lca_ops AS BIGINT) AS lca_ops, CAST(deeper_ops AS BIGINT) AS deeper_ops, CAST(comparisons AS BIGINT) AS comparisons FROM ("
+    "SELECT *, 'probe' AS engine, least(lead_blocks + 2 * (k - 1) * n_min, blocks_all) AS blocks, 2 * (k - 1) * n_min AS lca_ops, (k - 1) * n_min AS deeper_ops, n_min * logs AS comparisons FROM l UNION ALL "
+    "SELECT *, 'cursor', blocks_all, 2 * (k - 1) * n_min, (k - 1) * n_min, n_all - n_min + (k - 1) * n_min FROM l UNION ALL SELECT *, 'stack', blocks_all, n_all, 0, k * n_all FROM l)",
+)
+
+
+def _cost_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Blocks of the longer lists that the probe engine touches, against all their blocks."""
+    index = _index(spark, sf_dir, "corpus")
+    batch = engines.Batch(index, _natural(index, CELLS, 5))
+    hit = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks)
+    touched = hit.groupBy("query_id").agg(F.countDistinct("word", "block_no").alias("touched"))
+    every = batch.words.where("i > 0").groupBy("query_id").agg(F.sum(F.ceil(F.col("n") / costs.BLOCK)).alias("blocks"))
+    return touched.join(every, "query_id").select("query_id", "touched", "blocks")
+
+
+_add("cost_blocks", _cost_blocks, f"WITH {O.CORPUS},\n{O.natural(CELLS, 5)},\n{_ORDERED}, r AS (SELECT word, path, (row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS b FROM posts WHERE word IN (SELECT word FROM sized)), starts AS (SELECT word, b, min(path) AS first FROM r GROUP BY 1, 2), lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0), hit AS (SELECT l.query_id, s.word, coalesce(max(CASE WHEN t.first <= l.path THEN b END), 0) AS b FROM lead l JOIN sized s ON s.query_id = l.query_id AND s.i > 0 JOIN starts t ON t.word = s.word GROUP BY l.query_id, s.word, l.path), touched AS (SELECT query_id, count(DISTINCT (word, b)) AS touched FROM hit GROUP BY 1) SELECT CAST(query_id AS INT) AS query_id, touched, CAST(blocks AS BIGINT) AS blocks FROM touched JOIN (SELECT query_id, sum(ceil(n / 200)) AS blocks FROM sized WHERE i > 0 GROUP BY 1) USING (query_id)")
+
+# --- events ---
+
+
+def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/events.parquet")
+
+
+EVENT_WORDS = ["error", "purchase"]
+_MASKED = "m AS (SELECT user_id, ts, CASE event_type WHEN 'error' THEN 1 WHEN 'purchase' THEN 2 ELSE 0 END AS mask FROM events)"
+_TOTAL = "SELECT s AS \"start\", e AS \"end\", user_id, CASE WHEN count(*) FILTER (mask = 3) > 0 THEN 'event' ELSE 'user' END AS level, greatest(count(*) FILTER (mask = 3), 1) AS n FROM w GROUP BY s, e, user_id HAVING bit_or(mask) = 3"
+_add("activity_tumbling", lambda s, d: windows.roots_by_window(_events(s, d), EVENT_WORDS, "tumbling", "1 day"), f"WITH {_MASKED}, w AS (SELECT *, time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01') AS s, time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01') + INTERVAL 1 DAY AS e FROM m WHERE mask <> 0) {_TOTAL}")
+_add("activity_sliding", lambda s, d: windows.roots_by_window(_events(s, d), EVENT_WORDS, "sliding", "2 days", "1 day"), f"WITH {_MASKED}, w AS (SELECT *, s + INTERVAL 2 DAY AS e FROM (SELECT *, unnest([time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01'), time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01') - INTERVAL 1 DAY]) AS s FROM m WHERE mask <> 0)) {_TOTAL}")
+_add("activity_session", lambda s, d: windows.roots_by_window(_events(s, d), EVENT_WORDS, "session", "1 day"), f"WITH {_MASKED}, g AS (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 1 DAY THEN 1 ELSE 0 END AS opens FROM m WHERE mask <> 0), n AS (SELECT *, sum(opens) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS no FROM g), w AS (SELECT *, min(ts) OVER (PARTITION BY user_id, no) AS s, max(ts) OVER (PARTITION BY user_id, no) + INTERVAL 1 DAY AS e FROM n) {_TOTAL}")
+_add("activity_near", lambda s, d: windows.near(_events(s, d), "error", "purchase", 600), "SELECT a.user_id, a.event_id AS a, b.event_id AS b FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'error' AND b.event_type = 'purchase' AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 36000000000 AND a.event_id <> b.event_id")

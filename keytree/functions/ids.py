@@ -79,8 +79,7 @@ class LongIds(Ids):
         return self.high(key, depth) + 1
 
     def _agree(self, a: Column, b: Column, level: int) -> Column:
-        s = F.lit(self.shifts[level - 1])
-        return F.call_function("shiftright", a, s) == F.call_function("shiftright", b, s)
+        return a.bitwiseXOR(b) < F.lit(1 << self.shifts[level - 1])
 
     def components(self, key: Column) -> list[Column]:
         return [F.call_function("shiftright", key, F.lit(s)).bitwiseAND(F.lit((1 << w) - 1)) - 1 for s, w in zip(self.shifts, self.widths)]

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from keytree.functions.lineage import cut
 from keytree.operators import match
 from keytree.operators.engines import Batch, _combinations, _full, masks, props
 from keytree.operators.index import TreeIndex
@@ -19,14 +20,14 @@ def walk(batch: Batch, strategy: str = "window", check: str = "exact") -> DataFr
     ids = batch.ids
     several = batch.words.where("k > 1").select("query_id").distinct()
     own = batch.lead.where("k = 1").select("query_id", "key", "depth").distinct()
-    roots = props(batch, strategy).join(F.broadcast(several) if batch.small else several, "query_id", "left_semi")
+    roots = cut(props(batch, strategy).join(F.broadcast(several) if batch.small else several, "query_id", "left_semi"))
     after = F.lead(F.struct("key", "depth")).over(Window.partitionBy("query_id").orderBy("key"))
     stops = roots.withColumn("after", after).withColumn("stop", F.coalesce(ids.lca_depth(F.col("key"), F.col("depth"), F.col("after.key"), F.col("after.depth")), F.lit(0)))
     steps = F.explode(ids.path(F.col("key"), F.col("depth"), F.col("stop") + 1, F.col("depth") - 1)).alias("v")
     above = stops.select("query_id", "key", steps).select("query_id", F.col("v.key").alias("v"), F.col("v.depth").alias("dv"), ids.prefix(F.col("key"), F.col("v.depth") + 1).alias("child"))
     above = above.withColumn("uncle", ids.next_sibling(F.col("child"), F.col("dv") + 1))
     lists = batch.words.select("query_id", "i")
-    tests = above.join(F.broadcast(lists) if batch.small else lists, "query_id")
+    tests = cut(above.join(F.broadcast(lists) if batch.small else lists, "query_id"))
     asked = tests.select("query_id", "i", F.col("v").alias("key"), F.col("dv").alias("depth")).unionByName(tests.select("query_id", "i", F.col("uncle").alias("key"), (F.col("dv") + 1).alias("depth"))).distinct()
     found = (match.match_theta if strategy == "theta" else lambda p, m, i: match.match_window(p, m, i))(asked, batch.rows.select("query_id", "i", "key", "depth"), ids)
     right = found.groupBy("query_id", "i", "key").agg(F.first("right").alias("right"))

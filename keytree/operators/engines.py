@@ -14,6 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keytree.functions.ids import Ids
+from keytree.functions.lineage import cut
 from keytree.operators import match
 from keytree.operators.index import TreeIndex
 from keytree.operators.prune import drop_ancestors
@@ -28,12 +29,10 @@ PROBE_FACTOR = 8.0
 
 
 def query_words(queries: DataFrame) -> DataFrame:
-    """(query_id, word, place, k): a row per distinct keyword; checked for size and emptiness."""
+    """(query_id, word, place, k): a row per distinct keyword; an empty query is an error."""
     lowered = queries.select("query_id", F.array_distinct(F.filter(F.transform("words", F.lower), lambda w: w != "")).alias("words"))
-    empty = lowered.where("words is null or size(words) = 0").limit(1).count()
-    if empty:
-        raise ValueError("a query needs at least one keyword")
-    return lowered.select("query_id", F.size("words").alias("k"), F.posexplode("words").alias("place", "word"))
+    named = F.when(F.size("words") > 0, F.col("words")).otherwise(F.raise_error(F.lit("a query needs at least one keyword")))
+    return lowered.select("query_id", F.posexplode(named).alias("place", "word"), F.size("words").alias("k"))
 
 
 class Batch:
@@ -43,15 +42,15 @@ class Batch:
         if order not in ("freq", "given"):
             raise ValueError("order must be freq or given")
         self.index, self.ids = index, index.ids
-        words = query_words(queries)
-        small = words.limit(BROADCAST_QUERIES + 1).count() <= BROADCAST_QUERIES
+        words = cut(query_words(queries))
+        small = words.count() <= BROADCAST_QUERIES
         hint = F.broadcast if small else (lambda df: df)
         used = words.select("word").distinct()
         sizes = index.lists(core).join(hint(used), "word").groupBy("word").agg(F.count(F.lit(1)).alias("n"))
         by = ["n", "word"] if order == "freq" else ["place"]
         sized = words.join(sizes, "word").withColumn("i", (F.row_number().over(Window.partitionBy("query_id").orderBy(*by)) - 1).cast("int"))
         whole = sized.withColumn("found", F.count(F.lit(1)).over(Window.partitionBy("query_id"))).where("found = k")
-        self.words = whole.select("query_id", "i", "word", "k", "n")
+        self.words = cut(whole.select("query_id", "i", "word", "k", "n"))
         self.small = small
         self.rows = index.lists(core).join(hint(self.words), "word").select("query_id", "i", "k", "word", "key", "depth")
 
@@ -155,7 +154,7 @@ def chain(batch: Batch, prune: str = "anti") -> DataFrame:
         met = match.meeting_depths(match.match_window(probes, batch.others.where(F.col("i") == i), ids), ids)
         step = drop_ancestors(met.select("query_id", ids.prefix(F.col("key"), F.col("r")).alias("key"), F.col("r").alias("depth")), ["query_id"], ids, prune)
         k = batch.words.where("i = 0").select("query_id", "k")
-        now = step.join(F.broadcast(k) if batch.small else k, "query_id")
+        now = cut(step.join(F.broadcast(k) if batch.small else k, "query_id"))
         done = done.unionByName(now.where(F.col("k") == i + 1).select("query_id", "key", "depth"))
     return done
 
