@@ -257,6 +257,7 @@ def stack(batch: Batch) -> DataFrame:
         for batch in batches:
             types = [batch.schema.field("query_id").type, pa.int32(), batch.schema.field("above").type.value_type, pa.int32(), pa.int64(), pa.bool_(), pa.bool_()]
             for q, k, seen, depth, above in zip(*(c.to_pylist() for c in batch.columns)):
+                above = [tuple(x) if isinstance(x, list) else x for x in above]
                 if (q, k) != query:
                     tail = frozenset(f[0] for f in frames)
                     while frames:

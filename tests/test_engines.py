@@ -150,3 +150,32 @@ def test_stream_equals_batch(spark, tmp_path):
     once = windows.stream_postings(stream).writeStream.format("memory").queryName("posts").option("checkpointLocation", str(tmp_path / "cp2")).trigger(availableNow=True).start()
     once.awaitTermination()
     assert spark.table("posts").where("word = 'error'").count() == 67
+
+
+def test_table_functions(spark):
+    from keytree.plans.sql import register
+
+    register(spark)
+    got = spark.sql("SELECT dewey FROM smallest_roots(array(array('0.0', '0.2'), array('0.0', '0.1')))").collect()
+    assert [r["dewey"] for r in got] == ["0.0"]
+    assert {r["dewey"] for r in spark.sql("SELECT dewey FROM all_lcas(array(array('0', '0.1'), array('0.1')))").collect()} == {"0", "0.1"}
+    pages = spark.createDataFrame([(1, "<p>a<p>b"), (2, None)], "id long, html string")
+    pages.createOrReplaceTempView("some_pages")
+    assert spark.sql("SELECT id, tag FROM some_pages, LATERAL html_nodes(html)").where("tag = 'p'").count() == 2
+
+
+def test_files(spark, tmp_path):
+    from keytree.plans import experiments
+    from keytree.sources import files
+
+    (tmp_path / "n.csv").write_text("id,tag,text\n0,root,\n0.0,a,red fox\n0.1,b,red dog\n")
+    (tmp_path / "m.xml").write_text("<list><item>red</item><item>fox</item></list>")
+    ix = index.build(files.nodes_from_csv(spark, str(tmp_path / "n.csv")))
+    assert {r["dewey"] for r in KeywordEngine(ix).search(["red", "fox"], "mask").collect()} == {"0.0"}
+    marked = KeywordEngine(index.build(files.nodes_from_markup(spark, str(tmp_path / "m.xml"))))
+    assert [r["depth"] for r in marked.search(["red", "fox"], "mask").collect()] == [3]
+    files.write_answers(marked.search(["red"], "mask"), str(tmp_path / "out"), "json")
+    assert spark.read.json(str(tmp_path / "out")).count() == 1
+    rows = experiments.counted_cells(ix, [(1, 2)], 1)
+    assert {r["engine"] for r in rows} == {"probe", "cursor", "stack"} and len({r["answers"] for r in rows}) == 1
+    assert [r["buffer"] for r in experiments.buffer_sweep(ix, (1, 2), (1, None))] == [1, None]
