@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from keytree.functions.ids import Ids
 from keytree.functions.lineage import cut
 from keytree.operators import match
-from keytree.operators.index import TreeIndex
+from keytree.operators.index import TreeIndex, word_bucket
 from keytree.operators.prune import drop_ancestors
 
 ALGORITHMS = ("brute", "declarative", "props", "chain", "probe", "cursor", "stack", "mask", "auto")
@@ -24,6 +24,8 @@ ALGORITHMS = ("brute", "declarative", "props", "chain", "probe", "cursor", "stac
 BRUTE_LIMIT = 5_000_000
 #: Most rows of a query batch that are broadcast.
 BROADCAST_QUERIES = 100_000
+#: Most keywords of a batch that are pushed to the scan as literals.
+LITERAL_WORDS = 2000
 #: An engine choice by list lengths: probe when the others hold so many times the lead list.
 PROBE_FACTOR = 8.0
 
@@ -45,14 +47,16 @@ class Batch:
         words = cut(query_words(queries))
         small = words.count() <= BROADCAST_QUERIES
         hint = F.broadcast if small else (lambda df: df)
-        used = words.select("word").distinct()
-        sizes = index.lists(core).join(hint(used), "word").groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+        used = words.select("word", word_bucket().alias("word_bucket")).distinct()
+        few = [(r["word"], r["word_bucket"]) for r in used.collect()] if words.limit(LITERAL_WORDS + 1).count() <= LITERAL_WORDS else None
+        self.few, self.source = few, index.only(index.lists(core), few)
+        sizes = self.source.join(hint(used.select("word")), "word").groupBy("word").agg(F.count(F.lit(1)).alias("n"))
         by = ["n", "word"] if order == "freq" else ["place"]
         sized = words.join(sizes, "word").withColumn("i", (F.row_number().over(Window.partitionBy("query_id").orderBy(*by)) - 1).cast("int"))
         whole = sized.withColumn("found", F.count(F.lit(1)).over(Window.partitionBy("query_id"))).where("found = k")
         self.words = cut(whole.select("query_id", "i", "word", "k", "n"))
         self.small = small
-        self.rows = index.lists(core).join(hint(self.words), "word").select("query_id", "i", "k", "word", "key", "depth")
+        self.rows = self.source.join(hint(self.words), "word").select("query_id", "i", "k", "word", "key", "depth")
 
     @property
     def lead(self) -> DataFrame:
@@ -81,7 +85,7 @@ def candidates(batch: Batch, strategy: str = "window") -> DataFrame:
         met = match.presence_depths(probes, batch.others, ids)
     elif strategy == "directory":
         words = batch.words.where("i > 0").select("query_id", "i", "word")
-        met = match.meeting_depths(match.match_directory(probes, words, batch.index.directory, batch.index.blocks), ids)
+        met = match.meeting_depths(match.match_directory(probes, words, batch.index.only(batch.index.directory, batch.few), batch.index.only(batch.index.blocks, batch.few)), ids)
     elif strategy in ("window", "cursor", "theta"):
         met = match.meeting_depths({"window": match.match_window, "cursor": match.match_cursor, "theta": match.match_theta}[strategy](probes, batch.others, ids), ids)
     else:

@@ -6,7 +6,7 @@ import json
 from dataclasses import dataclass, field
 from functools import cached_property
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from keytree.functions.ids import ArrayIds, ByteIds, Ids, LongIds, ids_for
@@ -14,7 +14,7 @@ from keytree.operators.prune import drop_ancestors
 
 BLOCK_SIZE = 200
 WORD_BUCKETS = 64
-FORMAT = 1
+FORMAT = 2
 
 
 @dataclass
@@ -60,6 +60,8 @@ class TreeIndex:
     @cached_property
     def directory(self) -> DataFrame:
         """word, block_no, first, last, n: what an index keeps in memory of its blocks."""
+        if "directory" in self._stored:
+            return self._stored["directory"]
         return self.blocks.select("word", "block_no", F.element_at("rows", 1).alias("first"), F.element_at("rows", -1).alias("last"), F.size("rows").alias("n"))
 
     def stats(self) -> DataFrame:
@@ -69,13 +71,21 @@ class TreeIndex:
     def lists(self, core: bool = False) -> DataFrame:
         return self.core if core else self.postings
 
+    def only(self, rows: DataFrame, words: list[tuple[str, int]] | None) -> DataFrame:
+        """The rows of some words, given with their buckets: as literals, so that a stored index reads no other bucket or row group."""
+        if words is None:
+            return rows
+        rows = rows.where(F.col("word").isin([w for w, _ in words]))
+        return rows.where(F.col("word_bucket").isin(sorted({b for _, b in words}))) if "word_bucket" in rows.columns else rows
+
     def write(self, path: str) -> None:
-        """Postings and blocks in word buckets, sorted; small tables beside them."""
+        """Postings, core lists, blocks and their directory in word buckets, sorted by word; small tables beside them."""
         spark = self.postings.sparkSession
-        bucket = F.pmod(F.xxhash64("word"), F.lit(WORD_BUCKETS)).cast("int")
-        self.postings.withColumn("word_bucket", bucket).repartitionByRange("word_bucket", "word", "key").sortWithinPartitions("word_bucket", "word", "key").write.partitionBy("word_bucket").parquet(f"{path}/postings")
-        self.core.withColumn("word_bucket", bucket).repartitionByRange("word_bucket", "word", "key").sortWithinPartitions("word_bucket", "word", "key").write.partitionBy("word_bucket").parquet(f"{path}/core")
-        self.blocks.withColumn("word_bucket", bucket).repartitionByRange("word_bucket", "word", "block_no").sortWithinPartitions("word_bucket", "word", "block_no").write.partitionBy("word_bucket").parquet(f"{path}/blocks")
+        for name, rows, order in (("postings", self.postings, "key"), ("core", self.core, "key"), ("blocks", self.blocks, "block_no")):
+            rows.withColumn("word_bucket", word_bucket()).repartitionByRange("word_bucket", "word", order).sortWithinPartitions("word_bucket", "word", order).write.partitionBy("word_bucket").parquet(f"{path}/{name}")
+        written = spark.read.parquet(f"{path}/blocks")
+        held = written.select("word", "block_no", F.element_at("rows", 1).alias("first"), F.element_at("rows", -1).alias("last"), F.size("rows").alias("n"), "word_bucket")
+        held.repartitionByRange("word_bucket", "word", "block_no").sortWithinPartitions("word_bucket", "word", "block_no").write.partitionBy("word_bucket").parquet(f"{path}/directory")
         self.freq.sort("word").write.parquet(f"{path}/freq")
         meta = {"format": FORMAT, "kind": self.ids.kind, "largest": list(self.ids.largest), "block_size": self.block_size}
         spark.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.parquet(f"{path}/meta")
@@ -86,9 +96,12 @@ class TreeIndex:
         if meta["format"] != FORMAT:
             raise ValueError(f"{path} has format {meta['format']}, not {FORMAT}")
         ids = {"packed": LongIds, "binary": ByteIds, "array": ArrayIds}[meta["kind"]](tuple(meta["largest"]))
-        stored = {n: spark.read.parquet(f"{path}/{n}") for n in ("core", "blocks", "freq")}
-        stored["core"] = stored["core"].drop("word_bucket")
-        return TreeIndex(ids, spark.read.parquet(f"{path}/postings").drop("word_bucket"), None, meta["block_size"], stored)
+        stored = {n: spark.read.parquet(f"{path}/{n}") for n in ("core", "blocks", "directory", "freq")}
+        return TreeIndex(ids, spark.read.parquet(f"{path}/postings"), None, meta["block_size"], stored)
+
+
+def word_bucket() -> Column:
+    return F.pmod(F.xxhash64("word"), F.lit(WORD_BUCKETS)).cast("int")
 
 
 def build(nodes: DataFrame, kind: str = "packed", block_size: int = BLOCK_SIZE) -> TreeIndex:
