@@ -12,6 +12,7 @@ from keytree.functions.ids import level_table
 from keytree.functions.lineage import cut
 from keytree.operators import all_lca, answers, engines, match
 from keytree.operators import index as indexes
+from keytree.operators.fixed_levels import customers_with_parts
 from keytree.operators.prune import drop_ancestors
 from keytree.plans import costs, workloads
 from keytree.sources import trees
@@ -241,6 +242,15 @@ def _scoped(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("roots_scoped", _scoped, O.roots(O.TRADE, O.given(TRADE_ASKED), O.SHOW + "roots WHERE len(node) >= 5"))
 
+
+
+def _fixed_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = customers_with_parts(spark, sf_dir, "automobile", "red")
+    return found.select(F.lit(1).alias("query_id"), F.concat_ws(".", F.lit("0"), "n_regionkey", "c_nationkey", "c_custkey").alias("dewey"), F.lit(4).alias("depth"))
+
+
+_add("roots_fixed_levels", _fixed_levels, O.roots(O.TRADE, O.given({1: ["automobile", "red"]}), O.SHOW + "roots WHERE len(node) = 4"))
+
 # --- all LCAs ---
 
 
