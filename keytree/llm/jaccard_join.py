@@ -39,10 +39,9 @@ from keytree.llm.state import cut
 #: Rows that a useless (near-empty) segment is taken to cost, against one row of index.
 _COLLISION_COST = 16.0
 _SLACK = 1.25
-#: Cells of the histogram that bounds an intersection from above.
-_CELLS = 64
 #: 64-bit words of cell parities, which bound a difference from below.
 _PARITY_WORDS = 8
+_TRAITS = ["n", "d1", "d2", *(f"p{k}" for k in range(_PARITY_WORDS))]
 
 
 def shingle_sets(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -128,13 +127,6 @@ def signatures(tokens: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tu
     return np.concatenate(out_row), np.concatenate(out_sig), np.concatenate(out_del)
 
 
-def _cells(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    n = len(bounds) - 1
-    row = np.repeat(np.arange(n), np.diff(bounds))
-    got = np.bincount(row * _CELLS + (tokens & np.uint64(_CELLS - 1)).astype(np.int64), minlength=n * _CELLS)
-    return np.minimum(got, 65535).astype("<u2").reshape(n, _CELLS)
-
-
 def _parities(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     """Sets x 8 words of bits: whether a cell holds an odd number of tokens.  Cells that differ need a token that differs."""
     n, width = len(bounds) - 1, 64 * _PARITY_WORDS
@@ -143,55 +135,55 @@ def _parities(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return np.packbits(odd.astype(np.uint8).reshape(n, width), axis=1).view(np.int64)
 
 
-def _lists(row: np.ndarray, value: np.ndarray, n: int) -> pa.Array:
-    order = np.argsort(row, kind="stable")
-    at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))]).astype(np.int32)
-    return pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(value[order].view(np.int64)))
+def _digests(tokens: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two independent 64-bit digests of each set."""
+    out = []
+    for value in (arrays.mix(tokens + np.uint64(1)), arrays.mix(tokens ^ np.uint64(0x5DEECE66D1234567))):
+        run = np.concatenate([[np.uint64(0)], np.cumsum(value)])
+        out.append(arrays.mix(run[bounds[1:]] - run[bounds[:-1]] + np.diff(bounds).astype(np.uint64)).view(np.int64))
+    return out[0], out[1]
+
 
+def _each(width: int, batches: Iterator[pa.RecordBatch], column: int = 0) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    for whole in batches:
+        for batch in arrays.slices(whole, "text", 4 << 20):
+            yield batch, *shingle_sets(batch.column(column), width)
+
+
+def _describe(width: int):
+    """Per row its set's size, digests and cell parities."""
 
-def _describe(width: int, num: int, den: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in arrays.slices(whole, "text"):
-                tokens, bounds = shingle_sets(batch.column(1), width)
-                n = np.diff(bounds)
-                run1 = np.concatenate([[np.uint64(0)], np.cumsum(arrays.mix(tokens + np.uint64(1)))])
-                run2 = np.concatenate([[np.uint64(0)], np.cumsum(arrays.mix(tokens ^ np.uint64(0x5DEECE66D1234567)))])
-                row, sig, gone = signatures(tokens, bounds, num, den)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0),
-                        pa.array(n.astype(np.int64)),
-                        pa.array((run1[bounds[1:]] - run1[bounds[:-1]]).view(np.int64)),
-                        pa.array((run2[bounds[1:]] - run2[bounds[:-1]]).view(np.int64)),
-                        _lists(row[~gone], sig[~gone], len(n)),
-                        _lists(row[gone], sig[gone], len(n)),
-                    ],
-                    ["doc_id", "n", "d1", "d2", "sigs", "dels"],
-                )
+        for batch, tokens, bounds in _each(width, batches, 1):
+            parities = _parities(tokens, bounds)
+            columns = [batch.column(0), pa.array(np.diff(bounds)), *map(pa.array, _digests(tokens, bounds)), *(pa.array(np.ascontiguousarray(parities[:, k])) for k in range(_PARITY_WORDS))]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", *_TRAITS])
 
     return run
 
 
-def _sets(width: int, bits: np.ndarray | None):
+def _index_rows(width: int, num: int, den: int):
+    """(sig, id, gone): the index entries of every set, id its first digest."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, tokens, bounds in _each(width, batches):
+            row, sig, gone = signatures(tokens, bounds, num, den)
+            ids = _digests(tokens, bounds)[0][row]
+            for at in range(0, len(sig), 1 << 16):
+                some = slice(at, at + (1 << 16))
+                yield pa.RecordBatch.from_arrays([pa.array(sig[some].view(np.int64)), pa.array(ids[some]), pa.array(gone[some])], ["sig", "id", "gone"])
+
+    return run
+
+
+def _sets(width: int, bits: np.ndarray):
+    """(id, set) of the sets that the filter may hold."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            if bits is not None and whole.num_rows:
-                ids = whole.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-                whole = whole.filter(pa.array(held(ids, bits)))
-            for batch in arrays.slices(whole, "text"):
-                tokens, bounds = shingle_sets(batch.column(1), width)
-                cells, parities = _cells(tokens, bounds), _parities(tokens, bounds)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0),
-                        pa.array([tokens[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])], pa.binary()),
-                        pa.array([c.tobytes() for c in cells], pa.binary()),
-                        pa.array(np.diff(bounds)),
-                        *(pa.array(np.ascontiguousarray(parities[:, k])) for k in range(_PARITY_WORDS)),
-                    ],
-                    ["id", "set", "cells", "n", *(f"p{k}" for k in range(_PARITY_WORDS))],
-                )
+        for _, tokens, bounds in _each(width, batches):
+            ids = _digests(tokens, bounds)[0]
+            at = np.flatnonzero(held(ids, bits))
+            yield pa.RecordBatch.from_arrays([pa.array(ids[at]), pa.array([tokens[bounds[i] : bounds[i + 1]].tobytes() for i in at], pa.binary())], ["id", "set"])
 
     return run
 
@@ -227,18 +219,10 @@ def _apart(pairs: DataFrame, parts: DataFrame) -> DataFrame:
     return both.where(F.coalesce("c_u", "u") != F.coalesce("c_v", "v")).select("u", "v")
 
 
-def _possible(num: int, den: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if not b.num_rows:
-                continue
-            x, y = (np.frombuffer(b"".join(v.as_py() for v in b.column(c)), "<u2").reshape(b.num_rows, _CELLS).astype(np.int64) for c in (2, 3))
-            # cells hold at most 65535; a full cell counts as unbounded
-            both = np.where((x == 65535) | (y == 65535), 1 << 40, np.minimum(x, y)).sum(1)
-            keep = den * both >= num * (x.sum(1) + y.sum(1) - both)
-            yield b.select(["u", "v"]).filter(pa.array(keep))
-
-    return run
+def _near(num: int, den: int, a: str = "_a", b: str = "_b") -> str:
+    """SQL condition that two sets can reach the threshold, from their sizes and cell parities."""
+    apart = "+".join(f"bit_count(p{k}{a} ^ p{k}{b})" for k in range(_PARITY_WORDS))
+    return f"{den} * least(n{a}, n{b}) >= {num} * greatest(n{a}, n{b}) and {den + num} * ({apart}) <= {den - num} * (n{a} + n{b})"
 
 
 def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, int] = (90, 100), key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -247,57 +231,59 @@ def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, in
     if not 0 < num <= den or width < 1:
         raise ValueError("need 0 < threshold <= 1 and a width of at least 1")
     source = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    told = cut(source.mapInArrow(_describe(width, num, den), "doc_id long, n long, d1 long, d2 long, sigs array<long>, dels array<long>"))
+    told = cut(source.mapInArrow(_describe(width), "doc_id long, " + ", ".join(f"{c} long" for c in _TRAITS)))
     same = ["n", "d1", "d2"]
-    classes = cut(told.where("n > 0 and doc_id is not null").groupBy(*same).agg(F.min("doc_id").alias("id")))
-    firsts = told.where(F.size("sigs") > 0).join(classes.withColumnRenamed("id", "doc_id"), [*same, "doc_id"])
-    rows = firsts.select("doc_id", F.explode("sigs").alias("sig"), F.lit(False).alias("gone")).unionByName(firsts.select("doc_id", F.explode("dels").alias("sig"), F.lit(True).alias("gone")))
-    per = rows.groupBy("sig").agg(F.count_if(~F.col("gone")).alias("whole"), F.count(F.lit(1)).alias("c")).where("c > 1 and whole > 0")
-    shared = cut(rows.join(per, "sig").select("sig", F.col("doc_id").alias("id"), "gone", "c"))
-    links = None
-    if not shared.isEmpty():
-        links = _links(shared, source, width, num, den)
-    out = told.select("doc_id", *same).join(classes, same, "left").withColumn("id", F.coalesce("id", "doc_id"))
-    if links is not None:
-        out = out.join(connected_components(links, "u", "v"), out["id"] == F.col("node"), "left")
-    else:
+    classes = cut(told.where("n > 0 and doc_id is not null").groupBy(*same, *(c for c in _TRAITS if c not in same)).agg(F.min("doc_id").alias("rep")))
+    texts = source.where("doc_id is not null").select("text")
+    rows = texts.mapInArrow(_index_rows(width, num, den), "sig long, id long, gone boolean")
+    # segments on which two different sets meet, at least one of them whole
+    met = rows.groupBy("sig").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min("gone").alias("all_gone")).where("lo != hi and not all_gone").select("sig")
+    shared = cut(rows.join(met, "sig").distinct())
+    out = told.select("doc_id", *same).join(classes.select(*same, "rep"), same, "left").withColumn("rep", F.coalesce("rep", "doc_id"))
+    if shared.isEmpty():
         out = out.withColumn("component", F.lit(None).cast("long"))
-    home = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.col("id").alias("class_id"), home.alias("component_id"))
-
-
-def _links(shared: DataFrame, source: DataFrame, width: int, num: int, den: int) -> DataFrame:
-    weight = cut(shared.groupBy("id").agg(F.sum("c").alias("deg")))
-    bits = id_filter(weight.select("id"))
-    # candidate sets once, hashed by id
-    sets = cut(source.where("doc_id is not null").mapInArrow(_sets(width, bits), "id long, set binary, cells binary, n long, " + ", ".join(f"p{k} long" for k in range(_PARITY_WORDS))).join(weight.select("id"), "id", "left_semi").dropDuplicates(["id", "set"]))
-
-    whole = shared.where(~F.col("gone"))
-    hubs = whole.join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub")).select("sig", "hub")
+    else:
+        traits = classes.select(F.col("d1").alias("id"), *(c for c in _TRAITS if c not in ("d1", "d2")))
+        found = _links(shared, texts, traits, width, num, den)
+        rep = classes.select("d1", "rep")
+        links = found.join(rep.select(F.col("d1").alias("u"), F.col("rep").alias("a")), "u").join(rep.select(F.col("d1").alias("v"), F.col("rep").alias("b")), "v").select("a", "b")
+        out = out.join(connected_components(links, "a", "b"), out["rep"] == F.col("node"), "left")
+    home = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.col("rep").alias("class_id"), home.alias("component_id"))
+
+
+def _fetch(pairs: DataFrame, texts: DataFrame, width: int) -> DataFrame:
+    """The sets of all members of the pairs; a bounded filter keeps others out of the shuffle."""
+    ids = cut(pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct())
+    found = texts.mapInArrow(_sets(width, id_filter(ids)), "id long, set binary")
+    return found.groupBy("id").agg(F.first("set").alias("set")).join(ids, "id", "left_semi")
+
+
+def _links(shared: DataFrame, texts: DataFrame, traits: DataFrame, width: int, num: int, den: int) -> DataFrame:
+    """(u, v): verified pairs that connect what is linked."""
+    sizes = shared.groupBy("sig").agg(F.count(F.lit(1)).alias("c"))
+    weight = shared.join(sizes, "sig").groupBy("id").agg(F.sum("c").alias("deg"))
+    hubs = shared.where(~F.col("gone")).join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub")).select("sig", "hub")
     spokes = shared.join(hubs, "sig").where("id != hub.id").groupBy(F.least("id", "hub.id").alias("u"), F.greatest("id", "hub.id").alias("v"), F.col("id").alias("of")).agg(F.count(F.lit(1)).alias("s"), F.max("hub.deg").alias("deg"))
-    spokes = cut(spokes)
-    best = spokes.groupBy("of").agg(F.max(F.struct("s", "deg", "u", "v")).alias("b")).select("b.u", "b.v").distinct()
+    for side in ("u", "v"):
+        spokes = spokes.join(traits.select(*(F.col(c).alias(f"{c}_{side}" if c != "id" else side) for c in traits.columns)), side)
+    spokes = cut(spokes.where(_near(num, den, "_u", "_v")).select("u", "v", "of", "s", "deg"))
+    sets = cut(_fetch(spokes, texts, width))
+    best = cut(spokes.groupBy("of").agg(F.max(F.struct("s", "deg", "u", "v")).alias("b")).select("b.u", "b.v").distinct())
     links = cut(_verified(best, sets, num, den))
     rest = cut(_apart(spokes.select("u", "v").distinct().join(best, ["u", "v"], "left_anti"), connected_components(links, "u", "v")))
     if not rest.isEmpty():
         links = cut(links.unionByName(_verified(rest, sets, num, den)))
     parts = cut(connected_components(links, "u", "v"))
 
-    # blocks that still span components: every pair across them that the histograms allow
+    # blocks that still span components: every pair across them that sizes and parities allow
     placed = shared.join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = placed.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
-    placed = cut(placed.join(mixed, "sig").select("sig", "id", "gone", "component"))
-    if placed.isEmpty():
-        return links
-    traits = ["n", *(f"p{k}" for k in range(_PARITY_WORDS))]
-    placed = placed.join(sets.select("id", *traits), "id")
-    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", *traits))) for s in "ab")
+    placed = placed.join(mixed, "sig").select("sig", "id", "gone", "component").join(traits, "id")
+    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in placed.columns if c != "sig")) for s in "ab")
     # tested inside the join, so that pairs that cannot reach the threshold are never rows
-    apart = "+".join(f"bit_count(p{k}_a ^ p{k}_b)" for k in range(_PARITY_WORDS))
-    near = f"{den} * least(n_a, n_b) >= {num} * greatest(n_a, n_b) and {den + num} * ({apart}) <= {den - num} * (n_a + n_b)"
-    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {near}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
-    across = across.join(spokes.select("u", "v").distinct(), ["u", "v"], "left_anti")
-    cell = sets.select("id", "cells")
-    across = across.join(cell.select(F.col("id").alias("u"), F.col("cells").alias("a")), "u").join(cell.select(F.col("id").alias("v"), F.col("cells").alias("b")), "v")
-    across = cut(across.select("u", "v", "a", "b").mapInArrow(_possible(num, den), "u long, v long"))
-    return links.unionByName(_verified(across, sets, num, den))
+    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {_near(num, den)}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
+    across = cut(across.join(spokes.select("u", "v").distinct(), ["u", "v"], "left_anti"))
+    if across.isEmpty():
+        return links
+    return links.unionByName(_verified(across, _fetch(across, texts, width), num, den))
