@@ -48,7 +48,7 @@ def stream_postings(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
 
 def near(events: DataFrame, first: str, second: str, minutes: int = 10) -> DataFrame:
     """(user_id, a, b): pairs of a user's events of two kinds at most so many minutes apart."""
-    own = events.select("user_id", "event_id", "ts", "event_type").where(F.col("event_type").isin(first, second))
+    own = events.select("user_id", "event_id", F.col("ts").cast("timestamp").alias("ts"), "event_type").where(F.col("event_type").isin(first, second))
     bucket = F.floor(F.unix_timestamp("ts") / (60 * minutes))
     a = own.where(F.col("event_type") == first).select("user_id", F.col("event_id").alias("a"), F.col("ts").alias("ta"), F.explode(F.array(bucket - 1, bucket, bucket + 1)).alias("slot"))
     b = own.where(F.col("event_type") == second).select("user_id", F.col("event_id").alias("b"), F.col("ts").alias("tb"), bucket.alias("slot"))
