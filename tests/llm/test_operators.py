@@ -402,6 +402,29 @@ def test_losses_by_hand():
     assert np.isclose(got[0], -np.log((2 + 4 * (4 / 8)) / (2 + 4)))
 
 
+def test_cross_entropy_difference_counts_every_ngram_exactly(spark):
+    rng = random.Random(2)
+    rows = [(i, " ".join(f"w{rng.randrange(3000)}" for _ in range(rng.randrange(400)))) for i in range(600)] + [(None, "w1 w2"), (7, "w1 w2"), (601, None)]
+    target = set(range(0, 600, 3))
+    table = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = lm_diff.cross_entropy_difference(table, spark.createDataFrame([(i,) for i in [*target, None, 3]], "i long")).collect()
+    counts = [[Counter(), Counter(), Counter()] for _ in range(2)]
+    pairs = lambda t: list(zip([None, *t.split()[:-1]], t.split())) if t else []
+    for i, t in rows:
+        for uni, ctx, two in counts if i in target else counts[1:]:
+            uni.update(w for _, w in pairs(t)), ctx.update(b for b, _ in pairs(t)), two.update(pairs(t))
+    words = len(counts[1][0])
+    want = []
+    for i, t in rows:
+        loss = [None, None]
+        if t and t.split():
+            loss = [np.mean([-np.log((two[b, w] + 4 * (uni[w] + 1) / (uni.total() + words)) / (ctx[b] + 4)) for b, w in pairs(t)]) for uni, ctx, two in counts]
+        want.append((-1 if i is None else i, len(pairs(t)), *loss))
+    order = lambda r: (r[0], r[1])
+    for g, w in zip(sorted(((-1 if r[0] is None else r[0], *r[1:4]) for r in got), key=order), sorted(want, key=order), strict=True):
+        assert g[:2] == w[:2] and (g[2:] == (None, None) == w[2:] or np.allclose(g[2:], w[2:], atol=1e-9))
+
+
 # --- pipeline ---
 
 
