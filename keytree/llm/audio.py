@@ -4,7 +4,9 @@ A payload is kept as 8-bit mono PCM in a RIFF/WAVE container.  Features read the
 container back: polyphase resampling, overlapping Hann frames, a mel filterbank,
 log energies, and segments by hysteresis (open above the high mark, close below
 the low one).  Log-mel frames are dealt in clips of one fixed shape, so the
-column is a fixed-shape Arrow tensor with a time span for each clip.
+column is a fixed-shape Arrow tensor with a time span for each clip.  All clips and
+all segments of a payload are written, and the digest is taken from what is read
+back.
 
 Edge cases: null text is an empty payload, padded to one unit of zeros; equal
 payloads have equal features; a payload shorter than a frame gives one frame,
@@ -166,25 +168,77 @@ def store(docs: DataFrame, key: str = "doc_id", text: str = "text", path: str |
     return spark.read.parquet(path)
 
 
+_SPANS = pa.list_(pa.struct([("t0", pa.float64()), ("t1", pa.float64())]))
+_CLIPS = pa.list_(pa.struct([("t0", pa.float64()), ("t1", pa.float64()), ("clip", pa.list_(pa.float32()))]))
+_SIZES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string"
+_SIZE_TYPES = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string()]
+
+
+def _span_list(spans: list[list[tuple[float, float]]], clip: np.ndarray | None = None) -> pa.ListArray:
+    """A list of (t0, t1) or, with the frames of all clips one after another, (t0, t1, clip) for each payload."""
+    flat = np.array([x for own in spans for x in own], np.float64).reshape(-1, 2)
+    fields, names = [pa.array(flat[:, 0]), pa.array(flat[:, 1])], ["t0", "t1"]
+    if clip is not None:
+        fields.append(pa.ListArray.from_arrays(pa.array(np.arange(len(flat) + 1, dtype=np.int32) * CLIP * MELS), pa.array(clip.ravel())))
+        names.append("clip")
+    ends = np.cumsum([0, *map(len, spans)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.StructArray.from_arrays(fields, names)).cast(_SPANS if clip is None else _CLIPS)
+
+
+def store_features(media: DataFrame, path: str | None = None) -> DataFrame:
+    """Writes per stored payload its sizes, checksums, n_frames, all ``segments`` (t0, t1) and all ``clips`` (t0, t1, clip); as read back from the files."""
+    spark = media.sparkSession
+    path = path or posixpath.join(shared_dir(spark), f"features-{uuid.uuid4().hex}")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = [*(c.split()[0] for c in _SIZES.split(", ")), "n_frames", "segments", "clips"]
+        for whole in batches:
+            at = 0
+            while at < whole.num_rows:
+                cols: list[list] = [[] for _ in _SIZE_TYPES]
+                n_frames, segments, data, spans = [], [], [], []
+                first, held = at, 0
+                while at < whole.num_rows and held < 4 << 20:
+                    wav = whole.column(2)[at].as_py()
+                    payload, _ = read_wav(wav)
+                    mel, heard, seconds = features(wav)
+                    own, times = clips(mel, seconds)
+                    for c, v in zip(cols, (len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-UNIT:]), len(wav), hashlib.sha256(wav).hexdigest())):
+                        c.append(v)
+                    n_frames.append(len(mel))
+                    segments.append([(a * seconds, b * seconds) for a, b in heard])
+                    data.append(own)
+                    spans.append(times)
+                    at, held = at + 1, held + own.nbytes
+                batch = whole.slice(first, at - first)
+                sizes = [pa.array(c, t) for c, t in zip(cols, _SIZE_TYPES)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *sizes, pa.array(n_frames, pa.int64()), _span_list(segments), _span_list(spans, np.concatenate(data))], names)
+
+    span = "t0: double, t1: double"
+    schema = f"{_SIZES}, n_frames long, segments array<struct<{span}>>, clips array<struct<{span}, clip: array<float>>>"
+    media.select("doc_id", "n_bytes", "media").mapInArrow(run, schema).write.option("compression", "zstd").parquet(path)
+    return spark.read.parquet(path)
+
+
 def digests(media: DataFrame) -> DataFrame:
-    """Per stored payload: sizes, checksums and ``feature``, a digest of log-mel frames and segments."""
+    """Per stored payload: sizes, checksums and ``feature``, a digest of the log-mel frames and all segments that ``store_features`` wrote."""
+    sizes = [c.split()[0] for c in _SIZES.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "n_frames", "n_segments"]
         for batch in batches:
-            cols: list[list] = [[] for _ in names[2:]]
-            for value in batch.column(2):
-                wav = value.as_py()
-                payload, _ = read_wav(wav)
-                mel, spans, seconds = features(wav)
-                print_of = hashlib.blake2b(np.round(mel * 8).astype("<i2").tobytes(), digest_size=12).hexdigest()
-                told = f"{len(mel)}x{MELS}:{print_of}:" + ",".join(f"{a * seconds:.3f}-{b * seconds:.3f}" for a, b in spans[:4])
-                for c, v in zip(cols, (len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-UNIT:]), len(wav), hashlib.sha256(wav).hexdigest(), told, len(mel), len(spans))):
-                    c.append(v)
-            types = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array(c, t) for c, t in zip(cols, types))], names)
-
-    return media.select("doc_id", "n_bytes", "media").mapInArrow(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, n_frames long, n_segments long")
+            if not batch.num_rows:
+                continue
+            n_frames, segments, stored = (batch.column(batch.schema.get_field_index(c)) for c in ("n_frames", "segments", "clips"))
+            frames = tensor_array(stored.flatten().field("clip")).to_numpy_ndarray().reshape(-1, MELS)
+            first = (stored.offsets.to_numpy() - stored.offsets[0].as_py()) * CLIP
+            told, counts = [], []
+            for a, n, spans in zip(first, n_frames.to_pylist(), segments.to_pylist()):
+                print_of = hashlib.blake2b(np.round(frames[a : a + n] * 8).astype("<i2").tobytes(), digest_size=12).hexdigest()
+                told.append(f"{n}x{MELS}:{print_of}:" + ",".join(f"{x['t0']:.3f}-{x['t1']:.3f}" for x in spans))
+                counts.append(len(spans))
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(sizes)], pa.array(told, pa.string()), n_frames, pa.array(counts, pa.int64())], [*sizes, "feature", "n_frames", "n_segments"])
+
+    return store_features(media).select(*sizes, "n_frames", "segments", "clips").mapInArrow(run, f"{_SIZES}, feature string, n_frames long, n_segments long")
 
 
 def clip_rows(media: DataFrame) -> DataFrame:

@@ -259,6 +259,24 @@ def test_media(spark):
     assert audio.digests(audio.store(docs(spark, []))).count() == 0
 
 
+def test_all_clips_and_segments_are_stored_and_the_digest_reads_them(spark, tmp_path):
+    text = ("a" * 6000 + ("~" * 8 + " " * 8) * 250) * 7
+    media = audio.store(docs(spark, [text, "short", None, text]))
+    rows = {r["doc_id"]: r for r in audio.store_features(media, str(tmp_path / "features")).collect()}
+    read = {r["doc_id"]: r for r in spark.read.parquet(str(tmp_path / "features")).collect()}
+    told = {r["doc_id"]: r for r in audio.digests(media).collect()}
+    assert sorted(rows) == sorted(told) and len(rows[0]["segments"]) > 4
+    for r in media.collect():
+        mel, spans, seconds = audio.features(bytes(r["media"]))
+        want, times = audio.clips(mel, seconds)
+        got = read[r["doc_id"]]
+        assert np.array_equal(np.array([c["clip"] for c in got["clips"]], np.float32).reshape(want.shape), want)
+        assert [(c["t0"], c["t1"]) for c in got["clips"]] == times and got["n_frames"] == len(mel)
+        assert [(c["t0"], c["t1"]) for c in got["segments"]] == [(a * seconds, b * seconds) for a, b in spans]
+        d = told[r["doc_id"]]
+        assert d["feature"].split(":")[2] == ",".join(f"{a * seconds:.3f}-{b * seconds:.3f}" for a, b in spans) and d["n_segments"] == len(spans)
+
+
 def test_resampling_keeps_a_low_tone_and_drops_a_high_one():
     t = np.arange(16_000) / 16_000
     low, high = np.sin(2 * np.pi * 440 * t), np.sin(2 * np.pi * 7000 * t)
