@@ -278,6 +278,22 @@ W10 = workloads.equal(10_000, SCALE, (2, 3, 4))
 for _name, _cells in (("w8", W8), ("w9", W9), ("w10", W10)):
     _corpus_roots(f"workload_{_name}", _cells, 40, algorithm="auto")
 
+
+def _grid(name: str) -> Query:
+    """The experiment's whole grid at the scale of the table.  No oracle: the SQL takes its cells as constants."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        freq = cut(index.freq)
+        found = engines.roots(index, cut(workloads.natural(freq, workloads.grids(workloads.scale_of(freq))[name], 40)), "auto")
+        return answers.dotted(found, index.ids)
+
+    return query
+
+
+for _name in ("w8", "w9", "w10"):
+    _add(f"workload_{_name}_grid", _grid(_name), None)
+
 PLANTED = [(100, 1), (1000, 1), (1000, 2), (3000, 1)]
 PLANTED_ASKED = {1: ["p100x1", "p1000x1"], 2: ["p100x1", "p3000x1"], 3: ["p1000x1", "p1000x2"], 4: ["p100x1", "p1000x1", "p1000x2", "p3000x1"]}
 

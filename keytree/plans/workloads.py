@@ -17,6 +17,24 @@ def scaled(f: int, scale: int) -> int:
     return max(1, f // scale)
 
 
+def scale_of(freq: DataFrame) -> int:
+    """The least power of ten that brings the ladder's longest list to a length near which the table has words (10 within 0.8 to 1.25 times)."""
+    near = lambda f: F.coalesce(F.sum(F.col("n").between(0.8 * f, 1.25 * f).cast("int")), F.lit(0))
+    scales = [10**i for i in range(6)]
+    found = freq.agg(*(near(LADDER[-1] // s).alias(str(s)) for s in scales)).first()
+    return next((s for s, n in zip(scales, found) if n >= 10), scales[-1])
+
+
+def grids(scale: int) -> dict[str, list[Cell]]:
+    """The whole grids of the three experiments: every small by every large list that is not shorter, and 2 to 5 lists; equal cells of a small table once."""
+    smalls = LADDER[:-1]
+    return {
+        "w8": list(dict.fromkeys(c for f in smalls for c in two_words(f, scale))),
+        "w9": list(dict.fromkeys(c for f in smalls for c in growing_count(f, scale))),
+        "w10": list(dict.fromkeys(c for f in LADDER for c in equal(f, scale))),
+    }
+
+
 def two_words(small: int, scale: int) -> list[Cell]:
     """One short list against growing ones."""
     return [(scaled(small, scale), scaled(f, scale)) for f in LADDER if f >= small]

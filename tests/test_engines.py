@@ -179,3 +179,17 @@ def test_files(spark, tmp_path):
     rows = experiments.counted_cells(ix, [(1, 2)], 1)
     assert {r["engine"] for r in rows} == {"probe", "cursor", "stack"} and len({r["answers"] for r in rows}) == 1
     assert [r["buffer"] for r in experiments.buffer_sweep(ix, (1, 2), (1, None))] == [1, None]
+
+
+def test_workload_grids_follow_the_table(spark):
+    from keytree.contract import ORACLE_SQL, QUERIES
+
+    words = lambda *lengths: spark.createDataFrame([(f"w{i}", n) for i, n in enumerate(lengths)], "word string, n long")
+    assert workloads.scale_of(words(86_551, *[11_000] * 16, *[1_000] * 154)) == 10
+    assert workloads.scale_of(words(1_872, *[1_000] * 2, *[100] * 28, *[10] * 472)) == 1_000
+    assert workloads.scale_of(words(*[100_000] * 12)) == 1 and workloads.scale_of(words(2)) == 100_000
+    cells = workloads.grids(1)
+    assert {c for c in cells["w8"]} == {(a, b) for a in (10, 100, 1_000, 10_000) for b in (10, 100, 1_000, 10_000, 100_000) if b >= a}
+    assert set(cells["w9"]) == {(f, *[100_000] * (k - 1)) for f in (10, 100, 1_000, 10_000) for k in (2, 3, 4, 5)}
+    assert set(cells["w10"]) == {(f,) * k for f in workloads.LADDER for k in (2, 3, 4, 5)}
+    assert {f"workload_{n}_grid" for n in cells} <= set(QUERIES) and not {f"workload_{n}_grid" for n in cells} & set(ORACLE_SQL)
