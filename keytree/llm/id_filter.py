@@ -38,3 +38,10 @@ def id_filter(ids: DataFrame) -> np.ndarray:
     bits = np.zeros(n_bits // 64, np.uint64)
     bits[words.column("w").to_numpy()] = words.column("b").to_numpy().astype(np.int64).view(np.uint64)
     return bits
+
+
+def narrowed(rows: DataFrame, ids: DataFrame) -> tuple[DataFrame, np.ndarray | None]:
+    """Rows whose ``doc_id`` may be among ``ids`` (column id): with a filter to test them by or, where one would be too full, semi-joined."""
+    if ids.count() * 4 > FILTER_BITS:
+        return rows.join(ids.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi"), None
+    return rows, id_filter(ids)

@@ -9,10 +9,13 @@ absorbs one).  Segments of fewer than two tokens say little and are passed over:
 a set then indexes as many further segments in their place, which keeps the
 guarantee, since equal segments are equally small on both sides.
 
-Equal sets are collapsed first.  Candidate blocks are then worked through a hub
-(the member that shares most) instead of by all pairs; pairs inside one component
-need no test; what remains between components is tested in full.  Every link is
-verified on the whole sets.
+Equal sets are collapsed first.  The index is shuffled once and only the entries
+that sets share are kept.  Candidate blocks are then worked through a hub (the
+member that shares most) instead of by all pairs; pairs inside one component need
+no test; what remains between components is tested in full.  Sizes and parities
+of hashed cells, of which long sets have more, bound a difference from below and
+rule out most candidates; the sets of the others are fetched and every link is
+verified on them whole.
 
 Edge cases: null or blank text gives an empty set that links with nothing; a
 text of fewer words than a shingle is one shingle; rows with the same doc_id are
@@ -33,16 +36,18 @@ from pyspark.sql import functions as F
 
 from keytree.llm import arrays
 from keytree.llm.components import connected_components
-from keytree.llm.id_filter import held, id_filter
-from keytree.llm.state import cut
+from keytree.llm.id_filter import held, narrowed
+from keytree.llm.state import Tables, cut, parallelism
 
 #: Rows that a useless (near-empty) segment is taken to cost, against one row of index.
 _COLLISION_COST = 16.0
 _SLACK = 1.25
-#: Cells of the histogram that bounds an intersection from above.
-_CELLS = 64
-#: 64-bit words of cell parities, which bound a difference from below.
+#: Most index entries of one Arrow batch.
+_ENTRIES = 1 << 18
+#: 64-bit words of the cell parities that are tested inside joins.
 _PARITY_WORDS = 8
+#: Cells of the longer parities, per token of a set; rounded up to a power of two.
+_CELLS_PER_TOKEN = 4
 
 
 def shingle_sets(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -128,70 +133,74 @@ def signatures(tokens: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tu
     return np.concatenate(out_row), np.concatenate(out_sig), np.concatenate(out_del)
 
 
-def _cells(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    n = len(bounds) - 1
-    row = np.repeat(np.arange(n), np.diff(bounds))
-    got = np.bincount(row * _CELLS + (tokens & np.uint64(_CELLS - 1)).astype(np.int64), minlength=n * _CELLS)
-    return np.minimum(got, 65535).astype("<u2").reshape(n, _CELLS)
+def _parity(tokens: np.ndarray) -> np.ndarray:
+    """Bits (64-bit words): whether a cell holds an odd number of tokens.  Cells that differ need a token that differs."""
+    cells = 64 * _PARITY_WORDS
+    while cells < _CELLS_PER_TOKEN * len(tokens):
+        cells *= 2
+    odd = np.bincount(((tokens >> np.uint64(8)) & np.uint64(cells - 1)).astype(np.int64), minlength=cells) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.uint64)
 
 
-def _parities(tokens: np.ndarray, bounds: np.ndarray) -> np.ndarray:
-    """Sets x 8 words of bits: whether a cell holds an odd number of tokens.  Cells that differ need a token that differs."""
-    n, width = len(bounds) - 1, 64 * _PARITY_WORDS
-    row = np.repeat(np.arange(n), np.diff(bounds))
-    odd = np.bincount(row * width + ((tokens >> np.uint64(8)) & np.uint64(width - 1)).astype(np.int64), minlength=n * width) & 1
-    return np.packbits(odd.astype(np.uint8).reshape(n, width), axis=1).view(np.int64)
+def _folded(parity: np.ndarray, words: int) -> np.ndarray:
+    """The parities of fewer cells: a cell's number modulo theirs."""
+    while len(parity) > words:
+        parity = parity[: len(parity) // 2] ^ parity[len(parity) // 2 :]
+    return parity
 
 
-def _lists(row: np.ndarray, value: np.ndarray, n: int) -> pa.Array:
-    order = np.argsort(row, kind="stable")
-    at = np.concatenate([[0], np.cumsum(np.bincount(row, minlength=n))]).astype(np.int32)
-    return pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(value[order].view(np.int64)))
-
-
-def _describe(width: int, num: int, den: int):
+def _digest(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in arrays.slices(whole, "text"):
                 tokens, bounds = shingle_sets(batch.column(1), width)
-                n = np.diff(bounds)
                 run1 = np.concatenate([[np.uint64(0)], np.cumsum(arrays.mix(tokens + np.uint64(1)))])
                 run2 = np.concatenate([[np.uint64(0)], np.cumsum(arrays.mix(tokens ^ np.uint64(0x5DEECE66D1234567)))])
-                row, sig, gone = signatures(tokens, bounds, num, den)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0),
-                        pa.array(n.astype(np.int64)),
-                        pa.array((run1[bounds[1:]] - run1[bounds[:-1]]).view(np.int64)),
-                        pa.array((run2[bounds[1:]] - run2[bounds[:-1]]).view(np.int64)),
-                        _lists(row[~gone], sig[~gone], len(n)),
-                        _lists(row[gone], sig[gone], len(n)),
-                    ],
-                    ["doc_id", "n", "d1", "d2", "sigs", "dels"],
-                )
+                sums = [pa.array((r[bounds[1:]] - r[bounds[:-1]]).view(np.int64)) for r in (run1, run2)]
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(bounds).astype(np.int64)), *sums], ["doc_id", "n", "d1", "d2"])
+
+    return run
+
+
+def _held_slices(batches: Iterator[pa.RecordBatch], bits: np.ndarray | None) -> Iterator[pa.RecordBatch]:
+    for whole in batches:
+        if bits is not None and whole.num_rows:
+            ids = whole.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
+            whole = whole.filter(pa.array(held(ids, bits)))
+        yield from arrays.slices(whole, "text")
+
+
+def _entries(width: int, num: int, den: int, bits: np.ndarray | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _held_slices(batches, bits):
+            row, sig, gone = signatures(*shingle_sets(batch.column(1), width), num, den)
+            ids = batch.column(0).to_numpy(zero_copy_only=False)[row]
+            for a in range(0, len(row), _ENTRIES):
+                part = slice(a, a + _ENTRIES)
+                yield pa.RecordBatch.from_arrays([pa.array(sig[part].view(np.int64)), pa.array(ids[part]), pa.array(gone[part])], ["sig", "id", "gone"])
+
+    return run
+
+
+def _traits(width: int, bits: np.ndarray | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in _held_slices(batches, bits):
+            tokens, bounds = shingle_sets(batch.column(1), width)
+            odd = [_parity(tokens[a:b]) for a, b in zip(bounds[:-1], bounds[1:])]
+            few = np.array([_folded(o, _PARITY_WORDS) for o in odd], np.uint64).reshape(len(odd), _PARITY_WORDS).view(np.int64)
+            yield pa.RecordBatch.from_arrays(
+                [batch.column(0), pa.array(np.diff(bounds).astype(np.int64)), *(pa.array(np.ascontiguousarray(few[:, k])) for k in range(_PARITY_WORDS)), pa.array([o.tobytes() for o in odd], pa.binary())],
+                ["id", "n", *(f"p{k}" for k in range(_PARITY_WORDS)), "odd"],
+            )
 
     return run
 
 
 def _sets(width: int, bits: np.ndarray | None):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            if bits is not None and whole.num_rows:
-                ids = whole.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
-                whole = whole.filter(pa.array(held(ids, bits)))
-            for batch in arrays.slices(whole, "text"):
-                tokens, bounds = shingle_sets(batch.column(1), width)
-                cells, parities = _cells(tokens, bounds), _parities(tokens, bounds)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        batch.column(0),
-                        pa.array([tokens[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])], pa.binary()),
-                        pa.array([c.tobytes() for c in cells], pa.binary()),
-                        pa.array(np.diff(bounds)),
-                        *(pa.array(np.ascontiguousarray(parities[:, k])) for k in range(_PARITY_WORDS)),
-                    ],
-                    ["id", "set", "cells", "n", *(f"p{k}" for k in range(_PARITY_WORDS))],
-                )
+        for batch in _held_slices(batches, bits):
+            tokens, bounds = shingle_sets(batch.column(1), width)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([tokens[a:b].tobytes() for a, b in zip(bounds[:-1], bounds[1:])], pa.binary())], ["id", "set"])
 
     return run
 
@@ -220,44 +229,62 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return both.select("u", "v", "a", "b").mapInArrow(_overlaps(num, den), "u long, v long")
 
 
-def _apart(pairs: DataFrame, parts: DataFrame) -> DataFrame:
-    """The pairs that are not yet in one component."""
-    u, v = (parts.select(F.col("node").alias(c), F.col("component").alias(f"c_{c}")) for c in "uv")
-    both = pairs.join(u, "u", "left").join(v, "v", "left")
-    return both.where(F.coalesce("c_u", "u") != F.coalesce("c_v", "v")).select("u", "v")
-
-
 def _possible(num: int, den: int):
+    """Keeps the pairs whose long parities allow the threshold."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            if not b.num_rows:
-                continue
-            x, y = (np.frombuffer(b"".join(v.as_py() for v in b.column(c)), "<u2").reshape(b.num_rows, _CELLS).astype(np.int64) for c in (2, 3))
-            # cells hold at most 65535; a full cell counts as unbounded
-            both = np.where((x == 65535) | (y == 65535), 1 << 40, np.minimum(x, y)).sum(1)
-            keep = den * both >= num * (x.sum(1) + y.sum(1) - both)
+            sizes = b.column(2).to_numpy() + b.column(3).to_numpy()
+            keep = np.zeros(b.num_rows, bool)
+            for i, (x, y) in enumerate(zip(b.column(4), b.column(5))):
+                x, y = np.frombuffer(x.as_buffer(), np.uint64), np.frombuffer(y.as_buffer(), np.uint64)
+                words = min(len(x), len(y))
+                apart = int(np.bitwise_count(_folded(x, words) ^ _folded(y, words)).sum())
+                keep[i] = (den + num) * apart <= (den - num) * int(sizes[i])
             yield b.select(["u", "v"]).filter(pa.array(keep))
 
     return run
 
 
+_WORDS = [f"p{k}" for k in range(_PARITY_WORDS)]
+
+
+def _near(num: int, den: int) -> str:
+    """What sizes and short parities allow of a pair a, b."""
+    apart = "+".join(f"bit_count({p}_a ^ {p}_b)" for p in _WORDS)
+    return f"{den} * least(n_a, n_b) >= {num} * greatest(n_a, n_b) and {den + num} * ({apart}) <= {den - num} * (n_a + n_b)"
+
+
+def _with(pairs: DataFrame, table: DataFrame, *columns: str) -> DataFrame:
+    """The columns of both ends beside each pair, named after them and a, b."""
+    for end, side in (("u", "a"), ("v", "b")):
+        pairs = pairs.join(table.select(F.col("id").alias(end), *(F.col(c).alias(f"{c}_{side}") for c in columns)), end)
+    return pairs
+
+
+def _allowed(pairs: DataFrame, traits: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs (u, v) that the long parities allow."""
+    both = _with(pairs, traits, "n", "odd").select("u", "v", "n_a", "n_b", "odd_a", "odd_b")
+    return both.mapInArrow(_possible(num, den), "u long, v long").distinct()
+
+
 def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, int] = (90, 100), key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_shingles, class_id, component_id) per row: class_id is the smallest doc_id with an equal set."""
     num, den = threshold
     if not 0 < num <= den or width < 1:
         raise ValueError("need 0 < threshold <= 1 and a width of at least 1")
     source = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    told = cut(source.mapInArrow(_describe(width, num, den), "doc_id long, n long, d1 long, d2 long, sigs array<long>, dels array<long>"))
     same = ["n", "d1", "d2"]
-    classes = cut(told.where("n > 0 and doc_id is not null").groupBy(*same).agg(F.min("doc_id").alias("id")))
-    firsts = told.where(F.size("sigs") > 0).join(classes.withColumnRenamed("id", "doc_id"), [*same, "doc_id"])
-    rows = firsts.select("doc_id", F.explode("sigs").alias("sig"), F.lit(False).alias("gone")).unionByName(firsts.select("doc_id", F.explode("dels").alias("sig"), F.lit(True).alias("gone")))
-    per = rows.groupBy("sig").agg(F.count_if(~F.col("gone")).alias("whole"), F.count(F.lit(1)).alias("c")).where("c > 1 and whole > 0")
-    shared = cut(rows.join(per, "sig").select("sig", F.col("doc_id").alias("id"), "gone", "c"))
-    links = None
-    if not shared.isEmpty():
-        links = _links(shared, source, width, num, den)
-    out = told.select("doc_id", *same).join(classes, same, "left").withColumn("id", F.coalesce("id", "doc_id"))
+    tables = Tables(docs.sparkSession)
+    told = tables.write(source.mapInArrow(_digest(width), "doc_id long, n long, d1 long, d2 long"))
+    classes = tables.write(told.where("n > 0 and doc_id is not null").groupBy(*same).agg(F.min("doc_id").alias("id")))
+    firsts, bits = narrowed(source.where("doc_id is not null"), classes.select("id").distinct())
+    # one shuffle of the index serves both the count of a signature's sets and its entries
+    entries = firsts.mapInArrow(_entries(width, num, den, bits), "sig long, id long, gone boolean").repartition(parallelism(docs.sparkSession), "sig")
+    per = entries.groupBy("sig").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.bool_and("gone").alias("none"), F.count(F.lit(1)).alias("c")).where("lo != hi and not none").select("sig", "c")
+    shared = tables.write(entries.join(per, "sig"))
+    links = _links(tables, shared, source, width, num, den) if not shared.isEmpty() else None
+    out = told.join(classes, same, "left").withColumn("id", F.coalesce("id", "doc_id"))
     if links is not None:
         out = out.join(connected_components(links, "u", "v"), out["id"] == F.col("node"), "left")
     else:
@@ -266,38 +293,43 @@ def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, in
     return out.select("doc_id", F.col("n").alias("n_shingles"), F.col("id").alias("class_id"), home.alias("component_id"))
 
 
-def _links(shared: DataFrame, source: DataFrame, width: int, num: int, den: int) -> DataFrame:
-    weight = cut(shared.groupBy("id").agg(F.sum("c").alias("deg")))
-    bits = id_filter(weight.select("id"))
-    # candidate sets once, hashed by id
-    sets = cut(source.where("doc_id is not null").mapInArrow(_sets(width, bits), "id long, set binary, cells binary, n long, " + ", ".join(f"p{k} long" for k in range(_PARITY_WORDS))).join(weight.select("id"), "id", "left_semi").dropDuplicates(["id", "set"]))
-
-    whole = shared.where(~F.col("gone"))
-    hubs = whole.join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub")).select("sig", "hub")
-    spokes = shared.join(hubs, "sig").where("id != hub.id").groupBy(F.least("id", "hub.id").alias("u"), F.greatest("id", "hub.id").alias("v"), F.col("id").alias("of")).agg(F.count(F.lit(1)).alias("s"), F.max("hub.deg").alias("deg"))
-    spokes = cut(spokes)
-    best = spokes.groupBy("of").agg(F.max(F.struct("s", "deg", "u", "v")).alias("b")).select("b.u", "b.v").distinct()
-    links = cut(_verified(best, sets, num, den))
-    rest = cut(_apart(spokes.select("u", "v").distinct().join(best, ["u", "v"], "left_anti"), connected_components(links, "u", "v")))
-    if not rest.isEmpty():
-        links = cut(links.unionByName(_verified(rest, sets, num, den)))
+def _links(tables: Tables, shared: DataFrame, source: DataFrame, width: int, num: int, den: int) -> DataFrame:
+    source = source.where("doc_id is not null")
+
+    def described(function, ids: DataFrame, schema: str) -> DataFrame:
+        own, bits = narrowed(source, ids)
+        return tables.write(own.mapInArrow(function(width, bits), schema).join(ids, "id", "left_semi").dropDuplicates())
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        """Only the sets of the pairs' ends are moved."""
+        sets = described(_sets, pairs.select(F.explode(F.array("u", "v")).alias("id")).distinct(), "id long, set binary")
+        found = tables.write(_verified(pairs, sets, num, den).distinct())
+        tables.drop(sets)
+        return found
+
+    weight = tables.write(shared.groupBy("id").agg(F.sum("c").alias("deg")))
+    traits = described(_traits, weight.select("id"), f"id long, n long, {', '.join(f'{p} long' for p in _WORDS)}, odd binary")
+
+    # each signature's sets against its hub, the one that shares most
+    hubs = shared.where(~F.col("gone")).join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub"))
+    spokes = tables.write(shared.join(hubs, "sig").where("id != hub.id").select(F.least("id", "hub.id").alias("u"), F.greatest("id", "hub.id").alias("v")).distinct())
+    short = _with(spokes, traits, "n", *_WORDS).where(F.expr(_near(num, den))).select("u", "v").distinct()
+    links = verified(tables.write(_allowed(tables.write(short), traits, num, den)))
     parts = cut(connected_components(links, "u", "v"))
 
-    # blocks that still span components: every pair across them that the histograms allow
+    # blocks that still span components: every pair across them that sizes and parities allow
     placed = shared.join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = placed.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
-    placed = cut(placed.join(mixed, "sig").select("sig", "id", "gone", "component"))
+    placed = tables.write(placed.join(mixed, "sig").select("sig", "id", "gone", "component"))
+    tables.drop(shared)
     if placed.isEmpty():
         return links
-    traits = ["n", *(f"p{k}" for k in range(_PARITY_WORDS))]
-    placed = placed.join(sets.select("id", *traits), "id")
-    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", *traits))) for s in "ab")
+    placed = placed.join(traits.select("id", "n", *_WORDS), "id")
+    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", "n", *_WORDS))) for s in "ab")
     # tested inside the join, so that pairs that cannot reach the threshold are never rows
-    apart = "+".join(f"bit_count(p{k}_a ^ p{k}_b)" for k in range(_PARITY_WORDS))
-    near = f"{den} * least(n_a, n_b) >= {num} * greatest(n_a, n_b) and {den + num} * ({apart}) <= {den - num} * (n_a + n_b)"
-    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {near}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
-    across = across.join(spokes.select("u", "v").distinct(), ["u", "v"], "left_anti")
-    cell = sets.select("id", "cells")
-    across = across.join(cell.select(F.col("id").alias("u"), F.col("cells").alias("a")), "u").join(cell.select(F.col("id").alias("v"), F.col("cells").alias("b")), "v")
-    across = cut(across.select("u", "v", "a", "b").mapInArrow(_possible(num, den), "u long, v long"))
-    return links.unionByName(_verified(across, sets, num, den))
+    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {_near(num, den)}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
+    across = tables.write(across.join(spokes, ["u", "v"], "left_anti"))
+    more = tables.write(_allowed(across, traits, num, den))
+    if more.isEmpty():
+        return links
+    return links.unionByName(verified(more))
