@@ -148,7 +148,7 @@ def _matches(strategy: str) -> Query:
         index = _index(spark, sf_dir, "corpus")
         batch = engines.Batch(index, _natural(index, FEW, 5))
         if strategy == "directory":
-            found = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks)
+            found = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks, index.ids)
         else:
             found = {"window": match.match_window, "cursor": match.match_cursor, "theta": match.match_theta}[strategy](batch.probes(), batch.others, index.ids)
         show = lambda c: F.when(F.col(c).isNotNull(), index.ids.dewey(F.col(f"{c}.key"))).alias(c)
@@ -398,7 +398,7 @@ def _cost_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Blocks of the longer lists that the probe engine touches, against all their blocks."""
     index = _index(spark, sf_dir, "corpus")
     batch = engines.Batch(index, _natural(index, CELLS, 5))
-    hit = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks)
+    hit = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks, index.ids)
     touched = hit.groupBy("query_id").agg(F.countDistinct("word", "block_no").alias("touched"))
     every = batch.words.where("i > 0").groupBy("query_id").agg(F.sum(F.ceil(F.col("n") / costs.BLOCK)).alias("blocks"))
     return touched.join(every, "query_id").select("query_id", "touched", "blocks")

@@ -16,6 +16,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+COARSE_BITS = 12
+
+
 def _at(values: list[int], depth: Column | int) -> Column:
     return F.lit(values[depth - 1]) if isinstance(depth, int) else F.element_at(F.array(*[F.lit(v) for v in values]), depth.cast("int"))
 
@@ -78,6 +81,10 @@ class LongIds(Ids):
     def next_sibling(self, key: Column, depth: Column | int) -> Column:
         return self.high(key, depth) + 1
 
+    def coarse(self, key: Column, level: int) -> Column:
+        """A value that never falls along the ids of a level and is shared by up to 2^COARSE_BITS siblings."""
+        return F.call_function("shiftright", key, F.lit(min(self.shifts[level - 1] + COARSE_BITS, 62)))
+
     def _agree(self, a: Column, b: Column, level: int) -> Column:
         return a.bitwiseXOR(b) < F.lit(1 << self.shifts[level - 1])
 
@@ -113,6 +120,9 @@ class ByteIds(Ids):
 
     next_sibling = high  # the first id after the subtree lies above it
 
+    def coarse(self, key: Column, level: int) -> Column:
+        return F.substring(key, 1, self.ends[level - 1] - 1)
+
     def _agree(self, a: Column, b: Column, level: int) -> Column:
         end = self.ends[level - 1]
         return (F.length(a) >= end) & (F.substring(a, 1, end) == F.substring(b, 1, end))
@@ -138,6 +148,9 @@ class ArrayIds(Ids):
 
     next_sibling = high
 
+    def coarse(self, key: Column, level: int) -> Column:
+        return F.concat(F.slice(key, 1, level - 1), F.transform(F.slice(key, level, 1), lambda x: F.call_function("shiftright", x, F.lit(COARSE_BITS))))
+
     def _agree(self, a: Column, b: Column, level: int) -> Column:
         return (F.size(a) >= level) & (F.slice(a, 1, level) == F.slice(b, 1, level))
 

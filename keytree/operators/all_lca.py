@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keytree.functions.lineage import cut
 from keytree.operators import match
 from keytree.operators.engines import Batch, _combinations, _full, masks, props
 from keytree.operators.index import TreeIndex
+from keytree.operators.prune import with_following
 
 METHODS = ("walk", "mask", "brute")
 #: Depth from which the walk, whose cost has the square of it, is worth a warning.
@@ -21,8 +22,7 @@ def walk(batch: Batch, strategy: str = "window", check: str = "exact") -> DataFr
     several = batch.words.where("k > 1").select("query_id").distinct()
     own = batch.lead.where("k = 1").select("query_id", "key", "depth").distinct()
     roots = cut(props(batch, strategy).join(F.broadcast(several) if batch.small else several, "query_id", "left_semi"))
-    after = F.lead(F.struct("key", "depth")).over(Window.partitionBy("query_id").orderBy("key"))
-    stops = roots.withColumn("after", after).withColumn("stop", F.coalesce(ids.lca_depth(F.col("key"), F.col("depth"), F.col("after.key"), F.col("after.depth")), F.lit(0)))
+    stops = with_following(roots.select("query_id", "key", "depth"), ["query_id"], ids).withColumn("stop", F.coalesce(ids.lca_depth(F.col("key"), F.col("depth"), F.col("after.key"), F.col("after.depth")), F.lit(0)))
     steps = F.explode(ids.path(F.col("key"), F.col("depth"), F.col("stop") + 1, F.col("depth") - 1)).alias("v")
     above = stops.select("query_id", "key", steps).select("query_id", F.col("v.key").alias("v"), F.col("v.depth").alias("dv"), ids.prefix(F.col("key"), F.col("v.depth") + 1).alias("child"))
     above = above.withColumn("uncle", ids.next_sibling(F.col("child"), F.col("dv") + 1))
@@ -49,8 +49,8 @@ def mask(batch: Batch) -> DataFrame:
     """Set form: a node with all keywords below is an LCA iff it holds one itself or they come from two children."""
     every = masks(batch)
     children = every.where("depth > 1").select("query_id", batch.ids.prefix(F.col("key"), F.col("depth") - 1).alias("key")).groupBy("query_id", "key").agg(F.count(F.lit(1)).alias("children"))
-    full = _full(every).join(children, ["query_id", "key"], "left")
-    return full.where("own != 0 or (k > 1 and children >= 2)").select("query_id", "key", "depth")
+    full = _full(every, batch.most).join(children, ["query_id", "key"], "left")
+    return full.where("own or (k > 1 and children >= 2)").select("query_id", "key", "depth")
 
 
 def all_lcas(index: TreeIndex, queries: DataFrame, method: str = "walk", check: str = "exact", lists: str = "full") -> DataFrame:

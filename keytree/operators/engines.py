@@ -10,7 +10,7 @@ from collections.abc import Iterator
 from functools import reduce
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from keytree.functions.ids import Ids
@@ -19,7 +19,9 @@ from keytree.operators import match
 from keytree.operators.index import TreeIndex, word_bucket
 from keytree.operators.prune import drop_ancestors
 
-ALGORITHMS = ("brute", "declarative", "props", "chain", "probe", "cursor", "stack", "mask", "auto")
+ALGORITHMS = ("brute", "declarative", "declarative_nested", "fold", "props", "chain", "pairwise", "probe", "cursor", "stack", "mask", "auto")
+#: Keywords that one 64-bit word of a mask stands for.
+MASK_BITS = 62
 #: Most combinations per query that the brute-force engine forms.
 BRUTE_LIMIT = 5_000_000
 #: Most rows of a query batch that are broadcast.
@@ -45,10 +47,11 @@ class Batch:
             raise ValueError("order must be freq or given")
         self.index, self.ids = index, index.ids
         words = cut(query_words(queries))
-        small = words.count() <= BROADCAST_QUERIES
+        n_words, most = words.agg(F.count(F.lit(1)), F.max("k")).first()
+        small, self.most = n_words <= BROADCAST_QUERIES, most or 0
         hint = F.broadcast if small else (lambda df: df)
         used = words.select("word", word_bucket().alias("word_bucket")).distinct()
-        few = [(r["word"], r["word_bucket"]) for r in used.collect()] if words.limit(LITERAL_WORDS + 1).count() <= LITERAL_WORDS else None
+        few = [(r["word"], r["word_bucket"]) for r in used.collect()] if n_words <= LITERAL_WORDS else None
         self.few, self.source = few, index.only(index.lists(core), few)
         sizes = self.source.join(hint(used.select("word")), "word").groupBy("word").agg(F.count(F.lit(1)).alias("n"))
         by = ["n", "word"] if order == "freq" else ["place"]
@@ -85,7 +88,7 @@ def candidates(batch: Batch, strategy: str = "window") -> DataFrame:
         met = match.presence_depths(probes, batch.others, ids)
     elif strategy == "directory":
         words = batch.words.where("i > 0").select("query_id", "i", "word")
-        met = match.meeting_depths(match.match_directory(probes, words, batch.index.only(batch.index.directory, batch.few), batch.index.only(batch.index.blocks, batch.few)), ids)
+        met = match.meeting_depths(match.match_directory(probes, words, batch.index.only(batch.index.directory, batch.few), batch.index.only(batch.index.blocks, batch.few), ids), ids)
     elif strategy in ("window", "cursor", "theta"):
         met = match.meeting_depths({"window": match.match_window, "cursor": match.match_cursor, "theta": match.match_theta}[strategy](probes, batch.others, ids), ids)
     else:
@@ -147,36 +150,84 @@ def _pruned_early(found: DataFrame, ids: Ids, buffer: int | None) -> DataFrame:
     return ordered.mapInArrow(run, f"query_id {types['query_id']}, key {types['key']}, depth {types['depth']}")
 
 
-def chain(batch: Batch, prune: str = "anti") -> DataFrame:
-    """Pairwise algorithm: the surviving candidates of one list probe the next."""
+def fold_candidates(batch: Batch) -> DataFrame:
+    """(query_id, lead_key, key, depth): each lead node met with the second list, the result with the third, and so on; nothing is pruned."""
     ids = batch.ids
-    most = batch.words.agg(F.max("k")).first()[0] or 0
+    now = batch.lead.select("query_id", "k", F.col("key").alias("lead_key"), "key", "depth")
+    done = now.where("k = 1").select("query_id", "lead_key", "key", "depth")
+    for i in range(1, batch.most):
+        now = now.where(F.col("k") > i)
+        probes = now.select("query_id", F.lit(i).alias("i"), "key", "depth").distinct()
+        met = match.meeting_depths(match.match_window(probes, batch.others.where(F.col("i") == i), ids), ids).select("query_id", "key", "r")
+        now = cut(now.join(met, ["query_id", "key"]).select("query_id", "k", "lead_key", ids.prefix(F.col("key"), F.col("r")).alias("key"), F.col("r").alias("depth")))
+        done = done.unionByName(now.where(F.col("k") == i + 1).select("query_id", "lead_key", "key", "depth"))
+    return done
+
+
+def _in_order(met: DataFrame, ids: Ids, level: int = 3) -> DataFrame:
+    """Of results (query_id, probe, key, depth) in the order of their probes, those that no earlier one exceeds: the others are ancestors of it."""
+    level = min(level, ids.depth)
+    placed = met.withColumn("range", ids.prefix(F.col("probe"), F.lit(level))).withColumn("coarse", ids.coarse(F.col("range"), level))
+    so_far = lambda c, by, order: F.max(c).over(Window.partitionBy(*by).orderBy(order).rowsBetween(Window.unboundedPreceding, -1))
+    ranges = placed.groupBy("query_id", "coarse", "range").agg(F.max("key").alias("hi"))
+    tops = ranges.groupBy("query_id", "coarse").agg(F.max("hi").alias("hi"))
+    tops = tops.select("query_id", "coarse", so_far("hi", ["query_id"], "coarse").alias("far"))
+    ranges = ranges.select("query_id", "coarse", "range", so_far("hi", ["query_id", "coarse"], "range").alias("near")).join(tops, ["query_id", "coarse"])
+    seen = placed.withColumn("own", so_far("key", ["query_id", "coarse", "range"], "probe")).join(ranges, ["query_id", "coarse", "range"])
+    late = lambda c: F.coalesce(F.col("key") < F.col(c), F.lit(False))
+    return seen.where(~(late("own") | late("near") | late("far"))).select("query_id", "key", "depth").distinct()
+
+
+def chain(batch: Batch, prune: str = "anti", in_order: bool = False) -> DataFrame:
+    """Pairwise algorithm: the surviving candidates of one list probe the next.
+
+    in_order: prune as a sequential pass does; results that come out of order are
+    dropped first, then those that the next one makes ancestors.
+    """
+    ids, most = batch.ids, batch.most
+    prune = "range" if in_order else prune
     now = batch.lead.select("query_id", "k", "key", "depth")
     done = drop_ancestors(now.where("k = 1"), ["query_id"], ids, prune)
     for i in range(1, most):
         probes = now.where(F.col("k") > i).select("query_id", F.lit(i).alias("i"), "key", "depth")
         met = match.meeting_depths(match.match_window(probes, batch.others.where(F.col("i") == i), ids), ids)
-        step = drop_ancestors(met.select("query_id", ids.prefix(F.col("key"), F.col("r")).alias("key"), F.col("r").alias("depth")), ["query_id"], ids, prune)
+        found = met.select("query_id", F.col("key").alias("probe"), ids.prefix(F.col("key"), F.col("r")).alias("key"), F.col("r").alias("depth"))
+        step = drop_ancestors(_in_order(found, ids) if in_order else found.drop("probe"), ["query_id"], ids, prune)
         k = batch.words.where("i = 0").select("query_id", "k")
         now = cut(step.join(F.broadcast(k) if batch.small else k, "query_id"))
         done = done.unionByName(now.where(F.col("k") == i + 1).select("query_id", "key", "depth"))
     return done
 
 
+def _words_of(most: int) -> range:
+    """Numbers of the words that a mask of so many keywords has."""
+    return range(max(1, -(-most // MASK_BITS)))
+
+
+def _bits(i: Column, most: int) -> Column:
+    """Array of longs with the bit of keyword ``i`` set."""
+    one = F.call_function("shiftleft", F.lit(1).cast("long"), (i % MASK_BITS).cast("int"))
+    return F.array(*[F.when(F.floor(i / MASK_BITS) == w, one).otherwise(F.lit(0).cast("long")) for w in _words_of(most)])
+
+
+def _any_bits(bits: str, most: int) -> Column:
+    return F.array(*[F.bit_or(F.col(bits)[w]) for w in _words_of(most)])
+
+
 def masks(batch: Batch) -> DataFrame:
-    """(query_id, k, key, depth, mask, own): keywords below, and on, every ancestor-or-self of a posting."""
-    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("i"))
-    up = batch.rows.select("query_id", "k", bit.alias("bit"), F.col("depth").alias("of"), F.explode(batch.ids.path(F.col("key"), F.col("depth"))).alias("p"))
-    return up.groupBy("query_id", "k", F.col("p.key").alias("key"), F.col("p.depth").alias("depth")).agg(F.bit_or("bit").alias("mask"), F.bit_or(F.when(F.col("of") == F.col("p.depth"), F.col("bit")).otherwise(F.lit(0).cast("long"))).alias("own"))
+    """(query_id, k, key, depth, mask, own): the keywords below every ancestor-or-self of a posting, and whether it holds one itself."""
+    up = batch.rows.select("query_id", "k", _bits(F.col("i"), batch.most).alias("bits"), F.col("depth").alias("of"), F.explode(batch.ids.path(F.col("key"), F.col("depth"))).alias("p"))
+    return up.groupBy("query_id", "k", F.col("p.key").alias("key"), F.col("p.depth").alias("depth")).agg(_any_bits("bits", batch.most).alias("mask"), F.bool_or(F.col("of") == F.col("p.depth")).alias("own"))
 
 
-def _full(rows: DataFrame) -> DataFrame:
-    return rows.where(F.col("mask") == F.call_function("shiftleft", F.lit(1).cast("long"), F.col("k")) - 1)
+def _full(rows: DataFrame, most: int) -> DataFrame:
+    every = lambda w: F.call_function("shiftleft", F.lit(1).cast("long"), F.least(F.greatest(F.col("k") - MASK_BITS * w, F.lit(0)), F.lit(MASK_BITS)).cast("int")) - 1
+    return rows.where(reduce(Column.__and__, [F.col("mask")[w] == every(w) for w in _words_of(most)]))
 
 
 def mask(batch: Batch) -> DataFrame:
     """Aggregation form: full nodes without a full child (an ancestor of a full node is full)."""
-    full = _full(masks(batch)).select("query_id", "key", "depth")
+    full = _full(masks(batch), batch.most).select("query_id", "key", "depth")
     parents = full.where("depth > 1").select("query_id", batch.ids.prefix(F.col("key"), F.col("depth") - 1).alias("key")).distinct()
     return full.join(parents, ["query_id", "key"], "left_anti").select("query_id", "key", "depth")
 
@@ -186,8 +237,7 @@ def _combinations(batch: Batch) -> DataFrame:
     worst = batch.words.groupBy("query_id").agg(F.product("n").alias("c")).agg(F.max("c")).first()[0] or 0
     if worst > BRUTE_LIMIT:
         raise ValueError(f"brute force would form {worst:.0f} combinations for one query; at most {BRUTE_LIMIT}")
-    most = batch.words.agg(F.max("k")).first()[0] or 0
-    ids = batch.ids
+    most, ids = batch.most, batch.ids
     now = batch.lead
     done = now.where("k = 1").select("query_id", "key", "depth")
     for i in range(1, most):
@@ -233,9 +283,8 @@ def declarative_nested(batch: Batch) -> DataFrame:
 
 def stack(batch: Batch) -> DataFrame:
     """Sort-merge baseline: one stack per key range; nodes that a range cut leaves open are settled by a small aggregation."""
-    ids = batch.ids
-    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("i"))
-    merged = batch.rows.groupBy("query_id", "k", "key", "depth").agg(F.bit_or(bit).alias("mask"))
+    ids, most = batch.ids, batch.most
+    merged = batch.rows.select("query_id", "k", "key", "depth", _bits(F.col("i"), most).alias("bits")).groupBy("query_id", "k", "key", "depth").agg(_any_bits("bits", most).alias("mask"))
     ordered = merged.repartitionByRange("query_id", "key").sortWithinPartitions("query_id", "key").select("query_id", "k", "mask", "depth", F.transform(ids.path(F.col("key"), F.col("depth")), lambda p: p["key"]).alias("above"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -259,14 +308,15 @@ def stack(batch: Batch) -> DataFrame:
                 frames[-1][2] |= below or answer
 
         for batch in batches:
-            types = [batch.schema.field("query_id").type, pa.int32(), batch.schema.field("above").type.value_type, pa.int32(), pa.int64(), pa.bool_(), pa.bool_()]
-            for q, k, seen, depth, above in zip(*(c.to_pylist() for c in batch.columns)):
+            types = [batch.schema.field("query_id").type, pa.int32(), batch.schema.field("above").type.value_type, pa.int32(), pa.list_(pa.int64()), pa.bool_(), pa.bool_()]
+            for q, k, parts, depth, above in zip(*(c.to_pylist() for c in batch.columns)):
                 above = [tuple(x) if isinstance(x, list) else x for x in above]
                 if (q, k) != query:
                     tail = frozenset(f[0] for f in frames)
                     while frames:
                         pop(tail)
                     query, first = (q, k), set(above)
+                seen = sum(x << MASK_BITS * w for w, x in enumerate(parts))
                 n = 0
                 while n < min(len(frames), depth) and frames[n][0] == above[n]:
                     n += 1
@@ -283,13 +333,16 @@ def stack(batch: Batch) -> DataFrame:
         if types:
             yield _batch(out, types)
 
+    low = (1 << MASK_BITS) - 1
+
     def _batch(rows: list[tuple], types: list) -> pa.RecordBatch:
+        rows = [(*r[:4], [r[4] >> MASK_BITS * w & low for w in _words_of(most)], *r[5:]) for r in rows]
         return pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], t) for c, t in enumerate(types)], ["query_id", "k", "key", "depth", "mask", "below", "open"])
 
     types = {f.name: f.dataType for f in merged.schema}
-    rows = ordered.mapInArrow(run, f"query_id {types['query_id'].simpleString()}, k int, key {types['key'].simpleString()}, depth int, mask long, below boolean, open boolean")
-    settled = rows.where("open").groupBy("query_id", "k", "key", "depth").agg(F.bit_or("mask").alias("mask"), F.max("below").alias("below"))
-    spine = _full(settled).where("not below").select("query_id", "key", "depth")
+    rows = ordered.mapInArrow(run, f"query_id {types['query_id'].simpleString()}, k int, key {types['key'].simpleString()}, depth int, mask array<long>, below boolean, open boolean")
+    settled = rows.where("open").groupBy("query_id", "k", "key", "depth").agg(_any_bits("mask", most).alias("mask"), F.max("below").alias("below"))
+    spine = _full(settled, most).where("not below").select("query_id", "key", "depth")
     return drop_ancestors(rows.where("not open").select("query_id", "key", "depth").unionByName(spine), ["query_id"], ids)
 
 
@@ -322,7 +375,8 @@ def roots(index: TreeIndex, queries: DataFrame, algorithm: str = "auto", lists:
     else:
         batch = Batch(index, queries, core, order)
         found = {
-            "brute": lambda: brute(batch), "declarative": lambda: declarative(batch), "props": lambda: props(batch, strategy), "chain": lambda: chain(batch),
+            "brute": lambda: brute(batch), "declarative": lambda: declarative(batch), "declarative_nested": lambda: declarative_nested(batch),
+            "fold": lambda: drop_ancestors(fold_candidates(batch), ["query_id"], batch.ids), "props": lambda: props(batch, strategy), "chain": lambda: chain(batch), "pairwise": lambda: chain(batch, in_order=True),
             "probe": lambda: probe(batch, buffer), "cursor": lambda: cursor(batch, buffer), "stack": lambda: stack(batch), "mask": lambda: mask(batch),
         }[algorithm]()
     return found if scope is None else found.where(F.col("depth") >= scope)

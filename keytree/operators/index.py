@@ -41,8 +41,9 @@ class TreeIndex:
     def blocks(self) -> DataFrame:
         """word, block_no, rows: runs of ``block_size`` postings in key order.
 
-        Ranks are two-level: ranges of keys are counted, counts are summed, and a
-        row's rank is its rank in its range plus the rows of earlier ranges.
+        Ranks are three-level: ranges of keys are counted, counts are summed inside
+        coarser ranges and over these, and a row's rank is its rank in its range
+        plus the rows of earlier ranges.
         """
         if "blocks" in self._stored:
             return self._stored["blocks"]
@@ -52,8 +53,10 @@ class TreeIndex:
     def ranked(self, level: int = 4) -> DataFrame:
         """Postings with their rank on their list."""
         placed = self.postings.withColumn("range", self.ids.prefix(F.col("key"), F.least("depth", F.lit(min(level, self.ids.depth)))))
-        sizes = placed.groupBy("word", "range").agg(F.count(F.lit(1)).alias("c"))
-        before = sizes.select("word", "range", (F.sum("c").over(Window.partitionBy("word").orderBy("range")) - F.col("c")).alias("before"))
+        sizes = placed.groupBy("word", "range").agg(F.count(F.lit(1)).alias("c")).withColumn("coarse", self.ids.coarse(F.col("range"), min(level, self.ids.depth)))
+        upto = lambda c, by, order: F.sum(c).over(Window.partitionBy(*by).orderBy(order)) - F.col(c)
+        tops = sizes.groupBy("word", "coarse").agg(F.sum("c").alias("t")).select("word", "coarse", upto("t", ["word"], "coarse").alias("far"))
+        before = sizes.withColumn("near", upto("c", ["word", "coarse"], "range")).join(tops, ["word", "coarse"]).select("word", "range", (F.col("near") + F.col("far")).alias("before"))
         inside = F.row_number().over(Window.partitionBy("word", "range").orderBy("key"))
         return placed.withColumn("inside", inside).join(before, ["word", "range"]).select("word", "key", "depth", (F.col("inside") + F.col("before")).alias("rank"))
 
@@ -81,12 +84,18 @@ class TreeIndex:
     def write(self, path: str) -> None:
         """Postings, core lists, blocks and their directory in word buckets, sorted by word; small tables beside them."""
         spark = self.postings.sparkSession
-        for name, rows, order in (("postings", self.postings, "key"), ("core", self.core, "key"), ("blocks", self.blocks, "block_no")):
-            rows.withColumn("word_bucket", word_bucket()).repartitionByRange("word_bucket", "word", order).sortWithinPartitions("word_bucket", "word", order).write.partitionBy("word_bucket").parquet(f"{path}/{name}")
-        written = spark.read.parquet(f"{path}/blocks")
-        held = written.select("word", "block_no", F.element_at("rows", 1).alias("first"), F.element_at("rows", -1).alias("last"), F.size("rows").alias("n"), "word_bucket")
-        held.repartitionByRange("word_bucket", "word", "block_no").sortWithinPartitions("word_bucket", "word", "block_no").write.partitionBy("word_bucket").parquet(f"{path}/directory")
-        self.freq.sort("word").write.parquet(f"{path}/freq")
+
+        def put(name: str, rows: DataFrame, order: str) -> DataFrame:
+            placed = rows.withColumn("word_bucket", word_bucket()).repartitionByRange("word_bucket", "word", order).sortWithinPartitions("word_bucket", "word", order)
+            placed.write.partitionBy("word_bucket").parquet(f"{path}/{name}")
+            return spark.read.schema(placed.schema).parquet(f"{path}/{name}")
+
+        # postings are built once; everything else is derived from what was written
+        written = TreeIndex(self.ids, put("postings", self.postings, "key").drop("word_bucket"), None, self.block_size)
+        put("core", written.core, "key")
+        blocks = put("blocks", written.blocks, "block_no")
+        put("directory", blocks.select("word", "block_no", F.element_at("rows", 1).alias("first"), F.element_at("rows", -1).alias("last"), F.size("rows").alias("n")), "block_no")
+        written.freq.sort("word").write.parquet(f"{path}/freq")
         meta = {"format": FORMAT, "kind": self.ids.kind, "largest": list(self.ids.largest), "block_size": self.block_size}
         spark.createDataFrame([(json.dumps(meta),)], "meta string").coalesce(1).write.parquet(f"{path}/meta")
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keytree.functions.ids import Ids
+from keytree.operators.match import around
 
 STRATEGIES = ("anti", "lead", "range")
 
@@ -26,15 +27,21 @@ def drop_ancestors(nodes: DataFrame, by: list[str], ids: Ids, strategy: str = "a
         after = F.lead(F.struct("key", "depth")).over(Window.partitionBy(*by).orderBy("key"))
         return _without_descendant(own.withColumn("after", after), ids).select(*by, "key", "depth")
     if strategy == "range":
-        placed = own.withColumn("range", ids.prefix(F.col("key"), F.least("depth", F.lit(min(level, ids.depth)))))
-        heads = placed.groupBy(*by, "range").agg(F.min(F.struct("key", "depth")).alias("head"))
-        carried = heads.select(*by, "range", F.lead("head").over(Window.partitionBy(*by).orderBy("range")).alias("carried"))
-        inside = F.lead(F.struct("key", "depth")).over(Window.partitionBy(*by, "range").orderBy("key"))
-        rows = placed.withColumn("inside", inside).join(carried, [*by, "range"])
-        return _without_descendant(rows.withColumn("after", F.coalesce("inside", "carried")), ids).select(*by, "key", "depth")
+        return _without_descendant(with_following(own, by, ids, level), ids).select(*by, "key", "depth")
     raise ValueError(f"strategy must be one of {STRATEGIES}")
 
 
+def with_following(nodes: DataFrame, by: list[str], ids: Ids, level: int = 3) -> DataFrame:
+    """``after``: key and depth of the node that follows in its group, found inside ranges of keys and carried between them."""
+    level = min(level, ids.depth)
+    placed = nodes.withColumn("range", ids.prefix(F.col("key"), F.least("depth", F.lit(level))))
+    node = F.struct("key", "depth")
+    ends = placed.groupBy(*by, "range").agg(F.min(node).alias("lo"), F.max(node).alias("hi"))
+    inside = F.lead(node).over(Window.partitionBy(*by, "range").orderBy("key"))
+    rows = placed.withColumn("inside", inside).join(around(ends, by, ids, level).select(*by, "range", F.col("after").alias("carried")), [*by, "range"])
+    return rows.withColumn("after", F.coalesce("inside", "carried")).drop("range", "inside", "carried")
+
+
 def _without_descendant(rows: DataFrame, ids: Ids) -> DataFrame:
     below = ids.covers(F.col("key"), F.col("depth"), F.col("after.key"), F.col("after.depth"))
     return rows.where(F.col("after").isNull() | ~below)

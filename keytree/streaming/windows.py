@@ -30,13 +30,19 @@ def _window(kind: str, length: str, slide: str | None) -> Column:
 
 def roots_by_window(events: DataFrame, words: list[str], kind: str = "tumbling", length: str = "1 hour", slide: str | None = None, watermark: str | None = "1 hour") -> DataFrame:
     """(start, end, user_id, level, n): per window and user, ``event`` answers (n events hold every keyword) or the ``user`` itself."""
-    full = (1 << len(words)) - 1
+    chunks = [words[j : j + 62] for j in range(0, len(words), 62)]  # a 64-bit mask for so many words
+    if not chunks:
+        raise ValueError("a query needs at least one keyword")
     leaves = event_nodes(events)
     if watermark and events.isStreaming:
         leaves = leaves.withWatermark("ts", watermark)
-    mask = reduce(lambda x, y: x.bitwiseOR(y), [F.when(F.array_contains("words", w), 1 << i).otherwise(0) for i, w in enumerate(words)])
-    by = leaves.withColumn("mask", mask).where("mask != 0").groupBy(_window(kind, length, slide).alias("w"), "user_id").agg(F.bit_or("mask").alias("all"), F.count_if(F.col("mask") == full).alias("whole"))
-    answered = by.where(F.col("all") == full)
+    for c, chunk in enumerate(chunks):
+        leaves = leaves.withColumn(f"m{c}", reduce(Column.bitwiseOR, [F.when(F.array_contains("words", w), F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, w in enumerate(chunk)]))
+    every = lambda names: reduce(Column.__and__, [F.col(n) == (1 << len(chunk)) - 1 for n, chunk in zip(names, chunks)])
+    own = [f"m{c}" for c in range(len(chunks))]
+    some = reduce(Column.__or__, [F.col(n) != 0 for n in own])
+    by = leaves.where(some).groupBy(_window(kind, length, slide).alias("w"), "user_id").agg(*[F.bit_or(n).alias(f"all_{n}") for n in own], F.count_if(every(own)).alias("whole"))
+    answered = by.where(every([f"all_{n}" for n in own]))
     return answered.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", F.when(F.col("whole") > 0, "event").otherwise("user").alias("level"), F.greatest("whole", F.lit(1)).cast("long").alias("n"))
 
 
