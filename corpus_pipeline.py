@@ -23,8 +23,13 @@ SURE = 0.5
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents without a recognised language (no letters, or an unsure prediction)."""
+    """Drops documents without a recognised language (no letters, or an unsure prediction).
+
+    Where no labelled document teaches a language, all documents with a letter stay.
+    """
     model = Model.train(docs.where(~held_out(F.col("doc_id"))))
+    if not model.labels:
+        return docs.where(F.col("text").rlike(r"\p{L}"))
     return model.predict(docs, "text", docs.columns, SURE, ("__lang", "__score")).where("__lang != 'und'").drop("__lang", "__score")
 
 
@@ -42,7 +47,11 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources mixed to weights 5, 2, 1: each document once for each time that the mix takes it."""
+    """Sources mixed to weights 5, 2, 1: each document once for each time that the mix takes it.
+
+    A null source is one of its own; documents of no word are never taken; rows that
+    share a doc_id and a size are taken as often as the one taken most.
+    """
     taken = mix(docs).where("copies > 0").groupBy("doc_id", "size").agg(F.max("copies").alias("__copies"))
     taken = taken.select(F.col("doc_id").alias("__id"), F.col("size").alias("__size"), "__copies")
     sized = docs.withColumn("__words", word_count(F.col("text")))
@@ -51,7 +60,10 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Unigram piece ids of each document, with a check that they decode to its text."""
+    """Unigram piece ids of each document, with a check that they decode to its text.
+
+    Null and empty texts have no piece; equal texts have equal ids.
+    """
     from keytree import _tokenizer_assets
 
     return encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
