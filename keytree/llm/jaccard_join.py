@@ -5,9 +5,11 @@ Tokens (64-bit shingle hashes) are dealt by hash range into ``m`` segments, with
 tokens, so by pigeonhole they agree on a segment once enough segments are
 indexed.  Per band the cheaper of two layouts is taken: plain segments (each
 absorbs no difference), or segments with their one-deletion neighbourhoods (each
-absorbs one).  Segments of fewer than two tokens say little and are passed over:
-a set then indexes as many further segments in their place, which keeps the
-guarantee, since equal segments are equally small on both sides.
+absorbs one).  Segments of one token say little and empty ones nothing: a set
+indexes its larger segments first, then those of one token, then empty ones, each
+in order of place, as many as the guarantee asks.  It holds, as equal segments are
+equally large on both sides: each difference moves a shared segment down by one
+rank at most.
 
 Equal sets are collapsed first.  The index is shuffled once and only the entries
 that sets share are kept.  Candidate blocks are then worked through a hub (the
@@ -41,7 +43,7 @@ from keytree.llm.state import Tables, cut, parallelism
 
 #: Rows that a useless (near-empty) segment is taken to cost, against one row of index.
 _COLLISION_COST = 16.0
-_SLACK = 1.25
+_SLACK = 1.5
 #: Most index entries of one Arrow batch.
 _ENTRIES = 1 << 18
 #: 64-bit words of the cell parities that are tested inside joins.
@@ -101,7 +103,8 @@ def signatures(tokens: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tu
     layout = {b: band_layout(int(b), num, den) for b in np.unique(bands)}
     m = np.array([layout[b][0] for b in bands], np.int64)
     deleting = np.array([layout[b][1] for b in bands], bool)
-    size, need = n[rows], differ[rows] + 1
+    # no pair of a band differs by more than its largest set may
+    size, need = n[rows], np.minimum(differ[rows], ((2 << bands) - 1) * (den - num) // num) + 1
 
     start = np.concatenate([[0], np.cumsum(size)])
     tok = tokens[np.arange(start[-1]) + np.repeat(bounds[rows] - start[:-1], size)]
@@ -118,10 +121,12 @@ def signatures(tokens: np.ndarray, bounds: np.ndarray, num: int, den: int) -> tu
     place = np.arange(cell0[-1]) - cell0[:-1][owner]
     salt = arrays.mix((bands[owner].astype(np.uint64) << np.uint64(40)) + place.astype(np.uint64))
 
-    large = count >= 2
-    rank = np.concatenate([[0], np.cumsum(large)])
-    short = rank[cell0[1:]] - rank[cell0[:-1]] < need  # too few telling segments: index them all
-    emit = np.where(deleting[owner], place < (need[owner] + 1) // 2, short[owner] | large & (rank[1:] - rank[cell0[:-1]][owner] <= need[owner]))
+    rank, before = np.zeros(len(count), np.int64), np.zeros(len(rows), np.int64)
+    for kind in (count >= 2, count == 1, count == 0):
+        upto = np.concatenate([[0], np.cumsum(kind)])
+        rank[kind] = (before[owner] + upto[1:] - upto[cell0[:-1]][owner])[kind]
+        before += upto[cell0[1:]] - upto[cell0[:-1]]
+    emit = np.where(deleting[owner], place < (need[owner] + 1) // 2, rank <= need[owner])
     at = np.flatnonzero(emit)
     out_row, out_sig, out_del = [rows[owner[at]]], [arrays.mix(total[at] + salt[at])], [np.zeros(len(at), bool)]
     lost = np.flatnonzero(deleting[owner[cell]] & emit[cell])
