@@ -37,13 +37,16 @@ from pyspark.sql import functions as F
 from keytree.llm import arrays
 
 #: Pages that the default model is trained on; a bound, whatever the input.
-TRAINING_PAGES = 700
-DIMENSIONS = 1 << 12
+TRAINING_PAGES = 1200
+DIMENSIONS = 1 << 14
 
 # fixed values: element names by their role in HTML
 _INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr label".split())
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _RAW = frozenset("script style noscript template textarea select option button svg math iframe object canvas title".split())
+_FOREIGN = frozenset("svg math".split())
+_ENDLESS = frozenset("script style textarea title".split())
+_SECTIONING = frozenset("article main section aside nav header footer form".split())
 _CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 _SELF_CLOSING = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 
@@ -121,9 +124,10 @@ def blocks(page: str) -> list[Block]:
                     break
             continue
         if name in _RAW:
-            end = re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, at)
-            if name in ("svg", "math", "title", "script", "style", "textarea", "template", "noscript", "select", "button", "iframe", "object", "canvas"):
-                at = end.end() if end else n
+            if name != "option" and not (name in _FOREIGN and (m.group(4) or "").endswith("/")):
+                end = re.compile(rf"</{re.escape(name)}\s*>", re.I).search(page, at)
+                # without an end tag only text-like elements reach to the page's end
+                at = end.end() if end else n if name in _ENDLESS else at
             continue
         if name == "head":
             in_head = True
@@ -179,12 +183,15 @@ def _number(name: str) -> int:
     for c in name.encode():
         h = (h ^ c) * 16777619 & 0xFFFFFFFF
     h ^= h >> 15
-    return h * 0x2C1B3C6D % (1 << 32) >> 20  # 12 bits
+    return h * 0x2C1B3C6D % (1 << 32) >> 18  # 14 bits
 
 
 @lru_cache(maxsize=1 << 14)
 def _chain_features(chain: tuple[tuple[str, str], ...], tag: str) -> tuple[int, ...]:
-    names = {"bias", f"tag={tag}"}
+    frames = [t for t, _ in chain if t in _SECTIONING]
+    names = {"bias", f"tag={tag}", f"frames={'>'.join(frames[-2:])}", f"frame={frames[-1] if frames else ''}:{tag}"}
+    if not any(words for _, words in chain):
+        names.add("unnamed")
     for depth, (t, words) in enumerate(reversed(chain)):
         names.add(f"in={t}")
         if depth == 1:
@@ -192,6 +199,8 @@ def _chain_features(chain: tuple[tuple[str, str], ...], tag: str) -> tuple[int,
         for w in words.split():
             names.add(f"word={w}")
             names.add(f"word={w}@{min(depth, 2)}")
+            if len(w) > 4:
+                names.add(f"stem={w[:5]}")
     return tuple({_number(x) for x in names})
 
 
@@ -335,46 +344,52 @@ class _Designer:
 
     def page(self) -> str:
         r = self.r
-        cls = lambda *names: f' {r.choice(("class", "class", "id"))}="{r.choice(names)}"'
+        def cls(*names: str) -> str:
+            name = r.choice(names) if r.random() < 0.85 else "".join(r.choices(_SYLLABLES, k=3)).encode("ascii", "ignore").decode()  # a word that says nothing
+            return f' {r.choice(("class", "class", "id"))}="{name}"'
+
         modern = r.random() < 0.6
 
         def links(n: int) -> str:
             return "<ul>" + "".join(f'<li><a href="/{i}">' + self._bare(self.words(1, 3), False) + "</a></li>" for i in range(n)) + "</ul>"
 
         def nav() -> str:
-            return f"<nav{cls('nav', 'menu', 'navbar') if r.random() < 0.4 else ''}>{links(r.randint(2, 9))}</nav>" if r.random() < 0.7 else f"<div{cls('nav', 'menu', 'navigation', 'topnav', 'breadcrumbs', 'breadcrumb', 'navbar', 'main-menu', 'skip-links')}>{links(r.randint(2, 8))}</div>"
+            return f"<nav{cls('nav', 'menu', 'navbar') if r.random() < 0.4 else ''}>{links(r.randint(2, 9))}</nav>" if r.random() < 0.7 else f"<div{cls('nav', 'menu', 'navigation', 'topnav', 'breadcrumbs', 'breadcrumb', 'navbar', 'main-menu', 'skip-links', 'menue', 'hauptmenue', 'navigation-principale', 'fil-ariane', 'menu-principal', 'migas', 'navegacion', 'sitemap', 'toc', 'pagination', 'pager')}>{links(r.randint(2, 8))}</div>"
 
         def header() -> str:
             tag = "header" if r.random() < 0.7 else "div"
-            return f"<{tag}{cls('header', 'site-header', 'masthead', 'banner', 'topbar', 'page-header', 'logo') if tag == 'div' or r.random() < 0.4 else ''}>{self.put(r.choice(('p', 'span', 'h1', 'h2', 'div')), self.words(1, 8))}{nav() if r.random() < 0.4 else ''}</{tag}>"
+            return f"<{tag}{cls('header', 'site-header', 'masthead', 'banner', 'topbar', 'page-header', 'logo', 'kopf', 'kopfzeile', 'entete', 'en-tete', 'cabecera', 'encabezado', 'branding', 'top') if tag == 'div' or r.random() < 0.4 else ''}>{self.put(r.choice(('p', 'span', 'h1', 'h2', 'div')), self.words(1, 8))}{nav() if r.random() < 0.4 else ''}</{tag}>"
 
         def footer() -> str:
             tag = "footer" if r.random() < 0.75 else "div"
             text = r.choice(("&copy; ", "&#169; 2024 ", "", "")) + self.words(2, 25)
             inner = self._bare(text, False) if r.random() < 0.6 else self.put("p", text) + (links(3) if r.random() < 0.4 else "")
-            return f"<{tag}{cls('footer', 'site-footer', 'copyright', 'colophon', 'legal', 'bottom') if tag == 'div' or r.random() < 0.3 else ''}>{inner}</{tag}>"
+            return f"<{tag}{cls('footer', 'site-footer', 'copyright', 'colophon', 'legal', 'bottom', 'fuss', 'fusszeile', 'impressum', 'imprint', 'pied', 'pied-de-page', 'mentions-legales', 'pie', 'pie-de-pagina', 'aviso-legal', 'terms', 'contact-info') if tag == 'div' or r.random() < 0.3 else ''}>{inner}</{tag}>"
 
         def advert() -> str:
-            return f"<{r.choice(('div', 'div', 'aside', 'section'))}{cls('ad', 'ads', 'advert', 'advertisement', 'sponsor', 'sponsored', 'promo', 'banner-ad', 'ad-slot', 'ad-container')}>{self._bare(self.words(3, 40), False)}</div>"
+            return f"<{r.choice(('div', 'div', 'aside', 'section'))}{cls('ad', 'ads', 'advert', 'advertisement', 'sponsor', 'sponsored', 'promo', 'banner-ad', 'ad-slot', 'ad-container', 'anzeige', 'werbung', 'publicite', 'pub', 'publicidad', 'anuncio', 'adsense', 'dfp', 'partner')}>{self._bare(self.words(3, 40), False)}</div>"
 
         def sidebar() -> str:
             tag = "aside" if r.random() < 0.6 else "div"
-            return f"<{tag}{cls('sidebar', 'side', 'widget', 'related', 'related-posts', 'right-column', 'recommended', 'trending', 'popular', 'share', 'social', 'tags', 'newsletter', 'teaser') if tag == 'div' or r.random() < 0.5 else ''}>{self.put(r.choice(('h3', 'h2', 'h4')), self.words(1, 4))}{links(r.randint(1, 6)) if r.random() < 0.6 else self.put('p', self.prose(5, 50))}</{tag}>"
+            return f"<{tag}{cls('sidebar', 'side', 'widget', 'related', 'related-posts', 'right-column', 'recommended', 'trending', 'popular', 'share', 'social', 'tags', 'newsletter', 'teaser', 'rechts', 'links', 'spalte', 'seitenleiste', 'randspalte', 'mehr-zum-thema', 'colonne', 'barre-laterale', 'lateral', 'barra-lateral', 'derecha', 'columna', 'rail', 'aside', 'secondary', 'more-stories', 'author-box', 'infobox-links') if tag == 'div' or r.random() < 0.5 else ''}>{self.put(r.choice(('h3', 'h2', 'h4')), self.words(1, 4))}{links(r.randint(1, 6)) if r.random() < 0.6 else self.put('p', self.prose(5, 50))}</{tag}>"
 
         def notice() -> str:
-            return f"<div{cls('cookie', 'cookie-banner', 'consent', 'notice', 'gdpr', 'popup', 'modal', 'alert', 'subscribe', 'newsletter', 'paywall', 'disclaimer', 'cookie-notice', 'privacy-notice')}{r.choice(('', ' role=\"dialog\"', ' role=\"alert\"'))}>{self.put('p', self.prose(5, 50))}{'<button>' + self.words(1, 2) + '</button>' if r.random() < 0.5 else ''}</div>"
+            return f"<div{cls('cookie', 'cookie-banner', 'consent', 'notice', 'gdpr', 'popup', 'modal', 'alert', 'subscribe', 'newsletter', 'paywall', 'disclaimer', 'cookie-notice', 'privacy-notice', 'hinweis', 'meldung', 'datenschutz', 'avis', 'avertissement', 'aviso', 'overlay', 'toast', 'cmp', 'survey', 'age-gate')}{r.choice(('', ' role=\"dialog\"', ' role=\"alert\"'))}>{self.put('p', self.prose(5, 50))}{'<button>' + self.words(1, 2) + '</button>' if r.random() < 0.5 else ''}</div>"
 
         def form() -> str:
-            return f"<form{cls('search', 'login', 'signup', 'contact', 'form') if r.random() < 0.6 else ''}><label>{self._bare(self.words(1, 4), False)}</label><input name=q>{self.put('p', self.prose(3, 20)) if r.random() < 0.4 else ''}<button>{self.words(1, 2)}</button></form>"
+            return f"<form{cls('search', 'login', 'signup', 'contact', 'form', 'suche', 'anmeldung', 'recherche', 'connexion', 'buscar', 'acceso', 'respond', 'commentform') if r.random() < 0.6 else ''}><label>{self._bare(self.words(1, 4), False)}</label><input name=q>{self.put('p', self.prose(3, 20)) if r.random() < 0.4 else ''}<button>{self.words(1, 2)}</button></form>"
 
         def comments() -> str:
             tag = r.choice(("section", "div", "ol", "aside"))
-            one = lambda: f"<{'li' if tag == 'ol' else r.choice(('div', 'article'))}{cls('comment', 'comment-body', 'reply', 'comment-item', 'user-comment')}>{self.put(r.choice(('p', 'span', 'h4', 'cite')), self.words(1, 3)) if r.random() < 0.5 else ''}{self.put('p', self.prose(4, 70))}</{'li' if tag == 'ol' else 'div'}>"
+            one = lambda: f"<{'li' if tag == 'ol' else r.choice(('div', 'article'))}{cls('comment', 'comment-body', 'reply', 'comment-item', 'user-comment', 'kommentar', 'beitrag', 'commentaire', 'comentario', 'antwort', 'reponse', 'respuesta', 'message', 'feedback-item')}>{self.put(r.choice(('p', 'span', 'h4', 'cite')), self.words(1, 3)) if r.random() < 0.5 else ''}{self.put('p', self.prose(4, 70))}</{'li' if tag == 'ol' else 'div'}>"
             head = self.put(r.choice(("h2", "h3")), self.words(1, 3)) if r.random() < 0.5 and tag != "ol" else ""
-            return f"<{tag}{cls('comments', 'comment-list', 'comments-area', 'discussion', 'responses', 'reader-comments', 'disqus', 'replies')}>{head}{''.join(one() for _ in range(r.randint(1, 4)))}</{tag}>"
+            return f"<{tag}{cls('comments', 'comment-list', 'comments-area', 'discussion', 'responses', 'reader-comments', 'disqus', 'replies', 'kommentare', 'leserkommentare', 'forum', 'diskussion', 'commentaires', 'avis-lecteurs', 'reactions', 'comentarios', 'opiniones', 'respond', 'feedback', 'livefyre')}>{head}{''.join(one() for _ in range(r.randint(1, 4)))}</{tag}>"
 
         def article() -> str:
-            parts = [self.put("h1", self.prose(2, 14), True)] if r.random() < 0.85 else []
+            parts = [self.put("h1", self.prose(2, 14), True)] if r.random() < 0.75 else []
+            if parts and r.random() < 0.12:
+                parts = [f"<header>{parts[0]}</header>"]
+            line = "div" if r.random() < 0.12 else "p"
             for _ in range(r.choice((1, 2, 3, 5, 8, 14))):
                 k = r.random()
                 if k < 0.12:
@@ -393,25 +408,38 @@ class _Designer:
                     parts.append("<figure><img src=x.png>" + self.put("figcaption", self.words(3, 12), True) + "</figure>")
                 elif k < 0.43 and not modern:
                     parts.append(advert())
+                elif k < 0.45:
+                    parts.append(f"<section>{self.put(r.choice(('h2', 'h3')), self.words(1, 5), True)}{self.put('p', self.prose(), True)}</section>")
                 elif k < 0.47:
                     parts.append(self.put("div", self.prose(), True))
                 else:
                     text = self.prose()
                     if r.random() < 0.2:
                         text = self._linked(text)
-                        parts.append(f"<p>{text}</p>")
+                        parts.append(f"<{line}>{text}</{line}>")
                     else:
-                        parts.append(self.put("p", text, True))
+                        parts.append(self.put(line, text, True))
             if r.random() < 0.1:
                 parts.insert(r.randint(0, len(parts)), advert())
             inner = "".join(parts)
             if r.random() < 0.25:
                 inner = f"<div{cls('content', 'entry-content', 'article-body', 'post-content', 'body', 'text')}>{inner}</div>"
+            if r.random() < 0.12:
+                inner = f"<section>{inner}</section>"
             k = r.random()
             if modern:
-                return f"<article{cls('post', 'article', 'entry', 'story') if r.random() < 0.3 else ''}>{inner}</article>" if k < 0.75 else f"<main>{inner}</main>"
-            return f"<div{cls('content', 'article', 'post', 'entry', 'entry-content', 'main', 'main-content', 'story', 'text', 'article-body', 'post-content', 'body', 'page-content', 'story-body')}>{inner}</div>" if k < 0.8 else inner
-
+                named = cls("post", "article", "entry", "story", "artikel", "texte", "articulo", "nota") if r.random() < 0.3 else ""
+                return f"<article{named}>{inner}</article>" if k < 0.6 else f"<main>{inner}</main>" if k < 0.8 else f"<main><article{named}>{inner}</article></main>"
+            return f"<div{cls('content', 'article', 'post', 'entry', 'entry-content', 'main', 'main-content', 'story', 'text', 'article-body', 'post-content', 'body', 'page-content', 'story-body', 'inhalt', 'artikel', 'beitragstext', 'contenu', 'texte', 'corps', 'contenido', 'articulo', 'cuerpo')}>{inner}</div>" if k < 0.7 else inner
+
+        bare = r.random()
+        if bare < 0.05:  # no markup at all
+            return self._bare(self.prose(3, 120), True)
+        if bare < 0.13:  # paragraphs and nothing else
+            inner = "".join(self.put(r.choice(("p", "p", "p", "div")), self.prose(2, 90), True) for _ in range(r.choice((1, 2, 2, 4, 8))))
+            return r.choice((inner, f"<html><body>{inner}</body></html>", f"<body>{inner}"))
+        if bare < 0.25:  # an article and nothing else
+            return r.choice((article(), f"<html><body>{article()}</body></html>"))
         top = [x() for x in (header, nav, notice, advert, form, sidebar) if r.random() < (0.75 if x is nav else 0.35)]
         body = [*top, article()]
         # comments may stand inside the article's frame, at its end
