@@ -10,7 +10,8 @@ task: rows fall into about sqrt(N) hash buckets, buckets are summed, and only
 bucket totals meet in a window.  Text never leaves the scan.
 
 Edge cases: a null source is a source of its own, last in order; null or blank
-text has size 0 and is never taken; repeated rows are separate documents; rows
+text has size 0 and is never taken; documents without an identifier are shuffled
+by their text; repeated rows are separate documents; rows
 with equal virtual time are ranked by source; an empty table gives no rows.
 """
 
@@ -57,7 +58,8 @@ def mix(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), ratio: float = 1.
     """Per row of ``docs``: doc_id, size, source, source_size, target, copies (0..epochs) and taken = copies * size."""
     if epochs < 1 or ratio < 0 or ratio > epochs or not weights or min(weights) <= 0:
         raise ValueError("need positive weights and 0 <= ratio <= epochs")
-    sized = cut(docs.select(F.col(key).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"), F.md5(F.concat(F.lit(seed), F.coalesce(F.col(key).cast("string"), F.lit("")))).alias("h")))
+    shuffled = F.md5(F.concat(F.lit(seed), F.coalesce(F.col(key).cast("string"), F.col(text), F.lit(""))))
+    sized = cut(docs.select(F.col(key).alias("doc_id"), F.col(source).alias("source"), word_count(F.col(text)).alias("size"), shuffled.alias("h")))
     sources = cut(source_targets(sized, weights, ratio, epochs))
     n_sources, rows, total = sources.agg(F.count(F.lit(1)), F.sum("n"), F.max("total")).first()
     span = max(256, math.isqrt(rows or 0))

@@ -97,13 +97,20 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLE_SQL: dict[str, str] = {
     "op2_url_verdicts": r"""
 WITH RECURSIVE rules(action, host, path) AS (VALUES ('block', 'net', '/'), ('allow', 'example.net', '/en/'), ('block', 'example.com', '/de/'), ('allow', 'org', '/fr/')),
-tags AS (SELECT url, unnest(regexp_extract_all(html, '(?is)<(?:link|meta)\b[^>]*>')) AS tag FROM pages WHERE url LIKE '%://%' AND html IS NOT NULL),
-named AS (SELECT url, replace(regexp_extract(tag, '(?is)\b(?:href|url)\s*=\s*["'']?\s*([^"''\s>]+)', 1), '&amp;', '&') AS t FROM tags
+shown AS (SELECT url, regexp_replace(html, '(?is)<!--.*?(?:-->|\z)|<script\b.*?(?:</script\b|\z)|<style\b.*?(?:</style\b|\z)|<textarea\b.*?(?:</textarea\b|\z)|<template\b.*?(?:</template\b|\z)|<title\b.*?(?:</title\b|\z)', ' ', 'g') AS html FROM pages WHERE url LIKE '%://%' AND html IS NOT NULL),
+tags AS (SELECT url, unnest(regexp_extract_all(html, '(?is)<(?:link|meta)\b[^>]*>')) AS tag FROM shown),
+named AS (SELECT url, replace(regexp_extract(tag, '(?is)[\s"'';](?:href|url)\s*=\s*["'']?\s*([^"''\s>]+)', 1), '&amp;', '&') AS t FROM tags
   WHERE regexp_matches(tag, '(?is)^<link\b[^>]*\brel\s*=\s*["'']?[^"''>]*\bcanonical\b|^<meta\b[^>]*\bhttp-equiv\s*=\s*["'']?refresh\b')),
-pairs AS (SELECT regexp_replace(url, '(?s)#.*$', '') AS u, regexp_replace(CASE WHEN t LIKE '%://%' THEN t WHEN t LIKE '//%' THEN regexp_extract(url, '(?s)^(.*?)://', 1) || ':' || t WHEN t LIKE '/%' THEN regexp_extract(url, '(?s)^(.*?://[^/?#]*)', 1) || t END, '(?s)#.*$', '') AS v FROM named),
+cut AS (SELECT url, t, regexp_extract(url, '(?s)^(.*?://[^/?#]*)', 1) AS origin, regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS base, regexp_extract(t, '(?s)^[^?#]*') AS p, regexp_extract(t, '(?s)^[^?#]*(\?[^#]*)', 1) AS q FROM named),
+whole AS (SELECT *, CASE WHEN p LIKE '/%' THEN p ELSE '/' || ltrim(regexp_extract(base, '(?s)^.*/'), '/') || p END AS long FROM cut),
+plain AS (SELECT *, list_reduce(string_split(long, '/') || CASE WHEN regexp_matches(long, '(?s)/\.\.?$') THEN [''] ELSE [] END, lambda a, s: CASE s WHEN '..' THEN regexp_replace(a, '(?s)/[^/]*$', '') WHEN '.' THEN a ELSE a || '/' || s END) AS short FROM whole),
+full_url AS (SELECT url, CASE WHEN regexp_matches(t, '^[A-Za-z][A-Za-z0-9+.-]*://') THEN t WHEN t LIKE '//%' THEN split_part(url, '://', 1) || ':' || t
+  WHEN regexp_matches(t, '^[A-Za-z][A-Za-z0-9+.-]*:') OR p || q = '' THEN NULL WHEN p = '' THEN origin || base || q ELSE origin || short || q END AS target FROM plain),
+pairs AS (SELECT regexp_extract(u, '(?s)^(.*?://[^/?#]*)?', 0).translate('ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') || regexp_replace(u, '(?s)^.*?://[^/?#]*', '') AS u, regexp_extract(v, '(?s)^(.*?://[^/?#]*)?', 0).translate('ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') || regexp_replace(v, '(?s)^.*?://[^/?#]*', '') AS v
+  FROM (SELECT regexp_replace(url, '(?s)#.*$', '') AS u, regexp_replace(target, '(?s)#.*$', '') AS v FROM full_url)),
 edges AS (SELECT u, v FROM pairs WHERE v <> u UNION SELECT v, u FROM pairs WHERE v <> u),
 reach AS (SELECT u AS node, v AS other FROM edges UNION SELECT r.node, e.v FROM reach r JOIN edges e ON r.other = e.u),
-urls AS (SELECT regexp_replace(url, '(?s)#.*$', '') AS node, url FROM pages UNION SELECT other, other FROM reach),
+urls AS (SELECT regexp_extract(u, '(?s)^(.*?://[^/?#]*)?', 0).translate('ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') || regexp_replace(u, '(?s)^.*?://[^/?#]*', '') AS node, url FROM (SELECT url, regexp_replace(url, '(?s)#.*$', '') AS u FROM pages) UNION SELECT other, other FROM reach),
 parsed AS (SELECT DISTINCT node, url, translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM urls),
 best AS (SELECT p.url, p.node, p.host, p.path, (SELECT max(struct_pack(size := length(r.host || r.path), action := r.action, rule := r.host || r.path)) FROM rules r WHERE (p.host = r.host OR ends_with(p.host, '.' || r.host)) AND starts_with(p.path, r.path)) AS own FROM parsed p),
 shared AS (SELECT r.node, CASE WHEN bool_or(b.own.action = 'allow') THEN 'allow' WHEN bool_or(b.own.action = 'block') THEN 'block' END AS s FROM reach r JOIN best b ON b.node = r.other GROUP BY 1)
@@ -123,7 +130,7 @@ reach AS (SELECT doc_id AS node, doc_id AS low FROM documents UNION SELECT v, lo
 SELECT d.doc_id, coalesce(n, 0) AS n_shingles, (SELECT min(low) FROM reach WHERE node = d.doc_id) AS component_id
 FROM documents d LEFT JOIN sizes USING (doc_id)""",
     "op9_fair_mix": r"""
-WITH sized AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size, md5(coalesce(CAST(doc_id AS VARCHAR), '')) AS h FROM documents),
+WITH sized AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS size, md5(coalesce(CAST(doc_id AS VARCHAR), text, '')) AS h FROM documents),
 src AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) AS sid FROM sized GROUP BY source),
 caps AS (SELECT *, [5.0, 2.0, 1.0][(sid - 1) % 3 + 1]::DOUBLE AS w, source_size * 2::DOUBLE AS cap, sum(source_size) OVER () AS total FROM src),
 levels AS (SELECT *, (1.5::DOUBLE * total - coalesce(sum(cap) OVER (ORDER BY cap / w, sid ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) / sum(w) OVER (ORDER BY cap / w, sid ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS lvl FROM caps),

@@ -7,8 +7,9 @@ components; a URL without a rule of its own takes its component's decision,
 where one allowed member outweighs any blocked one.
 
 Edge cases: a null URL, or one without ``://``, has empty host and path, fits no
-rule and is judged by default; null html declares nothing; repeated rows are
-judged alike; an empty table gives no rows.
+rule and is judged by default; null html declares nothing, nor does a tag in a
+comment, script or other inert element; relative references are resolved against
+the page's URL; repeated rows are judged alike; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -45,22 +46,43 @@ def fitting_rule(host: Column, path: Column, rules: Sequence[tuple[str, str, str
     return F.array_max(F.transform(fits, lambda r: F.struct(r["size"].alias("size"), r["action"].alias("action"), r["rule"].alias("rule"))))
 
 
+#: What holds no tag of the page's own: comments, and elements whose content is text or inert.
+_MASKED = r"(?is)<!--.*?(?:-->|\z)|" + "|".join(rf"<{t}\b.*?(?:</{t}\b|\z)" for t in ("script", "style", "textarea", "template", "title"))
+_LINK = r"""(?is)^<link\b[^>]*\brel\s*=\s*["']?[^"'>]*\bcanonical\b|^<meta\b[^>]*\bhttp-equiv\s*=\s*["']?refresh\b"""
+
+
+def _without_dots(path: Column) -> Column:
+    """An absolute path with its ``.`` and ``..`` segments resolved."""
+    segments = F.split(F.substr(path, F.lit(2)), "/")
+    kept = F.aggregate(segments, F.array().cast("array<string>"), lambda a, s: F.when(s == "..", F.slice(a, 1, F.greatest(F.size(a) - 1, F.lit(0)))).when(s == ".", a).otherwise(F.array_append(a, s)))
+    last = F.element_at(segments, -1)
+    return F.concat(F.lit("/"), F.array_join(F.when(last.isin(".", ".."), F.array_append(kept, F.lit(""))).otherwise(kept), "/"))
+
+
+def resolved(url: Column, target: Column) -> Column:
+    """The absolute URL that a reference names on the page at ``url``; null for the page itself and for schemes without a host."""
+    origin, path = F.regexp_extract(url, r"(?s)^(.*?://[^/?#]*)", 1), path_of(url)
+    named, query = F.regexp_extract(target, r"(?s)^([^?#]*)", 1), F.regexp_extract(target, r"(?s)^[^?#]*(\?[^#]*)", 1)
+    folder = F.regexp_extract(path, r"(?s)^(.*/)", 1)
+    whole = F.when(named.startswith("/"), named).otherwise(F.concat(F.when(folder == "", "/").otherwise(folder), named))
+    return (
+        F.when(target.rlike(r"^[A-Za-z][A-Za-z0-9+.-]*://"), target)
+        .when(target.startswith("//"), F.concat(F.regexp_extract(url, r"(?s)^(.*?)://", 1), F.lit(":"), target))
+        .when(target.rlike(r"^[A-Za-z][A-Za-z0-9+.-]*:") | (named == "") & (query == ""), None)
+        .when(named == "", F.concat(origin, path, query))
+        .otherwise(F.concat(origin, _without_dots(whole), query))
+    )
+
+
 def declared_edges(pages: DataFrame) -> DataFrame:
     """(u, v): a page's URL and the absolute URL that its canonical link or refresh redirect names, without fragments."""
     told = pages.select("url", "html").where(F.col("url").contains("://") & F.col("html").rlike(r"(?i)canonical|http-equiv"))
-    tags = told.select("url", F.explode(F.regexp_extract_all("html", F.lit(r"(?is)(<(?:link|meta)\b[^>]*>)"))).alias("tag"))
-    tags = tags.where(F.col("tag").rlike(r"""(?is)^<link\b[^>]*\brel\s*=\s*["']?[^"'>]*\bcanonical\b|^<meta\b[^>]*\bhttp-equiv\s*=\s*["']?refresh\b"""))
+    shown = F.regexp_replace("html", _MASKED, " ")
+    tags = told.select("url", F.explode(F.regexp_extract_all(shown, F.lit(r"(?is)(<(?:link|meta)\b[^>]*>)"))).alias("tag")).where(F.col("tag").rlike(_LINK))
     # few pages name another one; written out, so that resolving them is a small plan of its own
-    found = cut(tags.select("url", F.regexp_extract("tag", r"""(?is)\b(?:href|url)\s*=\s*["']?\s*([^"'\s>]+)""", 1).alias("named")))
+    found = cut(tags.select("url", F.regexp_extract("tag", r"""(?is)[\s"';](?:href|url)\s*=\s*["']?\s*([^"'\s>]+)""", 1).alias("named")))
     target = F.replace("named", F.lit("&amp;"), F.lit("&"))
-    scheme = F.regexp_extract("url", r"(?s)^(.*?)://", 1)
-    origin = F.regexp_extract("url", r"(?s)^(.*?://[^/?#]*)", 1)
-    whole = (
-        F.when(target.rlike(r"^[A-Za-z][A-Za-z0-9+.-]*://"), target)
-        .when(target.startswith("//"), F.concat(scheme, F.lit(":"), target))
-        .when(target.startswith("/"), F.concat(origin, target))
-    )
-    return found.select(_node(F.col("url")).alias("u"), _node(whole).alias("v")).where("v is not null and v != '' and u != v").distinct()
+    return found.select(_node(F.col("url")).alias("u"), _node(resolved(F.col("url"), target)).alias("v")).where("v is not null and v != '' and u != v").distinct()
 
 
 def _node(url: Column) -> Column:
