@@ -11,8 +11,8 @@ fixed-size footer, so a lookup reads the footer, one index and one block.
     footer = index offset, index length, bloom offset, bloom length, documents, ids, raw size of the largest block, id width, magic
 
 Edge cases: null text is empty and keeps its end id; a null identifier sorts
-first under the empty key; repeated identifiers keep one entry each, in text
-order; an empty table writes no shard.  A shard is written under a name of its
+first under the empty key; repeated identifiers keep one entry each, in the order
+of a hash of their texts; an empty table writes no shard.  A shard is written under a name of its
 own attempt and then renamed, so a repeated task replaces it whole.
 """
 
@@ -84,6 +84,8 @@ class ShardWriter:
         self.block_first: bytes | None = None
 
     def add(self, key: bytes, ids: np.ndarray) -> None:
+        if len(ids) and int(ids.max()) >> 8 * self.width:
+            raise ValueError(f"id {int(ids.max())} needs more than {self.width} bytes")
         value = ids.astype(f"<u{self.width}").tobytes()
         if self.block_first is None:
             self.block_first, self.last = key, b""
@@ -190,7 +192,7 @@ class ShardReader:
 
 # --- encoding ---
 
-#: White space outside ASCII ends in these UTF-8 bytes; a text that has it is encoded whole, as a token may reach over its words.
+#: White space outside ASCII ends in these UTF-8 bytes; a text that has it, or one of the tokenizer's added tokens, is encoded whole, as a token may reach over its words.
 _WIDE_SPACE = [b"\xc2\x85", b"\xc2\xa0", b"\xe1\x9a\x80", b"\xe2\x80", b"\xe2\x81\x9f", b"\xe3\x80\x80", b"\x1c", b"\x1d", b"\x1e", b"\x1f"]
 
 
@@ -200,19 +202,19 @@ def _tokenizer(path: str):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     import json
 
     with open(path, encoding="utf-8") as f:
         spec = json.load(f)
     pre = spec.get("pre_tokenizer") or {}
     cuttable = spec.get("normalizer") is None and pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True)
-    return t, cuttable, Memo()
+    added = [a["content"].encode() for a in spec.get("added_tokens") or []]
+    return t, cuttable, Memo(), [*_WIDE_SPACE, *added]
 
 
 def encode_column(column: pa.Array, path: str) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all rows and their n+1 bounds; equal to encoding each text whole."""
-    tokenizer, cuttable, memo = _tokenizer(path)
+    tokenizer, cuttable, memo, uncut = _tokenizer(path)
 
     def plain(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         got = [e.ids for e in tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -224,7 +226,7 @@ def encode_column(column: pa.Array, path: str) -> tuple[np.ndarray, np.ndarray]:
     pieces = Pieces(column, punctuation=True)
     flat, bounds = memo.ids(pieces, lambda new: plain([x.decode("utf-8") for x in pieces.distinct(new)]))
     ids, rows = pieces.gather(flat, bounds)
-    odd = rows_with(pieces.raw, pieces.offsets, _WIDE_SPACE)
+    odd = rows_with(pieces.raw, pieces.offsets, uncut)
     if odd:
         parts = [ids[rows[r] : rows[r + 1]] for r in range(len(column))]
         for r in odd:
@@ -233,8 +235,20 @@ def encode_column(column: pa.Array, path: str) -> tuple[np.ndarray, np.ndarray]:
     return ids, rows
 
 
-def write_shards(docs: DataFrame, path: str, tokenizer: str, width: int = 2, end_id: int = 0, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """Encodes and writes all documents in ascending key order; the manifest, one row per shard, in order."""
+def id_width(tokenizer: str, end_id: int = 0) -> int:
+    """Bytes that hold every id of a vocabulary: 1, 2 or 4."""
+    most = max(_tokenizer(tokenizer)[0].get_vocab_size(with_added_tokens=True) - 1, end_id)
+    return next(w for w in (1, 2, 4) if most < 1 << 8 * w)
+
+
+def write_shards(docs: DataFrame, path: str, tokenizer: str, width: int | None = None, end_id: int = 0, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """Encodes and writes all documents in ascending key order; the manifest, one row per shard, in order.
+
+    width: bytes of an id, by default as many as the vocabulary needs; an id beyond it is an error.
+    """
+    width = width or id_width(tokenizer, end_id)
+    if width not in (1, 2, 4):
+        raise ValueError("an id has 1, 2 or 4 bytes")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
@@ -265,7 +279,9 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, width: int = 2, end
             finish()
         yield pa.RecordBatch.from_arrays([pa.array([d[c] for d in done], t) for c, t in enumerate((pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64()))], ["part", "seq", "path", "n", "ids"])
 
-    rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")).repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
+    # the hash parts rows that share an identifier, or have none
+    rows = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("x"))
+    rows = rows.repartitionByRange("doc_id", "x").sortWithinPartitions("doc_id", "x", "text").select("doc_id", "text")
     return cut(rows.mapInArrow(run, "part int, seq int, path string, n long, ids long"))
 
 
