@@ -36,6 +36,8 @@ _MARK = MARKER.encode()
 UNKNOWN_PENALTY = 10.0
 #: Bytes of padded words that run through the trie at once.
 _AT_ONCE = 1 << 19
+#: Words of more bytes go one at a time, all their beginnings through the trie together.
+_LONG, _BEGINNINGS = 2048, 1 << 16
 
 
 def double_array(keys: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -150,9 +152,14 @@ class Vocabulary:
         size = np.array([len(w) for w in words], np.int64)
         order = np.argsort(size, kind="stable")
         parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
-        at = 0
+        at, short = 0, int((size <= _LONG).sum())
         while at < len(order):
-            n = max(1, min(len(order) - at, _AT_ONCE // max(1, int(size[order[at]]))))
+            if at >= short:
+                own = self._long(words[order[at]])
+                parts.append((own, np.array([len(own)]), None))
+                at += 1
+                continue
+            n = max(1, min(short - at, _AT_ONCE // max(1, int(size[order[at]]))))
             while n > 1 and size[order[at + n - 1]] * n > 2 * _AT_ONCE:
                 n = max(1, n // 2)
             some = order[at : at + n]
@@ -245,6 +252,49 @@ class Vocabulary:
         order = np.lexsort((e, r))
         return i[order].astype(np.uint32), np.bincount(r, minlength=n), None
 
+    def _long(self, word: bytes) -> np.ndarray:
+        """One long word: memory in proportion to its length, in windows of beginnings."""
+        n = len(word)
+        text = np.frombuffer(word + b"\0", np.uint8)
+        begins = np.flatnonzero((text[:n] & 0xC0) != 0x80)
+        base, check, value = self.trie
+        best = [0.0] + [-np.inf] * n
+        came, piece = np.zeros(n + 1, np.int64), np.full(n + 1, -1, np.int64)
+        for w in range(0, len(begins), _BEGINNINGS):
+            first = begins[w : w + _BEGINNINGS]
+            width = np.diff(np.append(begins[w : w + _BEGINNINGS + 1], n))[: len(first)]
+            single = np.zeros(len(first), bool)
+            at, node, e = np.arange(len(first)), np.zeros(len(first), np.int32), first
+            found = []
+            while len(at):
+                step = base[node] + 1 + text[e]
+                ok = (check[step] == node) & (e < n)
+                at, node, e = at[ok], step[ok], e[ok] + 1
+                hit = value[node] >= 0
+                found.append((first[at[hit]], e[hit], value[node[hit]].astype(np.int64)))
+                single[at[hit]] |= (e - first[at])[hit] == width[at[hit]]
+            bare = np.flatnonzero(~single)
+            found.append((first[bare], first[bare] + width[bare], np.full(len(bare), -1, np.int64)))
+            s, e, p = (np.concatenate(x) for x in zip(*found))
+            order = np.argsort(s, kind="stable")
+            s, e, p = s[order], e[order], p[order]
+            score = np.where(p >= 0, self.score[p], self.unknown_score).astype(np.float64)
+            for a, b, c, x in zip(s.tolist(), e.tolist(), p.tolist(), score.tolist()):
+                x += best[a]
+                if x > best[b]:
+                    best[b], came[b], piece[b] = x, a, c
+        out, end = [], n
+        came, piece = came.tolist(), piece.tolist()
+        while end > 0:
+            a = came[end]
+            if piece[end] >= 0:
+                out.append(piece[end])
+            else:
+                spelled = self.byte_id[text[a:end]]
+                out += [self.unknown] if (spelled < 0).any() else spelled[::-1].tolist()
+            end = a
+        return np.array(out[::-1], np.uint32)
+
     def encode(self, column: pa.Array, memo: Memo) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows and their bounds."""
         if not self.cuttable:
