@@ -25,7 +25,7 @@ from keytree.llm import arrays
 
 BUCKETS = 1 << 16
 ORDERS = (1, 2, 3, 4)
-#: The matrix that is broadcast has at most so many cells.
+#: The matrix that is broadcast has at most so many cells; beyond, buckets are folded in halves.
 MAX_CELLS = 1 << 25
 
 
@@ -69,7 +69,9 @@ class Model:
 
     @staticmethod
     def train(labelled: DataFrame, text: str = "text", label: str = "lang", buckets: int = BUCKETS, smoothing: float = 0.5) -> Model:
-        """Counts over all rows of ``labelled`` that have a text and a label."""
+        """Counts over all rows of ``labelled`` that have a text and a label; ``buckets`` is a power of two."""
+        if buckets < 1 or buckets & (buckets - 1):
+            raise ValueError("buckets must be a power of two")
 
         def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             seen: dict[str, np.ndarray] = {}
@@ -98,14 +100,14 @@ class Model:
         got = rows.mapInArrow(count, "lang string, bucket long, c double").groupBy("lang", "bucket").agg(F.sum("c").alias("c"))
         cells = got.toArrow()
         names = sorted(set(cells.column("lang").to_pylist()))
-        if len(names) * buckets > MAX_CELLS:
-            raise ValueError(f"{len(names)} labels need more than {MAX_CELLS} cells; use fewer buckets")
+        while len(names) * buckets > MAX_CELLS and buckets > 1:
+            buckets //= 2  # many labels: as if hashed into fewer buckets
         number = {x: k for k, x in enumerate(names)}
         table, prior = np.zeros((buckets, len(names))), np.zeros(len(names))
         lang = np.array([number[x] for x in cells.column("lang").to_pylist()], np.int64)
         bucket, c = cells.column("bucket").to_numpy(), cells.column("c").to_numpy()
         prior[lang[bucket < 0]] = c[bucket < 0]
-        table[bucket[bucket >= 0], lang[bucket >= 0]] = c[bucket >= 0]
+        np.add.at(table, (bucket[bucket >= 0] & (buckets - 1), lang[bucket >= 0]), c[bucket >= 0])
         weight = np.log(table + smoothing) - np.log(table.sum(0) + smoothing * buckets)
         return Model(names, weight.astype(np.float32), np.log((prior + 1) / (prior + 1).sum()))
 
