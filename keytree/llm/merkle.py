@@ -12,7 +12,8 @@ whole, and only differing ones are opened to find what they still share.
 
 Edge cases: null and empty texts share one fingerprint of no section; repeated
 rows have equal fingerprints; an empty table gives no rows; rows with a null
-identifier come last in descending order.
+identifier come last in descending order; rows that share an identifier, or have
+none, follow one another by a hash of their texts.
 """
 
 from __future__ import annotations
@@ -214,7 +215,9 @@ def edited_fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text"
     bounds = sorted(set(bounds or []))
     # range number: 0 holds the largest keys; null keys stand after all others
     place = F.lit(len(bounds)) - _below(F.col("doc_id"), bounds)
-    placed = rows.withColumn("r", F.when(F.col("doc_id").isNull(), len(bounds)).otherwise(place).cast("int"))
+    # rows without a key follow one another by their hash, and are parted by it
+    among = F.least(F.lit(n - 1), F.floor((F.lit(0.5) - F.xxhash64("text") / F.lit(2.0**64)) * n))
+    placed = rows.withColumn("r", F.when(F.col("doc_id").isNull(), F.lit(len(bounds) + 1) + among).otherwise(place).cast("int"))
     ends = placed.groupBy("r").agg(F.max(F.struct(F.coalesce(F.col("doc_id"), F.lit(-(1 << 63))), F.xxhash64("text"))).alias("first")).orderBy("r").collect()
     # the first document of every range (at most 4 x tasks of them) follows the last one of the range before
     used = [e["r"] for e in ends]
