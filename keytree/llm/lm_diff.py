@@ -223,6 +223,8 @@ def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, key: str =
         for grams, contexts, total in ((counts[1], counts[3], known.target_tokens), (counts[0], counts[2], known.tokens)):
             losses = NGrams(grams, contexts, grams, float(total), known.words).losses(token, context, pair)
             mean.append(np.where(length > 0, arrays.row_sums(losses, first) / np.maximum(length, 1), np.nan))
+        if not known.target_tokens:
+            mean[0] = mean[1]  # nothing tells the models apart
         cols = [pa.array(x, from_pandas=True) for x in (*mean, mean[0] - mean[1])]
         return pa.table([docs.column("doc_id").combine_chunks(), pa.array(length), *cols], ["doc_id", "n_tokens", "target_loss", "background_loss", "score"])
 
