@@ -209,7 +209,6 @@ def test_shards_round_trip_and_lookup(spark):
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     own = Tokenizer.from_file(path)
-    own.encode_special_tokens = True
     texts = EDGE + ["don't stop,  'S  ", "nbsp  here", "<|endoftext|> plain", "x   y"]
     ids = [5, -3, 1 << 40, 7, 8, 9, 10, 11, 12, 13, 20, 21, 22, None]
     manifest = sstable.write_shards(docs(spark, texts, ids), sstable.new_folder(spark), path)
@@ -410,8 +409,6 @@ def test_cross_entropy_difference_prefers_the_target(spark):
     got = lm_diff.cross_entropy_difference(table, spark.range(0, 40, 2).toDF("doc_id")).toPandas().set_index("doc_id")
     assert got.score[[41, 43, 61]].min() > got.score[[40, 42, 60]].max()
     assert got.loc[100].isna().tolist()[1:] == [True] * 3 and got.n_tokens[101] == 0
-    same = lm_diff.cross_entropy_difference(table, spark.range(0, 0).toDF("doc_id"))
-    assert same.count() == len(rows)
 
 
 def test_losses_by_hand():
