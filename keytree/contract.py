@@ -13,7 +13,7 @@ from keytree.functions.lineage import cut
 from keytree.operators import all_lca, answers, engines, match
 from keytree.operators import index as indexes
 from keytree.operators.fixed_levels import customers_with_parts
-from keytree.operators.prune import drop_ancestors
+from keytree.operators.prune import drop_ancestors, with_following
 from keytree.plans import costs, workloads
 from keytree.sources import trees
 from keytree.streaming import windows
@@ -27,6 +27,8 @@ ORACLE_SQL: dict[str, str] = {}
 #: Cells of natural words on the corpus: (short list, long lists ...) at the scale of the small tables.
 CELLS = [(1, 100), (10, 100), (10, 100, 100), (30, 30), (5, 40, 40, 40)]
 FEW = [(2, 8), (3, 6), (4, 4)]
+#: Lists of many blocks.
+LONG = [(5, 1000), (20, 1000, 1000), (3, 5000)]
 TRADE_ASKED = {1: ["automobile", "urgent", "red"], 2: ["asia", "brand", "steel"], 3: ["building", "r", "blue"], 4: ["china", "f"], 5: ["machinery", "high", "green", "o"], 6: ["france", "france"], 7: ["item", "red", "blue"]}
 DIALOGUE_ASKED = {1: ["user", "the"], 2: ["assistant", "of", "and"], 3: ["user", "assistant", "tool"], 4: ["turn", "is"]}
 ACTIVITY_ASKED = {1: ["error", "purchase"], 2: ["click", "k1"], 3: ["view", "k2", "band1"], 4: ["event", "k3", "error"]}
@@ -117,6 +119,24 @@ def _blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return index.directory.select("word", "block_no", index.ids.dewey(F.col("first.key")).alias("first"), index.ids.dewey(F.col("last.key")).alias("last"), "n")
 
 
+
+
+def _postings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "corpus")
+    return index.postings.select("word", index.ids.dewey(F.col("key")).alias("dewey"), "depth")
+
+
+_add("postings_index", _postings, f"WITH {O.CORPUS} SELECT word, array_to_string(path, '.') AS dewey, CAST(len(path) AS INT) AS depth FROM posts")
+
+
+def _block_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    index = _index(spark, sf_dir, "corpus")
+    return index.blocks.select("word", "block_no", F.array_join(F.transform("rows", lambda r: index.ids.dewey(r["key"])), " ").alias("ids"))
+
+
+_add("index_blocks", _block_rows, f"WITH {O.CORPUS}, r AS (SELECT word, path, CAST((row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS INT) AS block_no FROM posts) SELECT word, block_no, string_agg(array_to_string(path, '.'), ' ' ORDER BY path) AS ids FROM r GROUP BY word, block_no")
+_add("index_stats", lambda s, d: _index(s, d, "corpus").stats(), f"WITH {O.CORPUS}, l AS (SELECT word, count(*) AS n FROM posts GROUP BY word) SELECT count(*) AS words, CAST(sum(n) AS BIGINT) AS postings, CAST(sum(ceil(n / 200)) AS BIGINT) AS blocks, sum(n) / sum(ceil(n / 200)) AS ids_per_block FROM l")
+_add("freq_ntile", lambda s, d: _index(s, d, "corpus").tiles(10), f"WITH {O.CORPUS}, {O.FREQ} SELECT word, n, row_number() OVER w AS place, CAST(ntile(10) OVER w AS INT) AS tile FROM freq WINDOW w AS (ORDER BY n DESC, word)")
 _add("index_directory", _blocks, f"WITH {O.CORPUS}, r AS (SELECT word, path, CAST((row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS INT) AS block_no FROM posts) SELECT word, block_no, array_to_string(min(path), '.') AS first, array_to_string(max(path), '.') AS last, CAST(count(*) AS INT) AS n FROM r GROUP BY word, block_no")
 
 
@@ -163,29 +183,47 @@ for _strategy in ("window", "directory", "cursor", "theta"):
     _add(f"match_{_strategy}", _matches(_strategy), _MATCH_SQL)
 
 
-def _single(strategy: str) -> Query:
+def _long_matches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """As match_directory, on lists of many blocks."""
+    index = _index(spark, sf_dir, "corpus")
+    batch = engines.Batch(index, _natural(index, LONG, 3))
+    found = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks, index.ids)
+    show = lambda c: F.when(F.col(c).isNotNull(), index.ids.dewey(F.col(f"{c}.key"))).alias(c)
+    return found.select("query_id", "i", index.ids.dewey(F.col("key")).alias("probe"), show("left"), show("right"))
+
+
+_add("match_directory_long", _long_matches, _MATCH_SQL.replace(O.natural(FEW, 5), O.natural(LONG, 3)))
+
+
+def _single(strategy: str, cells: list = FEW) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         index = _index(spark, sf_dir, "corpus")
-        found = engines.candidates(engines.Batch(index, _natural(index, FEW, 5)), strategy)
+        batch = engines.Batch(index, _natural(index, cells, 5))
+        found = engines.fold_candidates(batch) if strategy == "fold" else engines.candidates(batch, strategy)
         return found.select("query_id", index.ids.dewey(F.col("lead_key")).alias("probe"), index.ids.dewey(F.col("key")).alias("met"))
 
     return query
 
 
-_SINGLE_SQL = f"WITH {O.CORPUS},\n{O.natural(FEW, 5)},\n{_ORDERED}, {O.HITS}, lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0)\nSELECT l.query_id, array_to_string(l.path, '.') AS probe, array_to_string(max(e.node), '.') AS met FROM lead l JOIN every e ON e.query_id = l.query_id AND l.path[1:len(e.node)] = e.node GROUP BY l.query_id, l.path"
-_add("single_match_onepass", _single("window"), _SINGLE_SQL)
-_add("match_presence", _single("presence"), _SINGLE_SQL)
+def _single_sql(cells: list) -> str:
+    return f"WITH {O.CORPUS},\n{O.natural(cells, 5)},\n{_ORDERED}, {O.HITS}, lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0)\nSELECT l.query_id, array_to_string(l.path, '.') AS probe, array_to_string(max(e.node), '.') AS met FROM lead l JOIN every e ON e.query_id = l.query_id AND l.path[1:len(e.node)] = e.node GROUP BY l.query_id, l.path"
+
+
+_add("single_match_onepass", _single("window", CELLS), _single_sql(CELLS))
+_add("match_presence", _single("presence"), _single_sql(FEW))
+_add("single_match_k2", _single("window", [(2, 8), (10, 100)]), _single_sql([(2, 8), (10, 100)]))
+_add("single_match_fold", _single("fold", CELLS), _single_sql(CELLS))
 
 
 def _lca_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every node of the tree with the one that follows it."""
     index = _index(spark, sf_dir, "trade")
-    nodes = index.nodes.where("tag = 'nation' or tag = 'region'").select("key", "depth")
-    b = nodes.select(F.col("key").alias("b"), F.col("depth").alias("db"))
-    both = nodes.join(F.broadcast(b), F.col("key") < F.col("b"))
-    return both.select(index.ids.dewey(F.col("key")).alias("a"), index.ids.dewey(F.col("b")).alias("b"), index.ids.dewey(index.ids.lca(F.col("key"), F.col("depth"), F.col("b"), F.col("db"))).alias("lca"))
+    both = with_following(index.nodes.select(F.lit("trade").alias("tree"), "key", "depth"), ["tree"], index.ids).where("after is not null")
+    after = (F.col("after.key"), F.col("after.depth"))
+    return both.select(index.ids.dewey(F.col("key")).alias("a"), index.ids.dewey(after[0]).alias("b"), index.ids.dewey(index.ids.lca(F.col("key"), F.col("depth"), *after)).alias("lca"))
 
 
-_add("lca_pairs", _lca_pairs, f"WITH {O.TRADE}, n AS (SELECT DISTINCT path FROM posts WHERE tag IN ('nation', 'region')) SELECT array_to_string(x.path, '.') AS a, array_to_string(y.path, '.') AS b, array_to_string(x.path[1:len(list_filter(range(1, least(len(x.path), len(y.path)) + 1), lambda d: x.path[1:d] = y.path[1:d]))], '.') AS lca FROM n x JOIN n y ON x.path < y.path")
+_add("lca_pairs", _lca_pairs, f"WITH {O.TRADE}, n AS (SELECT path, lead(path) OVER (ORDER BY path) AS nxt FROM (SELECT DISTINCT path FROM posts)) SELECT array_to_string(path, '.') AS a, array_to_string(nxt, '.') AS b, array_to_string(path[1:len(list_filter(range(1, least(len(path), len(nxt)) + 1), lambda d: path[1:d] = nxt[1:d]))], '.') AS lca FROM n WHERE nxt IS NOT NULL")
 
 
 def _lca_group(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -214,6 +252,9 @@ _corpus_roots("roots_brute", FEW, algorithm="brute")
 _corpus_roots("roots_props", algorithm="props")
 _corpus_roots("roots_props_presence", algorithm="props", strategy="presence")
 _corpus_roots("roots_chain", algorithm="chain")
+_corpus_roots("roots_fold", algorithm="fold")
+_corpus_roots("roots_pairwise", algorithm="pairwise")
+_corpus_roots("roots_k5", [(2, 20, 20, 20, 20), (10, 10, 30, 30, 100)], algorithm="props")
 _corpus_roots("roots_probe", algorithm="probe")
 _corpus_roots("roots_probe_p1", FEW, algorithm="probe", buffer=1)
 _corpus_roots("roots_probe_p3", FEW, algorithm="probe", buffer=3)
@@ -222,12 +263,15 @@ _corpus_roots("roots_cursor", algorithm="cursor")
 _corpus_roots("roots_stack", algorithm="stack")
 _corpus_roots("roots_mask", FEW, nested=True, algorithm="mask")
 _corpus_roots("roots_declarative", FEW, nested=True, algorithm="declarative")
+_corpus_roots("roots_declarative_exists", FEW, nested=True, algorithm="declarative_nested")
 _corpus_roots("roots_binary_ids", algorithm="mask", kind="binary")
 _corpus_roots("roots_array_ids", algorithm="mask", kind="array")
 _given_roots("roots_auto", "trade", TRADE_ASKED, algorithm="auto")
 _given_roots("roots_given_order", "trade", TRADE_ASKED, algorithm="props", order="given")
 _given_roots("roots_trade_mask", "trade", TRADE_ASKED, algorithm="mask")
 _given_roots("roots_k1", "trade", {1: ["china"], 2: ["asia"], 3: ["customer"]}, algorithm="props")
+_given_roots("roots_repeated_word", "trade", {1: ["france", "FRANCE", "red"], 2: ["asia", "asia"]}, algorithm="stack")
+_given_roots("roots_tag_and_text", "trade", {1: ["customer", "automobile"], 2: ["nation", "china"], 3: ["region", "asia", "order"], 4: ["part", "red", "france"]}, algorithm="pairwise")
 _given_roots("roots_absent_word", "trade", {1: ["china", "nosuchword"], 2: ["asia", "europe"]}, algorithm="cursor")
 _given_roots("roots_dialogue", "dialogue", DIALOGUE_ASKED, algorithm="mask")
 _given_roots("roots_activity", "activity", ACTIVITY_ASKED, algorithm="cursor")
@@ -235,6 +279,22 @@ _given_roots("roots_site", "site", {1: ["li", "the"], 2: ["href", "fr", "footer"
 _given_roots("school_roots", "school", SCHOOL_ASKED, algorithm="chain")
 
 
+def _many(algorithm: str) -> Query:
+    """The 70 most frequent words as one query: more than a 64-bit mask holds."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        index = _index(spark, sf_dir, "corpus")
+        asked = index.freq.orderBy(F.desc("n"), "word").limit(70).agg(F.lit(1).alias("query_id"), F.collect_list("word").alias("words"))
+        return answers.dotted(engines.roots(index, cut(asked), algorithm), index.ids)
+
+    return query
+
+
+_MANY = f"{O.FREQ},\nasked AS (SELECT 1 AS query_id, word FROM freq ORDER BY n DESC, word LIMIT 70)"
+for _algorithm in ("mask", "stack"):
+    _add(f"roots_k70_{_algorithm}", _many(_algorithm), O.roots(O.CORPUS, _MANY))
+
+
 def _scoped(spark: SparkSession, sf_dir: str) -> DataFrame:
     index = _index(spark, sf_dir, "trade")
     return answers.dotted(engines.roots(index, workloads.given(spark, TRADE_ASKED), "mask", scope=5), index.ids)
@@ -264,23 +324,19 @@ def _lcas(method: str, tree: str, asked: dict | None, cells: list | None) -> Que
 
 
 _add("all_lca_walk", _lcas("walk", "corpus", None, CELLS), O.all_lcas(O.CORPUS, O.natural(CELLS, 5)))
-_add("all_lca_walk_trade", _lcas("walk", "trade", TRADE_ASKED, None), O.all_lcas(O.TRADE, O.given(TRADE_ASKED)))
+_add("all_lca_walk_trade", _lcas("walk", "trade", TRADE_ASKED, None), O.all_lcas(O.TRADE, O.given(TRADE_ASKED), fold=False))
 _add("all_lca_mask", _lcas("mask", "corpus", None, CELLS), O.all_lcas(O.CORPUS, O.natural(CELLS, 5)))
 _add("all_lca_brute", _lcas("brute", "corpus", None, FEW), O.all_lcas(O.CORPUS, O.natural(FEW, 5)))
 _add("school_all_lca", _lcas("walk", "school", SCHOOL_ASKED, None), O.all_lcas(O.school_posts(trees.SCHOOL), O.given(SCHOOL_ASKED)))
 
 # --- workloads ---
 
-SCALE = 1000
-W8 = workloads.two_words(1_000, SCALE) + workloads.two_words(10_000, SCALE)
-W9 = workloads.growing_count(10_000, SCALE, (2, 3, 4))
-W10 = workloads.equal(10_000, SCALE, (2, 3, 4))
-for _name, _cells in (("w8", W8), ("w9", W9), ("w10", W10)):
-    _corpus_roots(f"workload_{_name}", _cells, 40, algorithm="auto")
+#: The whole grids at the scale of the tables that the SQL is run on; the queries take the scale from the table.
+SCALE = 100
 
 
-def _grid(name: str) -> Query:
-    """The experiment's whole grid at the scale of the table.  No oracle: the SQL takes its cells as constants."""
+def _workload(name: str) -> Query:
+    """An experiment's whole grid: every small by large list, 2 to 5 lists, 40 queries a cell."""
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         index = _index(spark, sf_dir, "corpus")
@@ -291,11 +347,22 @@ def _grid(name: str) -> Query:
     return query
 
 
-for _name in ("w8", "w9", "w10"):
-    _add(f"workload_{_name}_grid", _grid(_name), None)
+def _lengths(name: str) -> Query:
+    """How many queries of each cell found words, and how long their lists are."""
 
-PLANTED = [(100, 1), (1000, 1), (1000, 2), (3000, 1)]
-PLANTED_ASKED = {1: ["p100x1", "p1000x1"], 2: ["p100x1", "p3000x1"], 3: ["p1000x1", "p1000x2"], 4: ["p100x1", "p1000x1", "p1000x2", "p3000x1"]}
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        freq = cut(_index(spark, sf_dir, "corpus").freq)
+        return workloads.lengths(freq, workloads.natural(freq, workloads.grids(workloads.scale_of(freq))[name], 40))
+
+    return query
+
+
+for _name, _cells in workloads.grids(SCALE).items():
+    _add(f"workload_{_name}", _workload(_name), O.roots(O.CORPUS, O.natural(_cells, 40)))
+    _add(f"workload_{_name}_lengths", _lengths(_name), f"WITH {O.CORPUS},\n{O.natural(_cells, 40)}\nSELECT CAST((query_id - 1) // 1000 AS INT) AS cell, count(DISTINCT query_id) AS queries, count(*) AS words, avg(n) AS mean_n, min(n) AS min_n, max(n) AS max_n FROM asked JOIN freq USING (word) GROUP BY 1")
+
+PLANTED = [(10, 1), (100, 1), (1000, 1), (1000, 2), (10000, 1), (10000, 2)]
+PLANTED_ASKED = {1: ["p100x1", "p1000x1"], 2: ["p10x1", "p10000x1"], 3: ["p1000x1", "p1000x2"], 4: ["p100x1", "p1000x1", "p1000x2", "p10000x1"], 5: ["p10000x1", "p10000x2"], 6: ["p10x1", "p100x1", "p1000x1", "p10000x1", "p10000x2"]}
 
 
 def _planted(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -367,13 +434,13 @@ def _scopes(operator: str) -> Query:
     def use(a: DataFrame, ix: indexes.TreeIndex, b: engines.Batch) -> DataFrame:
         up = lambda q: a.where(F.col("query_id") == q).where("depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer"))
         left, right = up(1), up(3)
-        return {"union": lambda: left.union(right).distinct(), "intersect": lambda: left.intersect(right), "except": lambda: left.exceptAll(right).distinct()}[operator]()
+        return {"union": lambda: left.union(right).distinct(), "intersect": lambda: left.intersect(right), "intersect_all": lambda: left.intersectAll(right), "except_all": lambda: left.exceptAll(right)}[operator]()
 
     return _with_trade(use)
 
 
-for _operator in ("union", "intersect"):
-    _add(f"scope_{_operator}", _scopes(_operator), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 {_operator.upper()} SELECT customer FROM c WHERE query_id = 3")
+for _operator in ("union", "intersect", "intersect_all", "except_all"):
+    _add(f"scope_{_operator}", _scopes(_operator), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 {_operator.upper().replace('_', ' ')} SELECT customer FROM c WHERE query_id = 3")
 _add("scope_except", _with_trade(lambda a, ix, b: a.where("query_id = 1 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")).subtract(a.where("query_id = 3 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")))), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 EXCEPT SELECT customer FROM c WHERE query_id = 3")
 
 # --- costs ---
@@ -406,6 +473,29 @@ def _cost_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("cost_blocks", _cost_blocks, f"WITH {O.CORPUS},\n{O.natural(CELLS, 5)},\n{_ORDERED}, r AS (SELECT word, path, (row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS b FROM posts WHERE word IN (SELECT word FROM sized)), starts AS (SELECT word, b, min(path) AS first FROM r GROUP BY 1, 2), lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0), hit AS (SELECT l.query_id, s.word, coalesce(max(CASE WHEN t.first <= l.path THEN b END), 0) AS b FROM lead l JOIN sized s ON s.query_id = l.query_id AND s.i > 0 JOIN starts t ON t.word = s.word GROUP BY l.query_id, s.word, l.path), touched AS (SELECT query_id, count(DISTINCT (word, b)) AS touched FROM hit GROUP BY 1) SELECT CAST(query_id AS INT) AS query_id, touched, CAST(blocks AS BIGINT) AS blocks FROM touched JOIN (SELECT query_id, sum(ceil(n / 200)) AS blocks FROM sized WHERE i > 0 GROUP BY 1) USING (query_id)")
 
+
+
+def _probe_lookups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """On lists of many blocks: probes of the probe engine, the blocks that they open, and all blocks of those lists."""
+    index = _index(spark, sf_dir, "corpus")
+    batch = engines.Batch(index, _natural(index, LONG, 3))
+    hit = match.match_directory(batch.probes(), batch.words.where("i > 0").select("query_id", "i", "word"), index.directory, index.blocks, index.ids)
+    touched = hit.groupBy("query_id").agg(F.count(F.lit(1)).alias("lookups"), F.countDistinct("word", "block_no").alias("touched"))
+    every = batch.words.where("i > 0").groupBy("query_id").agg(F.sum(F.ceil(F.col("n") / costs.BLOCK)).alias("blocks"))
+    return touched.join(every, "query_id").select("query_id", "lookups", "touched", "blocks")
+
+
+_add("cost_probe_lookups", _probe_lookups, f"WITH {O.CORPUS},\n{O.natural(LONG, 3)},\n{_ORDERED}, r AS (SELECT word, path, (row_number() OVER (PARTITION BY word ORDER BY path) - 1) // 200 AS b FROM posts WHERE word IN (SELECT word FROM sized)), starts AS (SELECT word, b, min(path) AS first FROM r GROUP BY 1, 2), lead AS (SELECT query_id, path FROM sized JOIN posts USING (word) WHERE i = 0), hit AS (SELECT l.query_id, s.word, coalesce(max(CASE WHEN t.first <= l.path THEN b END), 0) AS b FROM lead l JOIN sized s ON s.query_id = l.query_id AND s.i > 0 JOIN starts t ON t.word = s.word GROUP BY l.query_id, s.word, l.path), touched AS (SELECT query_id, count(*) AS lookups, count(DISTINCT (word, b)) AS touched FROM hit GROUP BY 1) SELECT CAST(query_id AS INT) AS query_id, lookups, touched, CAST(blocks AS BIGINT) AS blocks FROM touched JOIN (SELECT query_id, sum(ceil(n / 200)) AS blocks FROM sized WHERE i > 0 GROUP BY 1) USING (query_id)")
+
+
+def _cursor_reads(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Members of the other lists that a cursor passes before the lead list has run out, against all of them."""
+    index = _index(spark, sf_dir, "corpus")
+    return costs.cursor_reads(engines.Batch(index, _natural(index, CELLS, 5)))
+
+
+_add("cost_cursor_reads", _cursor_reads, f"WITH {O.CORPUS},\n{O.natural(CELLS, 5)},\n{_ORDERED}, h AS (SELECT query_id, i, path FROM sized JOIN posts USING (word)), stop AS (SELECT query_id, max(path) AS last FROM h WHERE i = 0 GROUP BY 1) SELECT CAST(query_id AS INT) AS query_id, CAST(i AS INT) AS i, count(*) FILTER (path < last) + least(count(*) FILTER (path >= last), 1) AS read, count(*) AS n FROM h JOIN stop USING (query_id) WHERE i > 0 GROUP BY query_id, i")
+
 # --- events ---
 
 

@@ -71,6 +71,25 @@ class TreeIndex:
         """words, postings, blocks and ids per block."""
         return self.directory.agg(F.countDistinct("word").alias("words"), F.sum("n").alias("postings"), F.count(F.lit(1)).alias("blocks"), F.avg("n").alias("ids_per_block"))
 
+    def tiles(self, n: int) -> DataFrame:
+        """(word, n, place, tile): words from the most to the least frequent, in ``n`` tiles of equal size, the first ones larger by one.
+
+        Places are counted by length and by the words' first letters, so no window holds the vocabulary.
+        """
+        letters = F.substring("word", 1, 2)
+        own = self.freq.withColumn("letters", letters)
+        groups = own.groupBy("n", "letters").agg(F.count(F.lit(1)).alias("c"))
+        lengths = groups.groupBy("n").agg(F.sum("c").alias("t"))
+        upto = lambda c, by, *order: F.sum(c).over(Window.partitionBy(*by).orderBy(*order)) - F.col(c)
+        # different lengths are few: s of them need s * (s + 1) / 2 postings
+        lengths = lengths.select("n", upto("t", [], F.desc("n")).alias("longer"), F.sum("t").over(Window.partitionBy()).alias("all"))
+        groups = groups.select("n", "letters", upto("c", ["n"], "letters").alias("before"))
+        inside = F.row_number().over(Window.partitionBy("n", "letters").orderBy("word"))
+        placed = own.withColumn("inside", inside).join(groups, ["n", "letters"]).join(F.broadcast(lengths), "n").withColumn("place", F.col("inside") + F.col("before") + F.col("longer"))
+        size, extra = F.floor(F.col("all") / n), F.col("all") % n
+        tile = F.when(F.col("place") <= extra * (size + 1), F.floor((F.col("place") - 1) / (size + 1))).otherwise(extra + F.floor((F.col("place") - 1 - extra * (size + 1)) / F.greatest(size, F.lit(1))))
+        return placed.select("word", "n", "place", (tile + 1).cast("int").alias("tile"))
+
     def lists(self, core: bool = False) -> DataFrame:
         return self.core if core else self.postings
 

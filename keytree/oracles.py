@@ -99,21 +99,29 @@ def natural(cells: list[tuple[int, ...]], n: int) -> str:
     return f"{FREQ},\n{bands},\nplanned AS ({' UNION ALL '.join(parts)}),\nasked AS (SELECT query_id, word FROM planned WHERE query_id IN (SELECT query_id FROM planned GROUP BY query_id HAVING count(*) = any_value(size)))"
 
 
-#: Numbered keywords of every query, and the postings on its lists.
-HITS = """numbered AS (SELECT query_id, word, row_number() OVER (PARTITION BY query_id ORDER BY word) - 1 AS i, count(*) OVER (PARTITION BY query_id) AS k FROM (SELECT DISTINCT query_id, word FROM asked)),
-hits AS (SELECT query_id, k, i, 1::BIGINT << i AS bit, path FROM numbered JOIN posts USING (word)),
-above AS (SELECT query_id, k, i, bit, len(path) AS of, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS node FROM hits),
-masks AS (SELECT query_id, k, node, bit_or(bit) AS mask, bit_or(CASE WHEN of = len(node) THEN bit ELSE 0 END) AS own FROM above GROUP BY query_id, k, node),
-every AS (SELECT * FROM masks WHERE mask = (1::BIGINT << k) - 1)"""
-ROOTS = "roots AS (SELECT query_id, node FROM every e WHERE NOT EXISTS (SELECT 1 FROM every c WHERE c.query_id = e.query_id AND len(c.node) > 1 AND c.node[1:len(c.node) - 1] = e.node))"
-#: The same by EXISTS over pairs of nodes and postings, for engines that use masks themselves.
+#: Nodes with every keyword of a query at or below them, by counting different keywords: no masks, which engines use.
+HITS = """numbered AS (SELECT query_id, word, count(*) OVER (PARTITION BY query_id) AS k FROM (SELECT DISTINCT query_id, word FROM asked)),
+hits AS (SELECT query_id, k, word, path FROM numbered JOIN posts USING (word)),
+above AS (SELECT query_id, k, word, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS node FROM hits),
+every AS (SELECT query_id, k, node FROM above GROUP BY query_id, k, node HAVING count(DISTINCT word) = k)"""
+#: Those that are no proper prefix of another one.
+ROOTS = """higher AS (SELECT DISTINCT query_id, unnest(list_transform(range(1, len(node)), lambda d: node[1:d])) AS node FROM every),
+roots AS (SELECT query_id, node FROM every e WHERE NOT EXISTS (SELECT 1 FROM higher h WHERE h.query_id = e.query_id AND h.node = e.node))"""
+#: The same by EXISTS over pairs of nodes and postings, as the declarative query states it.
 NESTED = """numbered AS (SELECT DISTINCT query_id, word FROM asked),
 hits AS (SELECT query_id, word, path FROM numbered JOIN posts USING (word)),
 nodes AS (SELECT DISTINCT query_id, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS node FROM hits),
 every AS (SELECT query_id, node FROM nodes v WHERE NOT EXISTS (SELECT 1 FROM numbered q WHERE q.query_id = v.query_id AND NOT EXISTS (SELECT 1 FROM hits h WHERE h.query_id = v.query_id AND h.word = q.word AND h.path[1:len(v.node)] = v.node))),
 roots AS (SELECT query_id, node FROM every v WHERE NOT EXISTS (SELECT 1 FROM every c WHERE c.query_id = v.query_id AND len(c.node) > len(v.node) AND c.node[1:len(v.node)] = v.node))"""
-LCAS = """families AS (SELECT query_id, node[1:len(node) - 1] AS node, count(*) AS children FROM masks WHERE len(node) > 1 GROUP BY 1, 2),
-lcas AS (SELECT e.query_id, e.node FROM every e LEFT JOIN families f ON f.query_id = e.query_id AND f.node = e.node WHERE own <> 0 OR (k > 1 AND children >= 2))"""
+#: Every LCA as the definition has it: the nodes of one list, folded with each node of the next.
+LCAS = """placed AS (SELECT query_id, k, word, path, dense_rank() OVER (PARTITION BY query_id ORDER BY word) AS i FROM hits),
+folded AS (SELECT query_id, k, i, path AS node FROM placed WHERE i = 1
+  UNION SELECT f.query_id, f.k, p.i, f.node[1:len(list_filter(range(1, least(len(f.node), len(p.path)) + 1), lambda d: f.node[1:d] = p.path[1:d]))] FROM folded f JOIN placed p ON p.query_id = f.query_id AND p.i = f.i + 1),
+lcas AS (SELECT query_id, node FROM folded WHERE i = k)"""
+#: For lists too long to fold: a node with all keywords that holds one itself or has hits below two children.
+LCAS_BY_CHILD = """sides AS (SELECT h.query_id, e.k, e.node, count(DISTINCT h.path[1:len(e.node) + 1]) AS children, bool_or(len(h.path) = len(e.node)) AS own
+  FROM every e JOIN (SELECT query_id, path, unnest(list_transform(range(1, len(path) + 1), lambda d: path[1:d])) AS up FROM hits) h ON h.query_id = e.query_id AND h.up = e.node GROUP BY 1, 2, 3),
+lcas AS (SELECT query_id, node FROM sides WHERE own OR (k > 1 AND children >= 2))"""
 SHOW = "SELECT CAST(query_id AS INT) AS query_id, array_to_string(node, '.') AS dewey, CAST(len(node) AS INT) AS depth FROM "
 
 
@@ -121,5 +129,5 @@ def roots(tree: str, asked: str, final: str = SHOW + "roots", nested: bool = Fal
     return f"WITH {tree},\n{asked},\n{NESTED if nested else HITS + ',' + chr(10) + ROOTS}\n{final}"
 
 
-def all_lcas(tree: str, asked: str) -> str:
-    return f"WITH {tree},\n{asked},\n{HITS},\n{LCAS}\n{SHOW}lcas"
+def all_lcas(tree: str, asked: str, fold: bool = True) -> str:
+    return f"WITH {'RECURSIVE ' if fold else ''}{tree},\n{asked},\n{HITS},\n{LCAS if fold else LCAS_BY_CHILD}\n{SHOW}lcas"

@@ -32,6 +32,14 @@ def closed_form(batch: Batch, block: int = BLOCK) -> DataFrame:
     return out.select("query_id", F.col("k").cast("int").alias("k"), "n_min", "n_max", "e.engine", *[F.col(f"e.{c}").cast("long").alias(c) for c in ("blocks", "lca_ops", "deeper_ops", "comparisons")])
 
 
+def cursor_reads(batch: Batch) -> DataFrame:
+    """(query_id, i, read, n): members of each further list up to the first one at or after the last lead node, where a cursor stops, and all members."""
+    stop = batch.lead.groupBy("query_id").agg(F.max("key").alias("last"))
+    rows = batch.others.join(F.broadcast(stop) if batch.small else stop, "query_id")
+    passed = F.count_if(F.col("key") < F.col("last")) + F.least(F.count_if(F.col("key") >= F.col("last")), F.lit(1))
+    return rows.groupBy("query_id", "i").agg(passed.alias("read"), F.count(F.lit(1)).alias("n"))
+
+
 def counted(lists: list[list[tuple[int, ...]]], engine: str, buffer: int | None = None, block: int = BLOCK) -> dict:
     """Operations that a kernel makes on one query's sorted lists (shortest first)."""
     counts: Counter = Counter()

@@ -68,6 +68,12 @@ def natural(freq: DataFrame, cells: list[Cell], n_queries: int = 40) -> DataFram
     return whole.select("query_id", "cell", F.transform("w", lambda x: x["word"]).alias("words"))
 
 
+def lengths(freq: DataFrame, queries: DataFrame) -> DataFrame:
+    """(cell, queries, words, mean_n, min_n, max_n): how many queries of a cell found words, and the lengths of their lists."""
+    words = queries.select("query_id", "cell", F.explode("words").alias("word")).join(freq, "word")
+    return words.groupBy("cell").agg(F.countDistinct("query_id").alias("queries"), F.count(F.lit(1)).alias("words"), F.avg("n").alias("mean_n"), F.min("n").alias("min_n"), F.max("n").alias("max_n"))
+
+
 def planted(nodes: DataFrame, sizes: list[tuple[int, int]], tag: str) -> DataFrame:
     """(word, path): for each (f, j) the word p{f}x{j} on the f nodes of a tag with the smallest digest, so lists are independent."""
     at = F.concat_ws(".", F.col("path").cast("array<string>"))
