@@ -25,11 +25,17 @@ def walk(batch: Batch, strategy: str = "window", check: str = "exact") -> DataFr
     stops = with_following(roots.select("query_id", "key", "depth"), ["query_id"], ids).withColumn("stop", F.coalesce(ids.lca_depth(F.col("key"), F.col("depth"), F.col("after.key"), F.col("after.depth")), F.lit(0)))
     steps = F.explode(ids.path(F.col("key"), F.col("depth"), F.col("stop") + 1, F.col("depth") - 1)).alias("v")
     above = stops.select("query_id", "key", steps).select("query_id", F.col("v.key").alias("v"), F.col("v.depth").alias("dv"), ids.prefix(F.col("key"), F.col("v.depth") + 1).alias("child"))
+    return own.unionByName(roots).unionByName(passing(batch, above, strategy, check)).distinct()
+
+
+def passing(batch: Batch, above: DataFrame, strategy: str = "window", check: str = "exact") -> DataFrame:
+    """(query_id, key, depth): those of ``above`` (query_id, v, dv, child), ancestors of smallest roots through a child, that are LCAs."""
+    ids = batch.ids
     above = above.withColumn("uncle", ids.next_sibling(F.col("child"), F.col("dv") + 1))
     lists = batch.words.select("query_id", "i")
     tests = cut(above.join(F.broadcast(lists) if batch.small else lists, "query_id"))
     asked = tests.select("query_id", "i", F.col("v").alias("key"), F.col("dv").alias("depth")).unionByName(tests.select("query_id", "i", F.col("uncle").alias("key"), (F.col("dv") + 1).alias("depth"))).distinct()
-    found = (match.match_theta if strategy == "theta" else lambda p, m, i: match.match_window(p, m, i))(asked, batch.rows.select("query_id", "i", "key", "depth"), ids)
+    found = (match.match_theta if strategy == "theta" else match.match_window)(asked, batch.rows.select("query_id", "i", "key", "depth"), ids)
     right = found.groupBy("query_id", "i", "key").agg(F.first("right").alias("right"))
     of_v = right.select("query_id", "i", F.col("key").alias("v"), F.col("right").alias("r_v"))
     of_uncle = right.select("query_id", "i", F.col("key").alias("uncle"), F.col("right").alias("r_u"))
@@ -41,8 +47,7 @@ def walk(batch: Batch, strategy: str = "window", check: str = "exact") -> DataFr
         before = F.coalesce((F.col("r_v.key") != F.col("v")) & (F.col("r_v.key") < F.col("uncle")) & (F.col("r_v.key") != F.col("child")), F.lit(False))
     else:
         raise ValueError("check must be exact or printed")
-    passed = judged.groupBy("query_id", "v", "dv").agg(F.max(before | beside).alias("ok")).where("ok").select("query_id", F.col("v").alias("key"), F.col("dv").alias("depth"))
-    return own.unionByName(roots).unionByName(passed).distinct()
+    return judged.groupBy("query_id", "v", "dv").agg(F.max(before | beside).alias("ok")).where("ok").select("query_id", F.col("v").alias("key"), F.col("dv").alias("depth"))
 
 
 def mask(batch: Batch) -> DataFrame:

@@ -47,8 +47,10 @@ def to_json(answers: DataFrame, nodes: DataFrame, ids: Ids) -> DataFrame:
 
 
 def to_html(answers: DataFrame, nodes: DataFrame, ids: Ids, max_nodes: int = 1000) -> list[str]:
-    """Answer trees as nested lists, for display."""
-    rows = subtrees(answers, nodes, ids).orderBy("query_id", "answer", "key").limit(max_nodes).collect()
+    """Answer trees as nested lists, for display; more than ``max_nodes`` nodes are an error, as they come to the driver."""
+    rows = subtrees(answers, nodes, ids).orderBy("query_id", "answer", "key").limit(max_nodes + 1).collect()
+    if len(rows) > max_nodes:
+        raise ValueError(f"the answers have more than {max_nodes} nodes; take fewer with first(), or raise max_nodes")
     out: list[str] = []
     current, depth, parts = None, 0, []
     for r in rows:

@@ -106,7 +106,7 @@ class TreeIndex:
 
         def put(name: str, rows: DataFrame, order: str) -> DataFrame:
             placed = rows.withColumn("word_bucket", word_bucket()).repartitionByRange("word_bucket", "word", order).sortWithinPartitions("word_bucket", "word", order)
-            placed.write.partitionBy("word_bucket").parquet(f"{path}/{name}")
+            placed.write.options(**storage(self.ids.kind)).partitionBy("word_bucket").parquet(f"{path}/{name}")
             return spark.read.schema(placed.schema).parquet(f"{path}/{name}")
 
         # postings are built once; everything else is derived from what was written
@@ -128,6 +128,11 @@ class TreeIndex:
         return TreeIndex(ids, spark.read.parquet(f"{path}/postings"), None, meta["block_size"], stored)
 
 
+def storage(kind: str) -> dict[str, str]:
+    """Parquet options: sorted packed ids are kept as differences."""
+    return {"parquet.writer.version": "PARQUET_2_0", "parquet.enable.dictionary#key": "false"} if kind == "packed" else {}
+
+
 def word_bucket() -> Column:
     return F.pmod(F.xxhash64("word"), F.lit(WORD_BUCKETS)).cast("int")
 

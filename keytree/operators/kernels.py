@@ -208,13 +208,21 @@ def is_lca(v: Path, child: Path, lists: list[list[Path]], check: str = "exact")
     return False
 
 
+def all_lcas_stream(lists: list[list[Path]], check: str = "exact", buffer: int | None = None) -> Iterator[Path]:
+    """Smallest roots as they come, each followed by those of its ancestors that no later root lies below and that pass the check."""
+    if len(lists) == 1:
+        yield from sorted(set(lists[0]))
+        return
+    before: Path | None = None
+    for r in eager_roots(lists, buffer):
+        if before is not None:
+            yield from (before[:d] for d in range(len(before) - 1, len(lca(before, r)), -1) if is_lca(before[:d], before[: d + 1], lists, check))
+        yield r
+        before = r
+    if before is not None:
+        yield from (before[:d] for d in range(len(before) - 1, 0, -1) if is_lca(before[:d], before[: d + 1], lists, check))
+
+
 def all_lcas_walk(lists: list[list[Path]], check: str = "exact") -> list[Path]:
     """Smallest roots, and those of their ancestors, each examined once, that pass the check."""
-    if len(lists) == 1:
-        return sorted(set(lists[0]))
-    roots = list(eager_roots(lists))
-    out = set(roots)
-    for r, nxt in zip(roots, [*roots[1:], None]):
-        stop = len(lca(r, nxt)) if nxt is not None else 0
-        out.update(r[:d] for d in range(stop + 1, len(r)) if is_lca(r[:d], r[: d + 1], lists, check))
-    return sorted(out)
+    return sorted(all_lcas_stream(lists, check))

@@ -11,6 +11,7 @@ from keytree.functions.tokens import normalise
 from keytree.operators import all_lca, engines
 from keytree.operators.answers import dotted
 from keytree.operators.index import TreeIndex
+from keytree.operators.kernels import lca
 from keytree.plans.costs import predicted
 
 
@@ -32,9 +33,11 @@ class KeywordEngine:
     def iter_answers(self, words: list[str], buffer: int = 256) -> Iterator[tuple[str, int]]:
         """Answers in document order while the lead list is read in ranges of ``buffer`` nodes.
 
-        A range is a job of its own; its last answer waits for the next range,
-        which may show it to be an ancestor.
+        A range is a job of its own, which opens only the blocks that its nodes hit;
+        its last answer waits for the next range, which may show it to be an ancestor.
         """
+        if buffer < 1:
+            raise ValueError("a buffer holds at least one node")
         batch = engines.Batch(self.index, self._query(words))
         ids = self.index.ids
         lead = batch.lead.select("key").distinct()
@@ -49,7 +52,7 @@ class KeywordEngine:
             own.__dict__.update(batch.__dict__)
             inside = F.col("key") <= F.lit(ahead["hi"]) if low is None else (F.col("key") > F.lit(low)) & (F.col("key") <= F.lit(ahead["hi"]))
             own.rows = batch.rows.where((F.col("i") > 0) | inside)
-            found = dotted(engines.props(own, "window").orderBy("key"), ids).toLocalIterator()
+            found = dotted(engines.props(own, "directory"), ids).toLocalIterator()
             for row in sorted(found, key=lambda r: tuple(map(int, r["dewey"].split(".")))):
                 path = tuple(map(int, row["dewey"].split(".")))
                 if pending is not None:
@@ -64,6 +67,35 @@ class KeywordEngine:
         if pending is not None:
             yield pending[:2]
 
+    def iter_lcas(self, words: list[str], buffer: int = 256) -> Iterator[tuple[str, int]]:
+        """All LCAs while the smallest roots are found: ``buffer`` roots, then those of their ancestors that no later root lies below."""
+        batch = engines.Batch(self.index, self._query(words))
+        held: list[tuple[int, ...]] = []
+
+        def above(last: tuple[int, ...] | None) -> Iterator[tuple[str, int]]:
+            """LCAs over the held roots; ``last`` is the root that follows them."""
+            rows = []
+            for r, nxt in zip(held, [*held[1:], last]):
+                stop = len(lca(r, nxt)) if nxt is not None else 0
+                rows += [(0, list(r[:d]), d, list(r[: d + 1])) for d in range(stop + 1, len(r))]
+            if rows and batch.most > 1:
+                ids = self.index.ids
+                asked = self.spark.createDataFrame(rows, "query_id int, v array<long>, dv int, child array<long>").withColumn("v", ids.pack(F.col("v"))).withColumn("child", ids.pack(F.col("child")))
+                for row in dotted(all_lca.passing(batch, asked), ids).collect():  # at most depth x buffer rows
+                    yield row["dewey"], row["depth"]
+
+        if batch.most == 1:  # every node of the one list
+            yield from ((r["dewey"], r["depth"]) for r in dotted(batch.lead.orderBy("key"), self.index.ids).toLocalIterator())
+            return
+        for dewey, depth in self.iter_answers(words, buffer):
+            yield dewey, depth
+            path = tuple(map(int, dewey.split(".")))
+            if len(held) >= buffer:
+                yield from above(path)
+                held = []
+            held.append(path)
+        yield from above(None)
+
     def explain(self, words: list[str]) -> dict:
         """List order, lead list, estimated costs and the engine that auto takes."""
         batch = engines.Batch(self.index, self._query(words))

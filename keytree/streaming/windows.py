@@ -8,10 +8,14 @@ masks per window and user, so the state is bounded by the watermark.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.query import StreamingQuery
+from pyspark.sql.streaming.state import GroupState
 
 from keytree.sources.trees import event_nodes
 
@@ -60,3 +64,43 @@ def near(events: DataFrame, first: str, second: str, minutes: int = 10) -> DataF
     b = own.where(F.col("event_type") == second).select("user_id", F.col("event_id").alias("b"), F.col("ts").alias("tb"), bucket.alias("slot"))
     gap = F.abs(F.unix_micros("ta") - F.unix_micros("tb"))
     return a.join(b, ["user_id", "slot"]).where((gap <= 60_000_000 * minutes) & (F.col("a") != F.col("b"))).select("user_id", "a", "b")
+
+
+def first_roots(events: DataFrame, words: list[str], length: str = "1 hour", watermark: str = "1 hour") -> DataFrame:
+    """(start, user_id, event_id): the event by which a user's tumbling window first holds every keyword, told at once.
+
+    The state of a window and user is one mask of keywords; the watermark ends it.
+    Late events beyond the watermark are dropped by it.
+    """
+    if not 0 < len(words) <= 62:
+        raise ValueError("a query of this stream has 1 to 62 keywords")
+    full = (1 << len(words)) - 1
+    bits = [F.when(F.array_contains("words", w), F.lit(1 << i).cast("long")).otherwise(F.lit(0).cast("long")) for i, w in enumerate(words)]
+    leaves = event_nodes(events).withWatermark("ts", watermark).withColumn("mask", reduce(Column.bitwiseOR, bits)).where("mask != 0")
+    leaves = leaves.select(F.window("ts", length).alias("w"), "user_id", F.col("src.id").alias("event_id"), "ts", "mask").select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "user_id", "event_id", "ts", "mask")
+
+    def run(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
+        seen = state.get[0] if state.exists else 0
+        for rows in batches:
+            for row in rows.sort_values(["ts", "event_id"]).itertuples():
+                if seen == full:
+                    break
+                seen |= row.mask
+                if seen == full:
+                    yield pd.DataFrame({"start": [key[0]], "user_id": [key[1]], "event_id": [row.event_id]})
+        state.update((seen,))
+        state.setTimeoutTimestamp(max(int(key[2].timestamp() * 1000), state.getCurrentWatermarkMs() + 1))
+
+    return leaves.groupBy("start", "user_id", "end").applyInPandasWithState(run, "start timestamp, user_id long, event_id long", "mask long", "append", "EventTimeTimeout")
+
+
+def append_postings(postings: DataFrame, path: str, checkpoint: str) -> StreamingQuery:
+    """Writes a stream of postings by batches, each under its own number, so that a repeated batch replaces itself."""
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return postings.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -45,7 +45,7 @@ def answers(found, ids):
 
 @pytest.mark.parametrize("options", [
     {"algorithm": "declarative"}, {"algorithm": "mask"}, {"algorithm": "stack"}, {"algorithm": "chain"}, {"algorithm": "auto"}, {"algorithm": "probe", "buffer": 3}, {"algorithm": "cursor", "buffer": 1},
-    {"algorithm": "props", "strategy": "theta"}, {"algorithm": "props", "strategy": "presence", "order": "given"}, {"algorithm": "probe", "lists": "core"},
+    {"algorithm": "fold"}, {"algorithm": "pairwise"}, {"algorithm": "declarative_nested"}, {"algorithm": "props", "strategy": "theta"}, {"algorithm": "props", "strategy": "presence", "order": "given"}, {"algorithm": "probe", "lists": "core"},
 ], ids=str)
 def test_engines(case, packed, options):
     assert answers(engines.roots(packed, case[1], **options), packed.ids) == case[2]
@@ -55,8 +55,8 @@ def test_engines(case, packed, options):
 def test_other_encodings(case, kind):
     ix = index.build(case[0], kind, block_size=4)
     assert ix.ids.kind == kind
-    assert answers(engines.roots(ix, case[1], "props"), ix.ids) == case[2]
-    assert answers(engines.roots(ix, case[1], "stack"), ix.ids) == case[2]
+    for algorithm in ("props", "stack", "cursor", "probe"):
+        assert answers(engines.roots(ix, case[1], algorithm), ix.ids) == case[2]
     assert answers(all_lca.all_lcas(ix, case[1], "mask"), ix.ids) == case[3]
 
 
@@ -90,6 +90,8 @@ def test_engine_front(spark):
     engine = KeywordEngine(index.build(trees.school(spark)))
     assert {r["dewey"] for r in engine.search(["John", "BEN", "class"], "mask").collect()} == {"0.1.1", "0.1.2"}
     assert [d for d, _ in engine.iter_answers(["john", "ben"], 2)] == ["0.1.1", "0.1.2", "0.2.0.0"]
+    assert {d for d, _ in engine.iter_lcas(["john", "ben"], 2)} == {"0", "0.1", "0.1.1", "0.1.2", "0.2.0.0"}
+    assert [d for d, _ in engine.iter_lcas(["class"])] == ["0.1.0", "0.1.1", "0.1.2", "0.1.3", "0.1.4"]
     told = engine.explain(["john", "class"])
     assert told["lead"] in ("john", "class") and told["engine"] == "cursor"
     assert engine.sql("select n from freq where word = 'ben'").first()["n"] == 5
@@ -192,4 +194,64 @@ def test_workload_grids_follow_the_table(spark):
     assert {c for c in cells["w8"]} == {(a, b) for a in (10, 100, 1_000, 10_000) for b in (10, 100, 1_000, 10_000, 100_000) if b >= a}
     assert set(cells["w9"]) == {(f, *[100_000] * (k - 1)) for f in (10, 100, 1_000, 10_000) for k in (2, 3, 4, 5)}
     assert set(cells["w10"]) == {(f,) * k for f in workloads.LADDER for k in (2, 3, 4, 5)}
-    assert {f"workload_{n}_grid" for n in cells} <= set(QUERIES) and not {f"workload_{n}_grid" for n in cells} & set(ORACLE_SQL)
+    assert {f"workload_{n}" for n in cells} <= set(QUERIES) and {f"workload_{n}" for n in cells} <= set(ORACLE_SQL)
+
+
+@pytest.mark.parametrize("k", [62, 63, 70, 130])
+def test_more_keywords_than_a_mask_word_holds(spark, k):
+    words = {f"w{i}": [f"0.0.{i}", f"0.1.{i}"] if i else ["0.0.0", "0.1.0", "0.2.0"] for i in range(k)}
+    ix = index.build(trees.from_lists(spark, words))
+    asked = workloads.given(spark, {1: sorted(words), 2: ["w0", "w1"]})
+    want = {(1, "0.0"), (1, "0.1"), (2, "0.0"), (2, "0.1")}
+    assert answers(engines.roots(ix, asked, "mask"), ix.ids) == answers(engines.roots(ix, asked, "stack"), ix.ids) == want
+    assert answers(all_lca.all_lcas(ix, asked, "mask"), ix.ids) == want | {(1, "0"), (2, "0")}
+
+
+def test_neighbours_across_coarse_ranges_and_beyond_the_broadcast(case, packed, monkeypatch):
+    monkeypatch.setattr("keytree.functions.ids.COARSE_BITS", 1)
+    monkeypatch.setattr(match, "BROADCAST_BLOCKS", 0)
+    batch = engines.Batch(packed, case[1])
+    show = lambda found: {(r["query_id"], r["i"], r["key"], r["left"] and r["left"]["key"], r["right"] and r["right"]["key"]) for r in found.collect()}
+    want = show(match.match_theta(batch.probes(), batch.others, packed.ids))
+    for level in (2, 3):
+        assert show(match.match_window(batch.probes(), batch.others, packed.ids, level)) == want
+        assert show(match.match_cursor(batch.probes(), batch.others, packed.ids, level)) == want
+    words = batch.words.where("i > 0").select("query_id", "i", "word")
+    assert show(match.match_directory(batch.probes(), words, packed.directory, packed.blocks, packed.ids)) == want
+
+
+def test_engines_agree_on_web_pages(spark, tmp_path):
+    pages = [(i, "u", f"<div><p class='x{i % 3}'>red fox {i}</p><ul><li>blue</li><li>red</li></ul></div><footer>fox</footer>") for i in range(12)]
+    spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    ix = index.build(trees.build(spark, str(tmp_path), "site"))
+    asked = workloads.given(spark, {1: ["red", "fox"], 2: ["blue", "footer"], 3: ["li", "x1"]})
+    found = [answers(engines.roots(ix, asked, a), ix.ids) for a in ("mask", "cursor", "declarative_nested")]
+    assert found[0] == found[1] == found[2] and len(found[0]) > 20
+
+
+def test_answers_as_html_are_whole_or_an_error(spark):
+    from keytree.operators import answers as shown
+
+    ix = index.build(trees.school(spark))
+    found = engines.roots(ix, workloads.given(spark, {1: ["john", "ben"]}), "mask")
+    assert len(shown.to_html(found, ix.nodes, ix.ids)) == 3
+    with pytest.raises(ValueError, match="more than 2 nodes"):
+        shown.to_html(found, ix.nodes, ix.ids, 2)
+
+
+def test_late_events_first_roots_and_batches(spark, tmp_path):
+    schema = "event_id long, ts string, user_id long, event_type string, value double, props string"
+    early = [(1, "2024-01-01 00:10:00", 7, "error", 1.0, "{}"), (2, "2024-01-01 00:20:00", 7, "purchase", 1.0, "{}"), (3, "2024-01-01 05:00:00", 7, "view", 1.0, "{}")]
+    late = [(4, "2024-01-01 00:30:00", 8, "error", 1.0, "{}"), (5, "2024-01-01 05:10:00", 8, "error", 1.0, "{}"), (6, "2024-01-01 05:20:00", 8, "purchase", 1.0, "{}"), (7, "2024-01-01 09:00:00", 9, "view", 1.0, "{}")]
+    for k, rows in enumerate((early, late)):
+        spark.createDataFrame(rows, schema).withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.parquet(str(tmp_path / "in" / str(k)))
+
+    def stream():
+        return spark.readStream.schema(spark.read.parquet(str(tmp_path / "in" / "0")).schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").option("latestFirst", "false").parquet(str(tmp_path / "in"))
+
+    query = windows.first_roots(stream(), ["error", "purchase"]).writeStream.format("memory").queryName("firsts").outputMode("append").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert {(r["user_id"], r["event_id"]) for r in spark.table("firsts").collect()} == {(7, 2), (8, 6)}
+    windows.append_postings(windows.stream_postings(stream()), str(tmp_path / "out"), str(tmp_path / "cp2")).awaitTermination()
+    kept = spark.read.parquet(str(tmp_path / "out")).where("word = 'error'").select("ts").collect()
+    assert len(kept) == 2  # the event at 00:30 came more than an hour behind

@@ -7,7 +7,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from keytree.operators.kernels import Cursor, Probe, all_lcas_brute, all_lcas_walk, covers, deeper, eager_roots, lca, roots_brute, stack_roots, without_ancestors
+from keytree.operators.kernels import Cursor, Probe, all_lcas_brute, all_lcas_stream, all_lcas_walk, covers, deeper, eager_roots, lca, roots_brute, stack_roots, without_ancestors
 from keytree.plans.costs import counted
 from keytree.sources.trees import SCHOOL, dotted
 
@@ -112,3 +112,38 @@ def test_covers_and_empty():
     assert list(eager_roots([[], [(0,)]])) == []
     with pytest.raises(ValueError):
         list(eager_roots([[(0,)]], 0))
+
+
+def test_a_cursor_stops_where_the_lead_runs_out():
+    """With no partner below 0.2, nothing sends the cursor over the class list past 0.1.2."""
+    made = []
+
+    class Watched(Cursor):
+        def __init__(self, *args):
+            super().__init__(*args)
+            made.append(self)
+
+    fewer = [b for b in BEN if b != dotted("0.2.0.0.1")]
+    assert show(eager_roots([JOHN, fewer, CLASS], 1, Watched)) == ["0.1.1", "0.1.2"]
+    assert show([made[1].members[made[1].at]]) == ["0.1.2"]
+
+
+@settings(max_examples=300, deadline=None)
+@given(lists, st.sampled_from([1, 3, None]))
+def test_streamed_lcas_come_once_each(given_lists, buffer):
+    found = list(all_lcas_stream(given_lists, buffer=buffer))
+    assert len(found) == len(set(found)) and sorted(found) == all_lcas_brute(given_lists)
+
+
+def test_lcas_come_before_the_lead_list_is_read():
+    lead = [(0, i, 0) for i in range(1000)]
+    other = [(0, i, 1) for i in range(1000)]
+    asked = []
+
+    class Counted(list):
+        def __getitem__(self, at):
+            asked.append(at)
+            return super().__getitem__(at)
+
+    stream = all_lcas_stream([Counted(lead), other], buffer=2)
+    assert next(stream) == (0, 0) and max(a.stop for a in asked if isinstance(a, slice)) <= 4
