@@ -433,15 +433,15 @@ _add("first_answers", _with_trade(lambda a, ix, b: answers.dotted(answers.first(
 def _scopes(operator: str) -> Query:
     def use(a: DataFrame, ix: indexes.TreeIndex, b: engines.Batch) -> DataFrame:
         up = lambda q: a.where(F.col("query_id") == q).where("depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer"))
-        left, right = up(1), up(3)
+        left, right = up(7), up(1)
         return {"union": lambda: left.union(right).distinct(), "intersect": lambda: left.intersect(right), "intersect_all": lambda: left.intersectAll(right), "except_all": lambda: left.exceptAll(right)}[operator]()
 
     return _with_trade(use)
 
 
 for _operator in ("union", "intersect", "intersect_all", "except_all"):
-    _add(f"scope_{_operator}", _scopes(_operator), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 {_operator.upper().replace('_', ' ')} SELECT customer FROM c WHERE query_id = 3")
-_add("scope_except", _with_trade(lambda a, ix, b: a.where("query_id = 1 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")).subtract(a.where("query_id = 3 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")))), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 1 EXCEPT SELECT customer FROM c WHERE query_id = 3")
+    _add(f"scope_{_operator}", _scopes(_operator), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 7 {_operator.upper().replace('_', ' ')} SELECT customer FROM c WHERE query_id = 1")
+_add("scope_except", _with_trade(lambda a, ix, b: a.where("query_id = 7 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")).subtract(a.where("query_id = 1 and depth >= 4").select(ix.ids.dewey(ix.ids.prefix(F.col("key"), 4)).alias("customer")))), f"{_TRADE_ROOTS}, c AS (SELECT query_id, array_to_string(node[1:4], '.') AS customer FROM roots WHERE len(node) >= 4) SELECT customer FROM c WHERE query_id = 7 EXCEPT SELECT customer FROM c WHERE query_id = 1")
 
 # --- costs ---
 
