@@ -3,7 +3,8 @@
 Each round is two aggregations over the edges; rounds grow with the logarithm
 of the graph's diameter.  Labels are the smallest vertex of a component.  The
 edges of a hub stay where they are: its minimum is broadcast, and the number of
-hubs is bounded by the share of all edges that makes one.
+hubs is bounded by the share of all edges that makes one.  Nodes of fewer than
+LEAST_HUB edges are no hubs.
 """
 
 from __future__ import annotations
@@ -14,7 +15,7 @@ from pyspark.sql import functions as F
 from keytree.llm.state import cut
 
 #: Most nodes that count as hubs, and the least edges of one.
-HUBS, LEAST_HUB = 1000, 2000
+HUBS, LEAST_HUB = 1000, 10_000
 
 
 def _stars(edges: DataFrame, n_edges: int, large: bool) -> DataFrame:
@@ -24,10 +25,13 @@ def _stars(edges: DataFrame, n_edges: int, large: bool) -> DataFrame:
     else:
         both = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     low = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("c")).select("u", F.least("u", "m").alias("m"), "c")
-    # 2 E ends cannot make more than HUBS nodes of over 2 E / HUBS edges each
-    crowded = F.col("c") > max(2 * n_edges // HUBS, LEAST_HUB)
-    at_hub = both.join(F.broadcast(low.where(crowded).select("u", F.col("m").alias("hub_m"))), "u", "left")
-    joined = at_hub.where("hub_m is not null").select("u", "v", F.col("hub_m").alias("m")).unionByName(at_hub.where("hub_m is null").select("u", "v").join(low.where(~crowded).select("u", "m"), "u"))
+    if n_edges <= LEAST_HUB:
+        joined = both.join(low.select("u", "m"), "u")
+    else:
+        # 2 E ends cannot make more than HUBS nodes of over 2 E / HUBS edges each
+        crowded = F.col("c") > max(2 * n_edges // HUBS, LEAST_HUB)
+        at_hub = both.join(F.broadcast(low.where(crowded).select("u", F.col("m").alias("hub_m"))), "u", "left")
+        joined = at_hub.where("hub_m is not null").select("u", "v", F.col("hub_m").alias("m")).unionByName(at_hub.where("hub_m is null").select("u", "v").join(low.where(~crowded).select("u", "m"), "u"))
     if large:
         out = joined.where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
     else:

@@ -318,7 +318,8 @@ def _links(tables: Tables, shared: DataFrame, source: DataFrame, width: int, num
     # each signature's sets against its hub, the one that shares most
     hubs = shared.where(~F.col("gone")).join(weight, "id").groupBy("sig").agg(F.max(F.struct("deg", "id")).alias("hub"))
     spokes = tables.write(shared.join(hubs, "sig").where("id != hub.id").select(F.least("id", "hub.id").alias("u"), F.greatest("id", "hub.id").alias("v")).distinct())
-    short = _with(spokes, traits, "n", *_WORDS).where(F.expr(_near(num, den))).select("u", "v").distinct()
+    # no aggregation behind the joins, so that those on a hub can be split
+    short = _with(spokes, traits, "n", *_WORDS).where(F.expr(_near(num, den))).select("u", "v")
     links = verified(tables.write(_allowed(tables.write(short), traits, num, den)))
     parts = cut(connected_components(links, "u", "v"))
 
