@@ -243,7 +243,8 @@ def test_late_events_first_roots_and_batches(spark, tmp_path):
     schema = "event_id long, ts string, user_id long, event_type string, value double, props string"
     early = [(1, "2024-01-01 00:10:00", 7, "error", 1.0, "{}"), (2, "2024-01-01 00:20:00", 7, "purchase", 1.0, "{}"), (3, "2024-01-01 05:00:00", 7, "view", 1.0, "{}")]
     late = [(4, "2024-01-01 00:30:00", 8, "error", 1.0, "{}"), (5, "2024-01-01 05:10:00", 8, "error", 1.0, "{}"), (6, "2024-01-01 05:20:00", 8, "purchase", 1.0, "{}"), (7, "2024-01-01 09:00:00", 9, "view", 1.0, "{}")]
-    for k, rows in enumerate((early, late)):
+    between = [(8, "2024-01-01 05:30:00", 9, "view", 1.0, "{}")]  # a batch's late rows are judged by the watermark of the one before
+    for k, rows in enumerate((early, between, late)):
         spark.createDataFrame(rows, schema).withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.parquet(str(tmp_path / "in" / str(k)))
 
     def stream():
