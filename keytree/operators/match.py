@@ -27,6 +27,7 @@ BROADCAST_BLOCKS = 200_000
 #: Most (query, list) rows that are broadcast.
 BROADCAST_LISTS = 500_000
 _GROUP = ["query_id", "i"]
+_CARRIED = ["before_key", "before_depth", "after_key", "after_depth"]
 
 
 def _earlier(by: list[str], *order: Column | str):
@@ -34,21 +35,21 @@ def _earlier(by: list[str], *order: Column | str):
     return Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
 
 
-def around(ends: DataFrame, by: list[str], ids: Ids, level: int) -> DataFrame:
-    """(by, range, before, after) from (by, range, lo, hi): the last ``hi`` of earlier ranges and the first ``lo`` of later ones."""
+def around(ends: DataFrame, by: list[str], ids: Ids, level: int, keep: str = "true") -> DataFrame:
+    """(by, range, before, after) from (by, range, lo, hi): the last ``hi`` of earlier ranges and the first ``lo`` of later ones, of the ranges to keep."""
     placed = ends.withColumn("coarse", ids.coarse(F.col("range"), level))
     told = lambda name, window: F.last(name, ignorenulls=True).over(window)
     inside = placed.withColumn("near_before", told("hi", _earlier([*by, "coarse"], "range"))).withColumn("near_after", told("lo", _earlier([*by, "coarse"], F.desc("range"))))
     tops = placed.groupBy(*by, "coarse").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi"))
     tops = tops.select(*by, "coarse", told("hi", _earlier(by, "coarse")).alias("far_before"), told("lo", _earlier(by, F.desc("coarse"))).alias("far_after"))
-    both = inside.join(tops, [*by, "coarse"])
+    both = inside.where(keep).join(tops, [*by, "coarse"])
     return both.select(*by, "range", F.coalesce("near_before", "far_before").alias("before"), F.coalesce("near_after", "far_after").alias("after"))
 
 
 def _edges(rows: DataFrame, by: list[str], ids: Ids, level: int) -> DataFrame:
     member = F.when(F.col("member") == 0, F.struct("key", "depth"))
     ends = rows.groupBy(*by, "range").agg(F.min(member).alias("lo"), F.max(member).alias("hi"), F.max("member").alias("asked"))
-    return around(ends, by, ids, level).join(ends.where("asked = 1").select(*by, "range"), [*by, "range"])
+    return around(ends, by, ids, level, "asked = 1")
 
 
 def _both(probes: DataFrame, lists: DataFrame, by: list[str], ids: Ids, level: int) -> DataFrame:
@@ -155,13 +156,13 @@ def match_cursor(probes: DataFrame, lists: DataFrame, ids: Ids, level: int = 4)
     level = min(level, ids.depth)
     rows = _both(probes, lists, _GROUP, ids, level)
     edges = _edges(rows, _GROUP, ids, level)
-    carried = edges.select(*_GROUP, "range", F.explode(F.array("before", "after")).alias("m")).where("m is not null").select(*_GROUP, F.col("m.key").alias("key"), F.col("m.depth").alias("depth"), F.lit(0).alias("member"), "range")
-    inside = rows.join(edges.select(*_GROUP, "range"), [*_GROUP, "range"], "left_semi")
-    once = inside.unionByName(carried).groupBy(*_GROUP, "range", "key", "depth").agg((F.min("member") == 0).alias("held"), (F.max("member") == 1).alias("asked"))
+    # what stands next to a range travels beside its rows; they are dealt by range once more, as a join may be split
+    dealt = rows.join(edges, [*_GROUP, "range"]).repartition("query_id", "i", "range")
+    once = dealt.groupBy(*_GROUP, "range", "key", "depth", "before", "after").agg((F.min("member") == 0).alias("held"), (F.max("member") == 1).alias("asked"))
     place = F.concat_ws(".", F.col("range").cast("array<string>")) if ids.kind == "array" else F.col("range")
-    merged = once.select(*_GROUP, place.alias("range"), "key", "depth", "held", "asked").repartition("query_id", "i", "range").sortWithinPartitions("query_id", "i", "range", "key")
+    merged = once.select(*_GROUP, place.alias("range"), "key", "depth", "held", "asked", "before.key", "before.depth", "after.key", "after.depth").toDF(*_GROUP, "range", "key", "depth", "held", "asked", *_CARRIED).sortWithinPartitions("query_id", "i", "range", "key")
     types = {f.name: f.dataType.simpleString() for f in merged.schema}
-    names = ["query_id", "i", "key", "depth", "left_key", "left_depth", "right_key", "right_depth"]
+    names = ["query_id", "i", "key", "depth", "left_key", "left_depth", "right_key", "right_depth", *_CARRIED]
 
     def beside(rows: pa.Table, opens: np.ndarray) -> pa.RecordBatch:
         """The asked rows of whole ranges with their neighbours; ``opens``: where a range begins."""
@@ -180,6 +181,7 @@ def match_cursor(probes: DataFrame, lists: DataFrame, ids: Ids, level: int = 4)
         cols = [take(c, asked) for c in ("query_id", "i", "key", "depth")]
         for where, gone in ((left, left < first), (right, right >= last)):
             cols += [take(c, where, gone) for c in ("key", "depth")]
+        cols += [take(c, asked) for c in _CARRIED]
         return pa.RecordBatch.from_arrays([c.chunk(0) if isinstance(c, pa.ChunkedArray) else c for c in cols], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -200,9 +202,10 @@ def match_cursor(probes: DataFrame, lists: DataFrame, ids: Ids, level: int = 4)
             rows = pa.Table.from_batches(waiting).combine_chunks()
             yield beside(rows, _changes(rows))
 
-    flat = merged.mapInArrow(run, f"query_id {types['query_id']}, i {types['i']}, key {types['key']}, depth int, left_key {types['key']}, left_depth int, right_key {types['key']}, right_depth int")
-    side = lambda s: F.when(F.col(f"{s}_key").isNotNull(), F.struct(F.col(f"{s}_key").alias("key"), F.col(f"{s}_depth").alias("depth"))).alias(s)
-    return flat.select(*_GROUP, "key", "depth", side("left"), side("right"))
+    own = f"query_id {types['query_id']}, i {types['i']}, key {types['key']}, depth int"
+    flat = merged.mapInArrow(run, ", ".join([own, *(f"{s}_key {types['key']}, {s}_depth int" for s in ("left", "right", "before", "after"))]))
+    side = lambda s: F.when(F.col(f"{s}_key").isNotNull(), F.struct(F.col(f"{s}_key").alias("key"), F.col(f"{s}_depth").alias("depth")))
+    return flat.select(*_GROUP, "key", "depth", F.coalesce(side("left"), side("before")).alias("left"), F.coalesce(side("right"), side("after")).alias("right"))
 
 
 def _changes(rows: pa.Table) -> np.ndarray:
