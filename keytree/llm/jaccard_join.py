@@ -44,6 +44,8 @@ from keytree.llm.state import Tables, cut, parallelism
 #: Rows that a useless (near-empty) segment is taken to cost, against one row of index.
 _COLLISION_COST = 16.0
 _SLACK = 1.5
+#: Bytes of text that are indexed at once, about.
+_SLICE = 3 << 20
 #: Most index entries of one Arrow batch.
 _ENTRIES = 1 << 18
 #: 64-bit words of the cell parities that are tested inside joins.
@@ -172,7 +174,7 @@ def _held_slices(batches: Iterator[pa.RecordBatch], bits: np.ndarray | None) ->
         if bits is not None and whole.num_rows:
             ids = whole.column(0).to_numpy(zero_copy_only=False).astype(np.int64)
             whole = whole.filter(pa.array(held(ids, bits)))
-        yield from arrays.slices(whole, "text")
+        yield from arrays.slices(whole, "text", _SLICE)
 
 
 def _entries(width: int, num: int, den: int, bits: np.ndarray | None):
