@@ -88,7 +88,9 @@ def main() -> None:
         measures[f"{name}_lengths"] = [r.asDict() for r in workloads.lengths(index.freq, workloads.natural(index.freq, own, QUERIES)).orderBy("cell").collect()]
     measures["counted"] = experiments.counted_cells(index, cells["w8"] + cells["w9"], 3)
     measures["buffers"] = experiments.buffer_sweep(index, cells["w8"][-1])
-    measures["sizes"] = experiments.growth(spark, [str(p) for p in sorted(Path(SF_DIR).parent.glob("sf*")) if p.is_dir()], str(work / "growth"))
+    # beside the sizes above, those of the smaller tables
+    smaller = [p for p in sorted(Path(SF_DIR).parent.glob("sf*")) if p.is_dir() and size(p) < size(Path(SF_DIR))]
+    measures["sizes"] = experiments.growth(spark, [str(p) for p in smaller], str(work / "growth"))
     batch = workloads.natural(index.freq, cells["w8"], QUERIES).persist()
     plain = TreeIndex(build(nodes, "array").ids, spark.read.parquet(str(work / "postings-array")))
     packed = TreeIndex(index.ids, spark.read.parquet(str(work / "postings-packed")))

@@ -70,7 +70,7 @@ def growth(spark: SparkSession, sf_dirs: list[str], path: str) -> list[dict]:
     """Postings, bytes and build seconds of the corpus index by size of the documents."""
     out = []
     for sf_dir in sf_dirs:
-        nodes = trees.build(spark, sf_dir, "corpus")
+        nodes = trees.build(spark, sf_dir, "corpus").persist()
         for kind in ("packed", "array"):
             at = f"{path}/{Path(sf_dir).name}-{kind}"
             began = perf_counter()
@@ -78,6 +78,7 @@ def growth(spark: SparkSession, sf_dirs: list[str], path: str) -> list[dict]:
             seconds = perf_counter() - began
             text = spark.read.parquet(f"{sf_dir}/documents.parquet").agg(F.sum(F.octet_length("text"))).first()[0]
             out.append({"tables": Path(sf_dir).name, "ids": kind, "text_bytes": text, "bytes": sum(p.stat().st_size for p in Path(at).rglob("*.parquet")), "seconds": round(seconds, 3)})
+        nodes.unpersist()
     return out
 
 
