@@ -105,7 +105,8 @@ def log_mel(x: np.ndarray, rate: int) -> np.ndarray:
     x = np.pad(x, (0, (n - 1) * HOP + FRAME - len(x)))
     frames = np.lib.stride_tricks.sliding_window_view(x, FRAME)[::HOP]
     power = np.abs(np.fft.rfft(frames * np.hanning(FRAME).astype(np.float32), axis=1)).astype(np.float32) ** 2
-    return np.log(power @ mel_filters(rate, FRAME, MELS) + 1e-8)
+    # a product by threads would differ in its last bits with their number
+    return np.log(np.einsum("fk,km->fm", power, mel_filters(rate, FRAME, MELS)) + 1e-8)
 
 
 def energy_segments(mel: np.ndarray) -> list[tuple[int, int]]:
