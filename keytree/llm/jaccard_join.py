@@ -14,7 +14,9 @@ rank at most.
 Equal sets are collapsed first.  The index is shuffled once and only the entries
 that sets share are kept.  Candidate blocks are then worked through a hub (the
 member that shares most) instead of by all pairs; pairs inside one component need
-no test; what remains between components is tested in full.  Sizes and parities
+no test; what remains between components is tested in full, from one block of those
+with the same members, and not again where the pair's last signatures show that it
+met before.  Sizes and parities
 of hashed cells, of which long sets have more, bound a difference from below and
 rule out most candidates; the sets of the others are fetched and every link is
 verified on them whole.
@@ -33,7 +35,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from keytree.llm import arrays
@@ -50,6 +52,8 @@ _SLICE = 3 << 20
 _ENTRIES = 1 << 18
 #: 64-bit words of the cell parities that are tested inside joins.
 _PARITY_WORDS = 8
+#: Signatures of a set that are known beside each of its entries, to see whether a pair met before.
+_BEFORE = 16
 #: Cells of the longer parities, per token of a set; rounded up to a power of two.
 _CELLS_PER_TOKEN = 4
 
@@ -275,6 +279,28 @@ def _allowed(pairs: DataFrame, traits: DataFrame, num: int, den: int) -> DataFra
     return both.mapInArrow(_possible(num, den), "u long, v long").distinct()
 
 
+def _mixed_blocks(placed: DataFrame) -> DataFrame:
+    """Signatures whose sets lie in several components, one of those with the same entries (told by their number, ends and 128 bits)."""
+    told = [F.count(F.lit(1)).alias("c"), F.min("id").alias("first"), F.max("id").alias("last"), F.bit_xor(F.xxhash64("id", "gone")).alias("x"), F.bit_xor(F.xxhash64("gone", "id")).alias("y")]
+    mixed = placed.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), *told).where("lo != hi")
+    return mixed.groupBy("c", "first", "last", "x", "y").agg(F.min("sig").alias("sig")).select("sig")
+
+
+def _across(placed: DataFrame, traits: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs (u, v) of a block, in different components, that sizes and short parities allow; a pair of many blocks comes from few of them.
+
+    A pair is left out where one of both sets' last signatures before the block's is the
+    same: it met there.  At the smallest signature that it shares nothing can be, so each comes.
+    """
+    last = Window.partitionBy("id").orderBy("sig", "gone").rowsBetween(-_BEFORE, -1)
+    # two deletions in one block are no meeting; nulls are not collected
+    placed = placed.withColumn("before", F.collect_list(F.when(~F.col("gone"), F.col("sig"))).over(last)).join(traits.select("id", "n", *_WORDS), "id")
+    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", "n", "before", *_WORDS))) for s in "ab")
+    # tested inside the join, so that pairs that cannot reach the threshold are never rows
+    fits = f"component_a < component_b and not (gone_a and gone_b) and {_near(num, den)} and not arrays_overlap(before_a, before_b)"
+    return a.join(b, (a["sig"] == b["sig"]) & F.expr(fits)).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v"))
+
+
 def similar_components(docs: DataFrame, width: int = 3, threshold: tuple[int, int] = (90, 100), key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_shingles, class_id, component_id) per row: class_id is the smallest doc_id with an equal set."""
     num, den = threshold
@@ -327,15 +353,11 @@ def _links(tables: Tables, shared: DataFrame, source: DataFrame, width: int, num
 
     # blocks that still span components: every pair across them that sizes and parities allow
     placed = shared.join(parts.withColumnRenamed("node", "id"), "id", "left").withColumn("component", F.coalesce("component", "id"))
-    mixed = placed.groupBy("sig").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo != hi").select("sig")
-    placed = tables.write(placed.join(mixed, "sig").select("sig", "id", "gone", "component"))
+    placed = tables.write(placed.join(_mixed_blocks(placed), "sig").select("sig", "id", "gone", "component"))
     tables.drop(shared)
     if placed.isEmpty():
         return links
-    placed = placed.join(traits.select("id", "n", *_WORDS), "id")
-    a, b = (placed.select("sig", *(F.col(c).alias(f"{c}_{s}") for c in ("id", "gone", "component", "n", *_WORDS))) for s in "ab")
-    # tested inside the join, so that pairs that cannot reach the threshold are never rows
-    across = a.join(b, (a["sig"] == b["sig"]) & F.expr(f"component_a < component_b and not (gone_a and gone_b) and {_near(num, den)}")).select(F.least("id_a", "id_b").alias("u"), F.greatest("id_a", "id_b").alias("v")).distinct()
+    across = _across(placed, traits, num, den).distinct()
     across = tables.write(across.join(spokes, ["u", "v"], "left_anti"))
     more = tables.write(_allowed(across, traits, num, den))
     if more.isEmpty():

@@ -194,6 +194,38 @@ def test_signatures_never_miss_a_pair():
             assert a & b or a & db or b & da
 
 
+def join_rows(spark, after, condition):
+    """Rows that joins with a condition gave, of the executions beyond ``after``; and the last execution's number."""
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    store = spark._jsparkSession.sharedState().statusStore()
+    runs, rows, last = store.executionsList(), [], after
+    for number in sorted(runs.apply(i).executionId() for i in range(runs.size())):
+        last = max(last, number)
+        if number <= after:
+            continue
+        nodes, values = store.planGraph(number).allNodes(), store.executionMetrics(number)
+        for node in (nodes.apply(i) for i in range(nodes.size())):
+            if "Join" in node.name() and condition in node.desc():
+                metrics = [node.metrics().apply(i) for i in range(node.metrics().size())]
+                told = [values.get(m.accumulatorId()) for m in metrics if m.name() == "number of output rows"]
+                rows += [int(v.get().replace(",", "")) for v in told if v.isDefined()]
+    return rows, last
+
+
+def test_pairs_of_many_blocks_are_met_few_times(spark):
+    """Long texts that share hundreds of segments and yet do not link: rows grow with the pairs, not with their segments."""
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(2000)]
+    texts = [" ".join(f"x{k}x{i}" if rng.random() < 0.1 else w for i, w in enumerate(base)) for k in range(14)]
+    texts += [texts[9] + " more", texts[3].replace("w5", "y5")]
+    _, last = join_rows(spark, -1, "component_a")
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_join.similar_components(docs(spark, texts), 1, (80, 100)).collect()}
+    rows, _ = join_rows(spark, last, "component_a")
+    assert got == brute_components(list(range(len(texts))), texts, 1, 80, 100)
+    pairs = len(texts) * (len(texts) - 1) // 2
+    assert rows and pairs // 2 < sum(rows) < 4 * pairs
+
+
 def test_repeated_and_null_ids(spark):
     d = docs(spark, ["a b c d e", "a b c d e", "a b c d e", "q r s t"], [7, 7, None, 2])
     got = sorted(((r["doc_id"], r["component_id"]) for r in jaccard_join.similar_components(d).collect()), key=str)
