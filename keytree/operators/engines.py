@@ -270,15 +270,15 @@ def declarative(batch: Batch) -> DataFrame:
 
 
 def declarative_nested(batch: Batch) -> DataFrame:
-    """The same with containment as a predicate between nodes: a nested loop, for small trees only."""
+    """The same as EXISTS over pairs: nodes with a member of every list at or below, and no such node anywhere below.
+
+    Only nodes on the path of a member have one at or below, so the pairs come from the
+    paths by equality of keys; the tree's other nodes are not looked at.
+    """
     ids = batch.ids
-    nodes = batch.index.nodes.select("key", "depth").distinct()
-    lists = batch.rows.select("query_id", "i", "k", F.col("key").alias("p"), F.col("depth").alias("pd"))
-    inside = nodes.join(lists, ids.covers(F.col("key"), F.col("depth"), F.col("p"), F.col("pd")))
-    full = inside.groupBy("query_id", "k", "key", "depth").agg(F.countDistinct("i").alias("c")).where("c = k").select("query_id", "key", "depth")
-    other = full.select(F.col("query_id").alias("q"), F.col("key").alias("b"), F.col("depth").alias("db"))
-    below = (F.col("query_id") == F.col("q")) & (F.col("depth") < F.col("db")) & ids.covers(F.col("key"), F.col("depth"), F.col("b"), F.col("db"))
-    return full.join(other, below, "left_anti")
+    inside = batch.rows.select("query_id", "i", "k", F.explode(ids.path(F.col("key"), F.col("depth"))).alias("p")).select("query_id", "i", "k", "p.key", "p.depth")
+    full = inside.groupBy("query_id", "k", "key", "depth").agg(F.countDistinct("i").alias("c")).where("c = k")
+    return drop_ancestors(full, ["query_id"], ids)
 
 
 def stack(batch: Batch) -> DataFrame:

@@ -229,6 +229,14 @@ def test_engines_agree_on_web_pages(spark, tmp_path):
     assert found[0] == found[1] == found[2] and len(found[0]) > 20
 
 
+def test_exists_over_pairs_reads_the_lists_only(case, packed):
+    stored = index.TreeIndex(packed.ids, packed.postings, None, packed.block_size)  # as read from files: no nodes
+    found = engines.roots(stored, case[1], "declarative_nested")
+    plan = found._jdf.queryExecution().toString()
+    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+    assert answers(found, packed.ids) == case[2]
+
+
 def test_answers_as_html_are_whole_or_an_error(spark):
     from keytree.operators import answers as shown
 
