@@ -4,6 +4,9 @@ Training is one pass that counts (language, bucket) pairs inside each task and
 sums them; the result has at most languages x buckets cells, whatever the input.
 Scoring hashes every distinct word of a batch once, reads the broadcast
 log-probability matrix per n-gram, and adds word scores up to documents.
+Both passes take a few MB of text at once and the n-grams of some thousand words
+at once, as two workers stand beside an executor's heap; where the text or the
+words are parted changes no count, and a score by rounding only.
 
 Edge cases: null text or text without a letter is ``und`` with score 0; rows
 with a null label or null text train nothing; an untrained model answers
@@ -27,6 +30,8 @@ BUCKETS = 1 << 16
 ORDERS = (1, 2, 3, 4)
 #: The matrix that is broadcast has at most so many cells; beyond, buckets are folded in halves.
 MAX_CELLS = 1 << 25
+#: Bytes of text that are counted or scored at once; bytes of distinct words whose n-grams, and labels whose word counts or scores, are held at once.
+TEXT_AT_ONCE, WORDS_AT_ONCE, LABELS_AT_ONCE = 2 << 20, 1 << 17, 16
 
 
 def _word_grams(words: arrays.Words, index: np.ndarray, buckets: int) -> tuple[np.ndarray, np.ndarray]:
@@ -56,6 +61,33 @@ def _word_grams(words: arrays.Words, index: np.ndarray, buckets: int) -> tuple[n
     return np.concatenate(out_w), np.concatenate(out_b)
 
 
+def _parts(words: arrays.Words, index: np.ndarray) -> Iterator[slice]:
+    """``index`` in runs of about ``WORDS_AT_ONCE`` bytes of words."""
+    upto = np.cumsum(words.end[index] - words.start[index] + 1)
+    at = 0
+    while at < len(index):
+        stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + WORDS_AT_ONCE, "right")))
+        yield slice(at, stop)
+        at = stop
+
+
+def _counts(names: np.ndarray, lang: np.ndarray, column: pa.Array, buckets: int, seen: dict[str, np.ndarray]) -> None:
+    """Adds the n-grams of the rows to the counts of their labels; row r has label names[lang[r]]."""
+    words = arrays.Words(*arrays.text_bytes(column))
+    if not len(words.hash):
+        return
+    index, inverse = _distinct(words)
+    of_word = np.repeat(lang, np.diff(words.first))
+    for low in range(0, len(names), LABELS_AT_ONCE):
+        some = names[low : low + LABELS_AT_ONCE]
+        times = [np.bincount(inverse[of_word == low + k], minlength=len(index)) for k in range(len(some))]
+        for part in _parts(words, index):
+            owner, bucket = _word_grams(words, index[part], buckets)
+            for name, n in zip(some, times):
+                seen.setdefault(name, np.zeros(buckets))
+                seen[name] += np.bincount(bucket, weights=n[part][owner], minlength=buckets)
+
+
 def _distinct(words: arrays.Words) -> tuple[np.ndarray, np.ndarray]:
     _, index, inverse = np.unique(words.hash, return_index=True, return_inverse=True)
     return index, inverse
@@ -77,20 +109,11 @@ class Model:
             seen: dict[str, np.ndarray] = {}
             docs: dict[str, int] = {}
             for whole in batches:
-                for batch in arrays.slices(whole, "text"):
+                for batch in arrays.slices(whole, "text", TEXT_AT_ONCE):
                     names, lang = np.unique(np.array(batch.column(1).to_pylist(), object).astype(str), return_inverse=True)
-                    words = arrays.Words(*arrays.text_bytes(batch.column(0)))
                     for name, c in zip(names, np.bincount(lang, minlength=len(names))):
                         docs[name] = docs.get(name, 0) + int(c)
-                    if not len(words.hash):
-                        continue
-                    index, inverse = _distinct(words)
-                    owner, bucket = _word_grams(words, index, buckets)
-                    of_word = np.repeat(lang, np.diff(words.first))
-                    for k, name in enumerate(names):
-                        times = np.bincount(inverse[of_word == k], minlength=len(index))
-                        seen.setdefault(name, np.zeros(buckets))
-                        seen[name] += np.bincount(bucket, weights=times[owner], minlength=buckets)
+                    _counts(names, lang, batch.column(0), buckets, seen)
             for name, n in docs.items():
                 c = seen.get(name, np.zeros(0))
                 at = np.flatnonzero(c)
@@ -114,39 +137,49 @@ class Model:
     def predict(self, docs: DataFrame, text: str, keep: list[str], low: float = 0.0, names: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
         """``keep`` columns with, under ``names``, the predicted label and its posterior; below ``low`` the answer is ``und``."""
         model = docs.sparkSession.sparkContext.broadcast(self)
-        n_keep = len(keep)
+        kept, n_keep = docs.select(*keep), len(keep)
+        # a text that is kept goes to the workers once
+        at, name = (keep.index(text), text) if keep.count(text) == 1 == kept.columns.count(text) else (n_keep, "__text_of_prediction")
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             own = model.value
             for whole in batches:
-                for batch in arrays.slices(whole, "__text_of_prediction"):
-                    score = own._log_scores(batch.column(n_keep))
+                for batch in arrays.slices(whole, name, TEXT_AT_ONCE):
+                    score = own._log_scores(batch.column(at))
                     best = score.argmax(1) if len(own.labels) else np.zeros(batch.num_rows, int)
                     p = 1 / np.exp(score - score.max(1, keepdims=True)).sum(1) if len(own.labels) else np.zeros(batch.num_rows)
-                    sure = _has_letter(batch.column(n_keep)) & (p >= low) & bool(own.labels)
+                    sure = _has_letter(batch.column(at)) & (p >= low) & bool(own.labels)
                     told = [own.labels[b] if s else "und" for b, s in zip(best, sure)]
                     yield pa.RecordBatch.from_arrays([*batch.columns[:n_keep], pa.array(told, pa.string()), pa.array(np.where(sure, p, 0.0))], [*keep, *names])
 
-        schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*keep).schema)
-        return docs.select(*keep, F.col(text).alias("__text_of_prediction")).mapInArrow(run, f"{schema}, `{names[0]}` string, `{names[1]}` double")
+        schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema)
+        sent = kept if at < n_keep else docs.select(*keep, F.col(text).alias(name))
+        return sent.mapInArrow(run, f"{schema}, `{names[0]}` string, `{names[1]}` double")
 
     def _log_scores(self, column: pa.Array) -> np.ndarray:
         words = arrays.Words(*arrays.text_bytes(column))
         total = np.tile(self.prior, (len(column), 1))
         if len(words.hash) and len(self.labels):
             index, inverse = _distinct(words)
-            owner, bucket = _word_grams(words, index, len(self.weight))
-            for k in range(len(self.labels)):
-                per_word = np.bincount(owner, weights=self.weight[bucket, k], minlength=len(index))
-                total[:, k] += arrays.row_sums(per_word[inverse], words.first)
+            for low in range(0, len(self.labels), LABELS_AT_ONCE):
+                per_word = np.zeros((len(self.labels[low : low + LABELS_AT_ONCE]), len(index)))
+                for part in _parts(words, index):
+                    owner, bucket = _word_grams(words, index[part], len(self.weight))
+                    for k, own in enumerate(per_word, low):
+                        own[part] = np.bincount(owner, weights=self.weight[bucket, k], minlength=part.stop - part.start)
+                for k, own in enumerate(per_word, low):
+                    total[:, k] += arrays.row_sums(own[inverse], words.first)
         return total
 
 
 def _has_letter(column: pa.Array) -> np.ndarray:
     raw, offsets = arrays.text_bytes(column)
     ascii_letter = ((raw | 0x20) >= 0x61) & ((raw | 0x20) <= 0x7A)
-    found = arrays.row_sums(ascii_letter.astype(np.int64), offsets) > 0
-    for i in np.flatnonzero(~found & (np.diff(offsets) > 0)):
+    full = np.diff(offsets) > 0
+    found = np.zeros(len(full), bool)
+    if full.any():
+        found[full] = np.logical_or.reduceat(ascii_letter, offsets[:-1][full])
+    for i in np.flatnonzero(~found & full):
         found[i] = any(c.isalpha() for c in raw[offsets[i] : offsets[i + 1]].tobytes().decode("utf-8", "replace"))
     return found
 

@@ -2,6 +2,7 @@
 
 import random
 import re
+import tracemalloc
 import zlib
 from collections import Counter
 
@@ -207,6 +208,47 @@ def test_many_labels_fold_buckets(spark, monkeypatch):
     assert model.weight.shape == (32, 20)
 
 
+def _language_passes(spark, monkeypatch):
+    """A model of two languages, what its training counts with and what it predicts with, as functions of batches in this process."""
+    table = spark.createDataFrame([(1, "aa ab", "x"), (2, "bb ba", "y")], "doc_id long, text string, lang string")
+    caught, of = [], type(table).mapInArrow
+    monkeypatch.setattr(type(table), "mapInArrow", lambda self, f, *a: (caught.append((self.columns, f)), of(self, f, *a))[1])
+    model = langid.Model.train(table)
+    model.predict(table, "text", ["doc_id", "text"])
+
+    def run(k, texts):
+        columns, f = caught[k]
+        own = {"doc_id": pa.array(range(len(texts))), "lang": pa.array(["xy"[i % 2] for i in range(len(texts))])}
+        return list(f(iter([pa.RecordBatch.from_arrays([own.get(c, pa.array(texts)) for c in columns], columns)])))
+
+    return run
+
+
+def test_language_passes_hold_little_beside_a_large_batch(spark, monkeypatch):
+    run = _language_passes(spark, monkeypatch)
+    rng = random.Random(31)
+    texts = [" ".join(f"{rng.getrandbits(24):06x}" for _ in range(300)) for _ in range(6000)]  # 12.6 MB, nearly every word another
+    for k in range(2):
+        tracemalloc.start()
+        run(k, texts)
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert peak < 150e6
+
+
+def test_language_passes_do_not_depend_on_where_text_is_parted(spark, monkeypatch):
+    run = _language_passes(spark, monkeypatch)
+    rng = random.Random(32)
+    texts = [None, "", "12", "é", "a" * 5000] + [" ".join("".join(rng.choices("abé", k=rng.randint(1, 9))) for _ in range(rng.randint(0, 80))) for _ in range(200)]
+    whole = [run(k, texts) for k in range(2)]
+    for name, n in (("TEXT_AT_ONCE", 700), ("WORDS_AT_ONCE", 60), ("LABELS_AT_ONCE", 1)):
+        monkeypatch.setattr(langid, name, n)
+    counts, told = (pa.Table.from_batches(run(k, texts)).to_pandas() for k in range(2))
+    assert counts.equals(pa.Table.from_batches(whole[0]).to_pandas())
+    before = pa.Table.from_batches(whole[1]).to_pandas()
+    assert told.drop(columns="score").equals(before.drop(columns="score")) and np.allclose(told["score"], before["score"], atol=1e-9)
+
+
 # --- 8 ---
 
 
